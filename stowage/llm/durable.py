@@ -1,0 +1,22 @@
+"""Tables written to the shared checkpoint folder, so that lost executors cost no recomputation."""
+
+from __future__ import annotations
+
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+#: Only for sessions that name no folder, as in tests.
+FALLBACK = "/tmp/checkpoints"
+
+
+def folder(spark: SparkSession) -> str:
+    return (spark.conf.get("spark.checkpoint.dir", None) or FALLBACK).rstrip("/")
+
+
+def written(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
+    """Writes ``df`` once as Parquet below the shared folder and reads it back with its schema."""
+    spark = df.sparkSession
+    path = f"{folder(spark)}/{name}-{uuid.uuid4().hex}"
+    df.write.option("compression", codec).parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
