@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from stowage.llm import extraction, licenses, quality_rules, surrogates, toxicity, warc
+from stowage.llm import extraction, jaccard_join, licenses, quality_rules, surrogates, toxicity, warc
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -18,6 +18,10 @@ def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, read(spark, sf_dir, "labels")).select("doc_id", "held_out", "score", "predicted", "n_segments")
 
 
+def op2_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.link(read(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op3_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extraction.extract(read(spark, sf_dir, "pages"))
 
@@ -45,6 +49,7 @@ def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_toxicity": op1_toxicity,
+        "op2_jaccard_join": op2_jaccard_join,
         "op3_extraction": op3_extraction,
         "op4_surrogates": op4_surrogates,
         "op7_quality_rules": op7_quality_rules,
