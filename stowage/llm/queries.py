@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from stowage.llm import extraction, jaccard_join, licenses, quality_rules, surrogates, toxicity, warc
+from stowage.llm import extraction, jaccard_join, licenses, quality_rules, surrogates, toxicity, vector_links, warc
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -31,6 +31,10 @@ def op4_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return surrogates.pseudonymise(docs).select("doc_id", "text", "n_entities", "n_distinct", "n_collisions", "kinds")
 
 
+def op6_vector_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_links.link(read(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
     return quality_rules.apply_rules(docs).select(
@@ -52,6 +56,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_jaccard_join": op2_jaccard_join,
         "op3_extraction": op3_extraction,
         "op4_surrogates": op4_surrogates,
+        "op6_vector_links": op6_vector_links,
         "op7_quality_rules": op7_quality_rules,
         "op9_warc": op9_warc,
         "op10_licenses": op10_licenses,
@@ -59,4 +64,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality_rules": quality_rules.ORACLE, "op9_warc": warc.ORACLE}
+    return {"op6_vector_links": vector_links.ORACLE, "op7_quality_rules": quality_rules.ORACLE, "op9_warc": warc.ORACLE}
