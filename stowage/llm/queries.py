@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from stowage import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from stowage.llm import extraction, jaccard_join, licenses, quality_rules, surrogates, toxicity, vector_links, warc
+from stowage.llm import byte_pairs, extraction, jaccard_join, licenses, packing, quality_rules, surrogates, toxicity, vector_links, warc
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -31,6 +32,12 @@ def op4_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return surrogates.pseudonymise(docs).select("doc_id", "text", "n_entities", "n_distinct", "n_collisions", "kinds")
 
 
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
+    path = _tokenizer_assets.path
+    return packing.pack(docs, path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, path("byte_bpe_50k.json"))
+
+
 def op6_vector_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vector_links.link(read(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
 
@@ -42,6 +49,11 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op8_byte_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text")
+    return byte_pairs.encode(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(read(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
@@ -56,8 +68,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_jaccard_join": op2_jaccard_join,
         "op3_extraction": op3_extraction,
         "op4_surrogates": op4_surrogates,
+        "op5_packing": op5_packing,
         "op6_vector_links": op6_vector_links,
         "op7_quality_rules": op7_quality_rules,
+        "op8_byte_pairs": op8_byte_pairs,
         "op9_warc": op9_warc,
         "op10_licenses": op10_licenses,
     }
