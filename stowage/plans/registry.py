@@ -32,3 +32,7 @@ def oracle_sql() -> dict[str, str]:
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _QUERIES["m33_net_inside"](spark, sf_dir)
+
+
+# The modules register themselves.
+from stowage.plans import study_fleet  # noqa: E402, F401
