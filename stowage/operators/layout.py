@@ -37,7 +37,7 @@ def pristine(trace: DataFrame, container: int = CONTAINER, region: int = REGION,
         return pd.DataFrame({"fp": pdf["fp"], "size": pdf["size"], "slot": pdf["seq"], **out})
 
     # Next fit has no shortcut: each stream is a task, as each stream is packed by itself on a system.
-    return packed.groupBy(F.lit(0)).applyInPandas(fit, "fp string, size int, slot long, container_id long, region_id long")
+    return packed.groupBy(F.lit("all")).applyInPandas(fit, "fp string, size int, slot long, container_id long, region_id long")
 
 
 def from_snapshot(trace: DataFrame, layout: DataFrame) -> DataFrame:
