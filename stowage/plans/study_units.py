@@ -31,9 +31,9 @@ def merge_sql(target: int = TARGET) -> str:
 ), ptr as (
   select s.file_id, s.a0, last, first(p.e order by p.fp desc, p.e) filter (p.e between s.a0 + {low} and s.a0 + {high}) as best, min(p.e) filter (p.e >= s.a0 + {low}) as beyond
   from starts s join lasts using (file_id) left join pts p on p.file_id = s.file_id and p.e > s.a0 where s.a0 < last group by 1, 2, 3
-), nxt as (select file_id, a0, case when last - a0 < {low} then last else coalesce(best, beyond, last) end as n from ptr
+), nxt as materialized (select file_id, a0, case when last - a0 < {low} then last else coalesce(best, beyond, last) end as n from ptr
 ), rec as (select * from (with recursive w(file_id, a0) as (select distinct file_id, 0::bigint from pts union all select w.file_id, nxt.n from w join nxt on nxt.file_id = w.file_id and nxt.a0 = w.a0) select * from w)
-), cuts as (select nxt.file_id, nxt.a0 as s, nxt.n as e from rec join nxt on nxt.file_id = rec.file_id and nxt.a0 = rec.at
+), cuts as (select nxt.file_id, nxt.a0 as s, nxt.n as e from rec join nxt on nxt.file_id = rec.file_id and nxt.a0 = rec.a0
 ), merged as (select c.file_id, c.s as start, c.e as "end", sum(size)::bigint as size, count(*) as n_members, sha1(string_agg(fp, '' order by p.e)) as fp from cuts c join pts p on p.file_id = c.file_id and p.e > c.s and p.e <= c.e group by all)
 """
 
