@@ -1,0 +1,208 @@
+"""The training-data operators on small hand-made rows, and against plain references."""
+
+import hashlib
+import random
+import zlib
+
+import numpy as np
+from stowage import _tokenizer_assets
+import pytest
+from pyspark.sql import functions as F
+
+from stowage.llm import byte_pairs, components, extraction, jaccard_join, licenses, packing, quality_rules, surrogates, toxicity, vector_links, warc
+
+TEXTS = [None, "", " \t\n", "one", "a b", "The cat sat. " * 40, "Hello wörld 42!\n" * 3, "x" * 5000, "日本語 text here", "<|endoftext|> as text"]
+RANKS, JSON = _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.path("byte_bpe_50k.json")
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    return spark.createDataFrame(list(enumerate(TEXTS)), "doc_id long, text string")
+
+
+def test_quality(docs):
+    rows = {r["doc_id"]: r for r in quality_rules.apply_rules(docs).collect()}
+    assert len(rows) == len(TEXTS) and rows[0]["n_words"] == 0 and rows[0]["base_failed"]
+    assert rows[5]["n_repeat_words"] == 120 and rows[5]["base_failed"]
+    assert rows[6]["n_dup_lines"] == 2 and rows[6]["clean_text"] == TEXTS[6]
+
+
+def test_segments_are_maximal():
+    rng = np.random.default_rng(3)
+    for _ in range(200):
+        s = rng.normal(-0.3, 1, rng.integers(1, 30))
+        found = toxicity.maximal_segments(s)
+        best = max((s[i:j].sum() for i in range(len(s)) for j in range(i + 1, len(s) + 1)), default=0)
+        if best > 0:
+            assert max(v for _, _, v in found) == pytest.approx(best)
+        assert all(a2 >= b1 for (_, b1, _), (a2, _, _) in zip(found, found[1:]))
+
+
+def test_toxicity_held_out(spark):
+    rng = random.Random(1)
+    words = ["".join(rng.choices("abcdefghij", k=5)) for _ in range(300)]
+    rows, labels = [], []
+    for i in range(600):
+        toxic = int(i % 5 == 0)
+        text = rng.choices(words, k=60)
+        if toxic:
+            for _ in range(4):
+                text[rng.randrange(60)] = rng.choice(["vileword", "nastyword"])
+        rows.append((i, " ".join(text)))
+        labels.append((i, 1, toxic))
+    rows.append((600, None))
+    d, lab = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    scored = toxicity.score(d, lab)
+    assert scored.count() == 601
+    held = scored.join(lab, "doc_id").where("held_out")
+    assert held.where("predicted = toxic").count() >= 0.97 * held.count()
+
+
+def naive_components(sets, percent):
+    ids, parent = sorted(sets), {i: i for i in sets}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for i in ids:
+        for j in ids:
+            if i < j and sets[i] and sets[j] and 100 * len(sets[i] & sets[j]) >= percent * len(sets[i] | sets[j]):
+                a, b = find(i), find(j)
+                parent[max(a, b)] = min(a, b)
+    return {i: find(i) for i in ids}
+
+
+@pytest.mark.parametrize(("n", "percent"), [(3, 90), (5, 80)])
+def test_jaccard(spark, n, percent):
+    rng = random.Random(7)
+    base = [[f"w{rng.randrange(400)}" for _ in range(rng.choice([2, 40, 120]))] for _ in range(12)]
+    texts = {0: None, 1: "", 2: "  \n"}
+    for i in range(3, 90):
+        w = list(rng.choice(base))
+        for _ in range(rng.choice([0, 0, 1, 2, 5])):
+            w[rng.randrange(len(w))] = f"e{rng.randrange(50)}"
+        texts[i] = " ".join(w).upper() if i % 9 == 0 else " ".join(w)
+    sets = {}
+    for i, t in texts.items():
+        w = (t or "").lower().split()
+        sets[i] = {tuple(w[k : k + n]) for k in range(len(w) - n + 1)} if len(w) >= n else {tuple(w)} if w else set()
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    rows = jaccard_join.link(df, n, percent).collect()
+    assert {r["doc_id"]: r["component_id"] for r in rows} == naive_components(sets, percent)
+    assert {r["doc_id"]: r["n_shingles"] for r in rows} == {i: len(s) for i, s in sets.items()}
+
+
+def test_extraction():
+    page = "<html><head><title>t</title><script>var a='</p>';</script></head><body><nav><ul><li><a href='/x'>x</a></li></ul></nav><div class='cookie-notice'>We use cookies on this site to do many things for you.</div><article><h1>Head &amp; line</h1><p>First  paragraph\nof text that is long enough.</p><p>Second one, with <b>bold</b> words in it.<div class='comments'><p>A reader wrote this comment here at length.</p></div></article><footer>&copy; all</footer>"
+    assert extraction.main_text(page) == "Head & line\nFirst paragraph of text that is long enough.\nSecond one, with bold words in it."
+    assert extraction.main_text(None) == extraction.main_text("") == ""
+
+
+def test_min_cut_is_least():
+    rng = random.Random(4)
+    for _ in range(60):
+        n = rng.randint(1, 7)
+        costs = [rng.uniform(-2, 2) for _ in range(n)]
+        links = [(i, j, rng.uniform(0, 2)) for i in range(n) for j in range(i + 1, n) if rng.random() < 0.5]
+        total = lambda lab: sum(max(0, c) if not x else max(0, -c) for c, x in zip(costs, lab)) + sum(w for i, j, w in links if lab[i] != lab[j])  # noqa: B023, E731
+        best = min(total([bool(m >> i & 1) for i in range(n)]) for m in range(1 << n))
+        assert total(extraction.min_cut(costs, links)) == pytest.approx(best)
+
+
+def test_surrogates(spark):
+    text = "Write to anna.lee@corp.example.org or +1 (415) 555-2671 from 81.2.69.142, card 4539578763621486; anna.lee@corp.example.org again."
+    new, found = surrogates.rewrite(text, surrogates.Keyed("k"))
+    assert [k for k, _, _ in found] == ["email", "phone", "ip", "card", "email"] and found[0][2] == found[4][2]
+    assert all(old not in new for _, old, _ in found) and surrogates.luhn([int(c) for c in found[3][2]])
+    k = surrogates.Keyed("k")
+    assert len({k.ssn(f"{i:03d}-45-6789") for i in range(1000)}) == 1000
+    rows = surrogates.pseudonymise(spark.createDataFrame([(1, None), (2, ""), (3, "plain words")], "doc_id long, text string")).collect()
+    assert [r["text"] for r in rows] == [None, "", "plain words"]
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_packing_plan(seed):
+    rng = random.Random(seed)
+    histogram = {k: rng.randint(1, 50) for k in rng.sample(range(1, 1025), 60)}
+    held = {}
+    for pattern, n in packing.plan(histogram, rounds=60):
+        assert sum(k * c for k, c in pattern) <= 1024
+        for k, c in pattern:
+            held[k] = held.get(k, 0) + c * n
+    assert held == histogram
+
+
+def test_packing(spark, docs):
+    from tokenizers import Tokenizer
+
+    full = Tokenizer.from_file(JSON)
+    rows = packing.pack(docs, RANKS, _tokenizer_assets.PATTERN, JSON).orderBy("doc_id", "piece").collect()
+    for i, t in enumerate(TEXTS):
+        ids, mine = full.encode(t or "", add_special_tokens=False).ids + [2], [r for r in rows if r["doc_id"] == i]
+        assert sum(r["length"] for r in mine) == len(ids) and all(r["length"] == 1024 for r in mine[1:])
+        assert all(zlib.crc32(np.array(ids[r["start"] : r["start"] + r["length"]], "<u4").tobytes()) == r["ids_crc32"] for r in mine)
+    for s in {r["sequence_id"] for r in rows}:
+        at = 0
+        for r in sorted((r for r in rows if r["sequence_id"] == s), key=lambda r: r["offset"]):
+            assert r["offset"] == at
+            at += r["length"]
+        assert at <= 1024
+
+
+def test_byte_pairs(spark, docs):
+    import tiktoken
+
+    ranks = byte_pairs.load_ranks(RANKS)
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    folded = byte_pairs.word_table(docs.select("text"), ranks, 100).collect()
+    assert folded and all(list(r["ids"]) == own.encode_ordinary(r["word"]) for r in folded)
+    for r in byte_pairs.encode(docs, RANKS, _tokenizer_assets.PATTERN, 5).collect():
+        ids = own.encode_ordinary(TEXTS[r["doc_id"]] or "")
+        assert r["n_tokens"] == len(ids) and r["ids_sha256"] == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
+        assert r["decoded_sha256"] == hashlib.sha256((TEXTS[r["doc_id"]] or "").encode()).hexdigest()
+
+
+def test_vectors(spark):
+    rng = np.random.default_rng(0)
+    base = rng.normal(size=(8, 16))
+    x = [(base[rng.integers(8)] + 0.25 * rng.normal(size=16)).astype(np.float32).tolist() for _ in range(150)]
+    x += [x[0], x[0], None, [0.0] * 16, [float("nan")] * 16, [1.0, None], [1.0]]
+    rows = vector_links.link(spark.createDataFrame(list(enumerate(x)), "vec_id long, embedding array<float>"), tile=32).orderBy("vec_id").collect()
+    good = [i for i, v in enumerate(x) if v and len(v) == 16 and np.isfinite(v).all() and any(v)]
+    m = np.array([x[i] for i in good], float)
+    m /= np.linalg.norm(m, axis=1, keepdims=True)
+    links = m @ m.T >= 0.9
+    np.fill_diagonal(links, False)
+    want = {i: 0 for i in range(len(x))} | {i: int(links[k].sum()) for k, i in enumerate(good)}
+    assert {r["vec_id"]: r["n_links"] for r in rows} == want
+
+
+def test_warc(spark):
+    body = "<p>" + "é" * 100
+    pages = [(3, "http://a/", body), (1, "http://b/", body), (2, None, None), (5, "http://c/\r\nX: y", "short"), (4, "http://d/", "short")]
+    rows = {r["page_id"]: r for r in warc.round_trip(spark.createDataFrame(pages, "page_id long, url string, html string")).collect()}
+    assert rows[3]["refers_to"] == 1 and rows[3]["record_type"] == "revisit" and rows[1]["record_type"] == "response"
+    assert rows[1]["payload"] == body.encode() and rows[3]["payload_bytes"] == 203 and rows[4]["record_type"] == rows[5]["record_type"] == "response"
+    assert warc.ranges([(0, 10), (10, 5), (200_000, 5)]) == [(0, 15, [0, 1]), (200_000, 200_005, [2])]
+
+
+def test_licenses(spark):
+    text = "Intro. All Rights Reserved. Licensed under the Apache License, Version 2.0. cc-by. Licensed under the Apache foo License."
+    r = licenses.scan_licenses(spark.createDataFrame([(1, text, "x"), (2, None, "y")], "doc_id long, text string, labels_of string")).orderBy("doc_id").collect()
+    assert (r[0]["n_base"], r[0]["first_word"], r[0]["last_word"], r[0]["base_labels"], r[0]["labels"]) == (2, 1, 12, "cc-by,reserved", "apache-2.0,cc-by,reserved")
+    assert (r[1]["n_words"], r[1]["labels"], r[1]["score"], r[1]["first_word"]) == (0, "", 0.0, None)
+
+
+def test_components(spark):
+    links = spark.createDataFrame([(1, 2), (2, 3), (9, 8), (8, 7), (7, 3), (20, 21), (5, 5), (None, 4)], "a long, b long")
+    assert {r["node"]: r["component"] for r in components.connected(links).collect()} == {1: 1, 2: 1, 3: 1, 7: 1, 8: 1, 9: 1, 20: 20, 21: 20}
+
+
+def test_empty_tables(spark):
+    none = spark.createDataFrame([], "doc_id long, text string")
+    assert quality_rules.apply_rules(none).count() == jaccard_join.link(none).count() == packing.pack(none, RANKS, _tokenizer_assets.PATTERN, JSON).count() == 0
+    assert toxicity.score(none, spark.createDataFrame([], "doc_id long, toxic int")).count() == 0
+    assert vector_links.link(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+    assert warc.round_trip(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
