@@ -8,6 +8,8 @@ to follow the pointers from each file's head, segment by segment.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -105,17 +107,27 @@ def walk(pointers: DataFrame, high: int, segment: int = SEGMENT) -> DataFrame:
             at = to[at]
         return pd.DataFrame({"dataset": pdf["dataset"].iloc[0], "file_id": pdf["file_id"].iloc[0], "entry": found})
 
-    maps = keyed.groupBy(*KEYS, "seg").applyInPandas(exits, f"{kinds}, at long, exit long")
-    starts = maps.groupBy(*KEYS).applyInPandas(entries, f"{kinds}, entry long").withColumn("seg", F.floor(F.col("entry") / segment))
-
-    def follow(pdf: pd.DataFrame) -> pd.DataFrame:
-        to, at, found = dict(zip(pdf["at"], pdf["next"])), int(pdf["entry"].iloc[0]), []
-        while at in to:
-            found.append((at, to[at]))
-            at = to[at]
-        return pd.DataFrame({"dataset": pdf["dataset"].iloc[0], "file_id": pdf["file_id"].iloc[0], "start": [f[0] for f in found], "end": [f[1] for f in found]})
-
-    return keyed.join(starts, [*KEYS, "seg"]).groupBy(*KEYS, "seg").applyInPandas(follow, f"{kinds}, start long, end long")
+    # Only files of several segments need maps: every file's first segment is entered at 0.
+    long = keyed.where("seg > 0").select(*KEYS).distinct()
+    maps = keyed.join(long, list(KEYS), "left_semi").groupBy(*KEYS, "seg").applyInPandas(exits, f"{kinds}, at long, exit long")
+    starts = maps.groupBy(*KEYS).applyInPandas(entries, f"{kinds}, entry long").withColumn("seg", F.floor(F.col("entry") / segment)).where("seg > 0")
+
+    def follow(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        # Rows come in the order of their offsets, so following pointers is one scan with one number of state.
+        key, cur = None, 0
+        for pdf in parts:
+            keep = []
+            for row in zip(pdf["dataset"], pdf["file_id"], pdf["seg"], pdf["at"], pdf["next"], pdf["entry"]):
+                if row[:3] != key:
+                    key, cur = row[:3], row[5]
+                keep.append(row[3] == cur)
+                if keep[-1]:
+                    cur = row[4]
+            yield pdf.loc[keep, ["dataset", "file_id", "at", "next"]].rename(columns={"at": "start", "next": "end"})
+
+    entered = keyed.join(starts, [*KEYS, "seg"], "left").withColumn("entry", F.when(F.col("seg") == 0, 0).otherwise(F.col("entry"))).where("entry is not null")
+    ordered = entered.repartition(*KEYS, "seg").sortWithinPartitions(*KEYS, "seg", "at").select("dataset", "file_id", "seg", "at", "next", "entry")
+    return ordered.mapInPandas(follow, f"{kinds}, start long, end long")
 
 
 def emit(recipe: DataFrame, cuts: DataFrame) -> DataFrame:
