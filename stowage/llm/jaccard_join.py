@@ -1,9 +1,9 @@
 """Near-duplicate documents: Jaccard join on word n-grams with prefix filters under several token orders.
 
 Two documents of J >= t share a token among the first n - ceil(t n) + 1 of each
-under *every* global order. Candidates must do so under three: all orders put
-tokens that are frequent by a fixed-size count-min sketch last and differ
-in the hash that breaks ties. What passes is verified exactly on 64-bit shingle
+under *every* global order, and one more for each token that a prefix is longer.
+Candidates must do so under three: all orders put tokens that are frequent by a
+fixed-size count sketch last and differ in the hash that breaks ties. What passes is verified exactly on 64-bit shingle
 hashes.
 
 Copies (equal sets) become one node first. Within a block of candidates, links
@@ -17,20 +17,21 @@ doc_id rows are judged by their own text.
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from stowage.llm.components import connected
 from stowage.llm.durable import written
 
-SKETCH_BITS, CHUNK = 22, 1 << 14
+SKETCH_BITS, CHUNK = 21, 1 << 14
 HIST = 128
-WORDS_KEPT = 300_000
+WORDS_KEPT, SLICE = 150_000, 1000
 BITMAP_BITS = 1 << 25
 #: Odd multipliers: of the words in a shingle, and of the orders.
 _C = np.uint64(0x9E3779B97F4A7C15)
@@ -72,27 +73,40 @@ def prefix_size(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1
 
 
+def long_prefix(n: int, percent: int) -> tuple[int, int]:
+    """Size of a longer prefix, and how many of its tokens any linked set shares: one more token, one more shared."""
+    more = (prefix_size(n, percent) - 1) // 2
+    return prefix_size(n, percent) + more, 1 + more
+
+
 def prefix(found: np.ndarray, counts: np.ndarray, order: int, percent: int) -> np.ndarray:
-    """The first tokens of a set under one order: rare before frequent, ties by hash."""
-    p = prefix_size(len(found), percent)
+    """The first tokens of a set under one order, sorted: rare before frequent, ties by hash."""
+    p, _ = long_prefix(len(found), percent)
     seen = counts[(found >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)]
     key = (seen.astype(np.uint64) << np.uint64(57)) | (_mix(found * _ORDERS[order]) >> np.uint64(7))
-    return found[np.argpartition(key, p - 1)[:p]] if p < len(found) else found
+    return found[np.argsort(key)[:p]]
+
+
+def _slices(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Batches in slices small enough that their sets take little memory."""
+    for pdf in parts:
+        for at in range(0, len(pdf), SLICE):
+            yield pdf.iloc[at : at + SLICE].reset_index(drop=True)
 
 
 def _members(n: int):
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        words, sketch = _Words(), np.zeros(1 << SKETCH_BITS, np.uint32)
-        for pdf in parts:
+        words, sketch = _Words(), np.zeros(1 << SKETCH_BITS, np.uint8)
+        for pdf in _slices(parts):
             sets = [shingles(t, n, words) for t in pdf["text"]]
-            if sets:
-                slots = np.concatenate(sets) >> np.uint64(64 - SKETCH_BITS)
-                sketch += np.bincount(slots.astype(np.int64), minlength=1 << SKETCH_BITS).astype(np.uint32)
+            for found in sets:
+                slots = (found >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)
+                sketch[slots] += sketch[slots] < 255  # two shingles of a text in one slot count once
             yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n_shingles": [len(s) for s in sets], "node": pd.array([_node(s) if len(s) else None for s in sets], "Int64"), "chunk": -1, "counts": None})
         for c in range(0, 1 << SKETCH_BITS, CHUNK):
             part = sketch[c : c + CHUNK]
             if part.any():
-                yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "n_shingles": [0], "node": pd.array([None], "Int64"), "chunk": [c // CHUNK], "counts": [part.tobytes()]})
+                yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "n_shingles": [0], "node": pd.array([None], "Int64"), "chunk": [c // CHUNK], "counts": [zlib.compress(part.tobytes(), 1)]})
 
     return run
 
@@ -102,7 +116,7 @@ def _add(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     total: dict[int, np.ndarray] = {}
     for pdf in parts:
         for c, b in zip(pdf["chunk"], pdf["counts"]):
-            v = np.frombuffer(b, np.uint32)
+            v = np.frombuffer(zlib.decompress(b), np.uint8).astype(np.uint32)
             total[c] = total[c] + v if c in total else v
     yield pd.DataFrame({"chunk": list(total), "counts": [v.tobytes() for v in total.values()]})
 
@@ -138,11 +152,23 @@ def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return marked.mapInPandas(run, docs.schema)
 
 
-def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) of rep ids that link: by a histogram bound first, then exactly."""
+def _shared(spread: DataFrame, percent: int) -> DataFrame:
+    """Of (token, node, n), the rows whose token occurs in another set of a size that can link, of nodes with enough such tokens."""
+    rows = spread.repartition("token").distinct()
+    order = Window.partitionBy("token").orderBy("n", "node")
+    below, above = F.lag("n").over(order), F.lead("n").over(order)
+    near = F.coalesce(below * 100 >= F.col("n") * percent, F.lit(False)) | F.coalesce(F.col("n") * 100 >= above * percent, F.lit(False))
+    rows = written(rows.withColumn("near", near).where("near").drop("near"), "shared")
+    allowed = F.col("n") - F.ceil(F.col("n") * percent / 100)  # as in prefix_size, less one
+    enough = rows.groupBy("node", "n").agg(F.count("*").alias("k")).where(F.col("k") >= 1 + F.floor(allowed / 2)).select("node")
+    return rows.join(enough, "node", "left_semi")
+
+
+def _verify(pairs: DataFrame, sets: DataFrame, texts: DataFrame, reps: DataFrame, n: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of nodes that link: by a histogram bound first, then exactly."""
     part = pairs.select("a", "b")
     for side in ("a", "b"):
-        part = part.join(sets.select(F.col("rep").alias(side), F.col("hist").alias(f"h{side}")), side)
+        part = part.join(sets.select(F.col("node").alias(side), F.col("hist").alias(f"h{side}")), side)
 
     def bound(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in parts:
@@ -153,16 +179,24 @@ def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             yield pdf[["a", "b"]]
 
     close = written(part.mapInPandas(bound, "a long, b long"), "close")
-    needed = close.select(F.col("a").alias("rep")).union(close.select("b")).distinct()
-    arrays = sets.select("rep", "tokens").join(needed, "rep", "left_semi")
-    full = close.join(arrays.select(F.col("rep").alias("b"), F.col("tokens").alias("tb")), "b").join(arrays.select(F.col("rep").alias("a"), F.col("tokens").alias("ta")), "a")
+    needed = close.select(F.col("a").alias("node")).union(close.select("b")).distinct()
+
+    def tokens(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        words = _Words()
+        for pdf in _slices(parts):
+            found = [shingles(t, n, words) for t in pdf["text"]]
+            yield pd.DataFrame({"node": [_node(x) for x in found], "tokens": [x.tobytes() for x in found]})
+
+    ids = reps.join(needed, "node", "left_semi").select(F.col("rep").alias("doc_id"))
+    arrays = _only(texts, ids).where("length(text) > 0").mapInPandas(tokens, "node long, tokens binary")
+    arrays = written(arrays.join(needed, "node", "left_semi").dropDuplicates(["node"]), "arrays")
+    full = close.join(arrays.select(F.col("node").alias("b"), F.col("tokens").alias("tb")), "b").join(arrays.select(F.col("node").alias("a"), F.col("tokens").alias("ta")), "a")
 
     def exact(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in parts:
             keep = []
             for x, y in zip(pdf["ta"], pdf["tb"]):
-                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                both = np.concatenate((x, y))
+                both = np.concatenate((np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)))
                 both.sort(kind="stable")
                 common = int((both[1:] == both[:-1]).sum())
                 keep.append(100 * common >= percent * (len(both) - common))
@@ -182,8 +216,8 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
 
     def first_prefix(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         words, seen = _Words(), set()
-        for pdf in parts:
-            tokens, nodes = [], []
+        for pdf in _slices(parts):
+            tokens, nodes, sizes, places = [], [], [], []
             for t in pdf["text"]:
                 found = shingles(t, n, words)
                 if len(found) and (node := _node(found)) not in seen:  # copies in one task count once
@@ -193,57 +227,55 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
                     p = prefix(found, counts.value, 0, percent)
                     tokens.append(p)
                     nodes.append(np.full(len(p), node, np.int64))
+                    sizes.append(np.full(len(p), len(found), np.int32))
+                    places.append(np.arange(len(p), dtype=np.int32))
             if tokens:
-                yield pd.DataFrame({"token": np.concatenate(tokens).view(np.int64), "node": np.concatenate(nodes)})
-
-    # First order: nodes that share a prefix token with another node.
-    spread = texts.mapInPandas(first_prefix, "token long, node long")
-    groups = spread.groupBy("token").agg(F.collect_set("node").alias("nodes")).where("size(nodes) > 1")
-    blocks = written(groups.select("token", F.explode("nodes").alias("node")), "blocks")
-    return _join_blocks(texts, members, reps, blocks, counts, n, percent)
+                yield pd.DataFrame({"token": np.concatenate(tokens).view(np.int64), "node": np.concatenate(nodes), "n": np.concatenate(sizes), "place": np.concatenate(places)})
 
-
-def _join_blocks(texts, members, reps, blocks, counts, n, percent) -> DataFrame:
-    first = written(blocks.join(reps.select("node", "rep", "copies", "n"), "node").select("token", "rep", "copies", "n"), "blocks")
-    wanted = first.select(F.col("rep").alias("doc_id")).distinct()
+    # First order: nodes that share a prefix token with another node of like size.
+    first = written(_shared(texts.mapInPandas(first_prefix, "token long, node long, n int, place int"), percent), "blocks")
+    wanted = reps.join(first.select("node").distinct(), "node", "left_semi").select(F.col("rep").alias("doc_id"))
 
     def digest(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         words = _Words()
-        for pdf in parts:
-            sets = [shingles(t, n, words) for t in pdf["text"]]
+        for pdf in _slices(parts):
+            sets = [s for s in (shingles(t, n, words) for t in pdf["text"]) if len(s)]
             yield pd.DataFrame({
-                "rep": pdf["doc_id"],
+                "node": [_node(s) for s in sets], "n": [len(s) for s in sets],
                 "second": [prefix(s, counts.value, 1, percent).view(np.int64) for s in sets],
                 "third": [prefix(s, counts.value, 2, percent).view(np.int64) for s in sets],
                 "hist": [np.bincount((s & np.uint64(HIST - 1)).astype(np.int64), minlength=HIST).astype(np.uint16).tobytes() for s in sets],
-                "tokens": [s.tobytes() for s in sets],
             })
 
-    sets = written(_only(texts, wanted).where("length(text) > 0").mapInPandas(digest, "rep long, second array<long>, third array<long>, hist binary, tokens binary").dropDuplicates(["rep"]), "sets")
+    sets = written(_only(texts, wanted).where(F.length("text") > 0).mapInPandas(digest, "node long, n int, second array<long>, third array<long>, hist binary"), "sets")
     # The other orders: a node stays while it shares a prefix token with another one under each.
-    alive = sets.select("rep")
     for order in ("second", "third"):
-        spread = sets.select("rep", F.explode(order).alias("token")).join(alive, "rep", "left_semi")
-        hit = spread.groupBy("token").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo <> hi").select("token")
-        alive = written(spread.join(hit, "token", "left_semi").select("rep").distinct(), "alive")
-    first = written(first.join(alive, "rep", "left_semi"), "blocks")
-    # Links to each block's leader: the text with most copies, then the smallest id.
-    lead = first.groupBy("token").agg(F.max(F.struct("copies", -F.col("rep"))).alias("lead"), F.max("rep").alias("other"))
-    star = first.join(lead, "token").select("rep", "n", F.explode(F.array(-F.col("lead")["col2"], "other")).alias("leader"))
-    pairs = star.where("rep <> leader").select(F.least("rep", "leader").alias("a"), F.greatest("rep", "leader").alias("b")).distinct()
-    links = written(_verify(pairs, sets, percent), "links")
+        alive = _shared(sets.select(F.explode(order).alias("token"), "node", "n"), percent).select("node").distinct()
+        sets = written(sets.join(alive, "node", "left_semi").dropDuplicates(["node"]), "sets")
+    # Pairs meet in the plain prefix; the longer one has served the counts.
+    first = written(first.where(F.col("place") <= F.col("n") - F.ceil(F.col("n") * percent / 100)).join(sets.select("node"), "node", "left_semi").join(reps.select("node", "copies"), "node"), "blocks")
+    # Links to each block's leaders: the text with most copies, and the smallest node.
+    lead = first.groupBy("token").agg(F.max_by("node", F.struct("copies", "node")).alias("most"), F.min("node").alias("least"))
+    star = first.join(lead, "token").select("node", F.explode(F.array("most", "least")).alias("leader"))
+    pairs = star.where("node <> leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
+    links = written(_verify(pairs, sets, texts, reps, n, percent), "links")
     parts = connected(links)
     # Then every pair of a block that lies in different components, under all three filters.
-    split = first.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("token", "rep", "n", F.coalesce("component", "rep").alias("c"))
+    split = first.join(parts, "node", "left").select("token", "node", "n", "place", F.coalesce("component", "node").alias("c"))
     mixed = split.groupBy("token").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("token")
     split = written(split.join(mixed, "token", "left_semi"), "mixed")
-    held = split.join(sets.select("rep", "second", "third"), "rep")
-    x, y = held.alias("x"), held.alias("y")
+    x, y = split.alias("x"), split.alias("y")
     near = (F.col("x.token") == F.col("y.token")) & (F.col("x.c") < F.col("y.c"))
     near &= (F.col("x.n") * 100 >= F.col("y.n") * percent) & (F.col("y.n") * 100 >= F.col("x.n") * percent)
-    near &= F.arrays_overlap("x.second", "y.second") & F.arrays_overlap("x.third", "y.third")
-    crossing = x.join(y, near).select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct()
-    links = links.unionByName(_verify(crossing, sets, percent))
-    final = connected(links)
-    groups = reps.join(final.withColumnRenamed("node", "rep"), "rep", "left").select("node", F.coalesce("component", "rep").alias("component_id"))
+    # At the first token that a pair shares, the rest of both sets must still hold what they have to share.
+    must = F.ceil((F.col("x.n") + F.col("y.n")) * percent / (100 + percent))
+    near &= F.least(F.col("x.n") - F.col("x.place"), F.col("y.n") - F.col("y.place")) >= must
+    crossing = x.join(y, near).select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
+    for side in ("a", "b"):
+        crossing = crossing.join(sets.select(F.col("node").alias(side), F.col("second").alias(f"second_{side}"), F.col("third").alias(f"third_{side}")), side)
+    crossing = crossing.where(F.arrays_overlap("second_a", "second_b") & F.arrays_overlap("third_a", "third_b"))
+    links = links.unionByName(_verify(crossing, sets, texts, reps, n, percent))
+    placed = reps.join(connected(links), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    smallest = placed.groupBy("component").agg(F.min("rep").alias("component_id"))
+    groups = placed.select("node", "component").join(smallest, "component").select("node", "component_id")
     return members.join(groups, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
