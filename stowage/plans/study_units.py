@@ -130,7 +130,7 @@ def m48(spark, d):
 
 @query("m48_reuse_distance_grid", _accesses_sql("fp") + " select stream, pos, unit, prev, distance from dist")
 def m48g(spark, d):
-    return cache.reuse_distance_grid(cache.accesses(located(spark, d), "fp", "system_id"), 16).select("stream", "pos", "unit", "prev", "distance")
+    return cache.reuse_distance_grid(cache.accesses(located(spark, d), "fp", "system_id"), 64).select("stream", "pos", "unit", "prev", "distance")
 
 
 def _curve_sql(unit: str, mode: str) -> str:
