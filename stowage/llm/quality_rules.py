@@ -47,9 +47,12 @@ def _repeat_words(hashes: Column, window: int) -> Column:
         gaps = F.transform(q, lambda x, k: F.least(F.lit(window), F.coalesce(F.get(q, k + 1) - x, F.lit(window))))
         return F.aggregate(gaps, F.lit(0).cast("long"), lambda a, x: a + x)
 
-    ranked = F.sort_array(F.transform(hashes, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
-    repeated = let(let(ranked, positions), covered)
-    return F.when(F.size(F.array_distinct(hashes)) == F.size(hashes), F.lit(0).cast("long")).otherwise(repeated)
+    def count(hashes):
+        ranked = F.sort_array(F.transform(hashes, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+        repeated = let(let(ranked, positions), covered)
+        return F.when(F.size(F.array_distinct(hashes)) == F.size(hashes), F.lit(0).cast("long")).otherwise(repeated)
+
+    return let(hashes, count)
 
 
 def line_fails(line: Column, n_words: Column) -> Column:
@@ -68,11 +71,16 @@ def apply_rules(docs: DataFrame, text: str = "text", window: int = WINDOW) -> Da
     """Adds the measures, ``base_failed``, ``kept``, ``n_lines_removed`` and ``clean_text`` to every document."""
     t = F.coalesce(F.col(f"`{text}`"), F.lit(""))
     base = docs.withColumn("_w", words_of(t)).withColumn("_l", F.split(t, "\n", -1))
-    index = F.when(F.size("_w") >= window, F.sequence(F.lit(1), F.size("_w") - (window - 1))).otherwise(F.array().cast("array<int>"))
+
+    def window_hashes(w: Column) -> Column:
+        index = F.when(F.size(w) >= window, F.sequence(F.lit(1), F.size(w) - (window - 1))).otherwise(F.array().cast("array<int>"))
+        return F.transform(index, lambda i: F.xxhash64(F.slice(w, i, window)))
+
     lines = F.transform("_l", lambda x: F.struct(x.alias("s"), F.size(words_of(x)).alias("n")))
     base = base.select(
         "*",
-        F.transform(index, lambda i: F.xxhash64(F.slice("_w", i, window))).alias("_h"),
+        # Bound as a variable: a filter pushed down here must not cut the text again for each window.
+        let(F.col("_w"), window_hashes).alias("_h"),
         F.transform(lines, lambda x: F.struct(x["s"].alias("s"), x["n"].alias("n"), line_fails(x["s"], x["n"]).alias("bad"))).alias("_r"),
     )
     worded = F.transform(F.filter("_r", lambda x: x["n"] > 0), lambda x: x["s"])
