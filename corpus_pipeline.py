@@ -18,8 +18,9 @@ from stowage.llm.durable import written
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    kept = quality_rules.apply_rules(docs).where("kept")
-    return kept.withColumn("text", F.col("clean_text")).withColumn("n_chars", F.length("text").cast("long")).select(docs.columns)
+    judged = quality_rules.apply_rules(docs).withColumn("text", F.col("clean_text")).withColumn("n_chars", F.length("text").cast("long"))
+    # Written once: a filter on a verdict would be pushed down and judge every text twice.
+    return written(judged.select(*docs.columns, "kept"), "quality").where("kept").select(docs.columns)
 
 
 def toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
