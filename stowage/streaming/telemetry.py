@@ -69,3 +69,10 @@ def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     query = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
     query.awaitTermination()
     return stream.sparkSession.table(name)
+
+
+def landed(stream: DataFrame, path: str) -> DataFrame:
+    """Runs an appending stream over what is there now into Parquet files, and reads them."""
+    query = stream.writeStream.outputMode("append").format("parquet").option("checkpointLocation", f"{path}-progress").trigger(availableNow=True).start(path)
+    query.awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(path)
