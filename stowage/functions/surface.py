@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType
 
 from stowage.operators import chunking
 
@@ -18,13 +19,13 @@ SQL_FUNCTIONS = {
 }
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def log_bucket(values: pd.Series) -> pd.Series:
     """Lower bound of the power-of-two bucket of a value; 0 for 0, null for null and negative values."""
     return pd.Series([None if pd.isna(v) or v < 0 else (1 << int(v).bit_length()) >> 1 for v in values], dtype="Int64")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def weighted_median(values: pd.Series, weights: pd.Series) -> float:
     """The smallest value that at least half of the weight doesn't exceed; for groups that fit a task."""
     rows = pd.DataFrame({"v": values, "w": weights}).dropna().sort_values("v")

@@ -9,7 +9,7 @@ from stowage.plans import registry
 
 DIR = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-KEYS = ["m05_concat", "m13_summary", "m19_churn", "m24_dedup_distribution", "m33_net_inside", "m38_mchunk", "m41_pristine_cut", "m45_write_locality", "w20_region_rollup"]
+KEYS = ["m05_concat", "m13_summary", "m19_churn", "m24_dedup_distribution", "m33_net_inside", "m38_mchunk", "m41_pristine_cut", "m45_write_locality", "w20_region_rollup", "b05_outside_measured", "o_x01_sql_functions", "o_x03_chunk_text", "o_s02_csv"]
 pytestmark = pytest.mark.skipif(not os.path.isdir(DIR), reason="no tables")
 
 
