@@ -51,8 +51,6 @@ ENTITY = re.compile(
     rf"|(?P<sir>\b(?:{TITLES['m']})\s+(?P<sir_name>{_NAME}(?:[ \-]{_NAME})?))"
     rf"|(?P<person>\b(?:{_GIVEN})\s+{_NAME})"
 )
-#: No text without one of these holds an entity.
-HINT = re.compile(rf"[0-9@=]|\b(?:{TITLES['f']}|{TITLES['m']}|{_GIVEN})\s")
 
 
 class Keyed:
@@ -192,7 +190,7 @@ def _public(ip: str) -> bool:
 
 def rewrite(text: str | None, keyed: Keyed) -> tuple[str | None, list[tuple[str, str, str]]]:
     """The text with surrogates, and (kind, original, surrogate) of each entity in order."""
-    if not text or not HINT.search(text):
+    if not text:
         return text, []
     found: list[tuple[str, str, str]] = []
 
