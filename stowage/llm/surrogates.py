@@ -10,8 +10,10 @@ texts without entities come back unchanged.
 from __future__ import annotations
 
 import hashlib
+import ipaddress
 import re
 from collections.abc import Iterator
+from functools import lru_cache
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -38,19 +40,54 @@ TITLES = {"f": r"Mrs\.?|Ms\.?|Miss|Frau|Mme\.?|Madame|Señora|Sra\.", "m": r"Mr\
 
 _NAME = r"[^\W\d_a-zа-яß-öø-ÿ][^\W\d_]+"
 _GIVEN = "|".join(n for names in GIVEN.values() for n in names)
-ENTITY = re.compile(
-    r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+\-]*@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,24}(?![A-Za-z0-9]))"
-    r"|(?P<secret>(?i:\b(?:password|passwd|pwd|token|secret|api[_-]?key|access[_-]?key)\b\s*[=:]\s*[\"']?)(?P<secret_value>[A-Za-z0-9+/_\-]{8,}))"
-    r"|(?P<aws>\b(?:AKIA|ASIA)[A-Z0-9]{12,16}\b)"
-    r"|(?P<iban>\b[A-Z]{2}\d{2}[A-Z0-9]{11,30}\b)"
-    r"|(?P<ip>(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?![\d]|\.\d))"
-    r"|(?P<card>(?<![\d.])\d(?:[ \-]?\d){12,18}(?![\d]))"
-    r"|(?P<ssn>(?<![\d\-])\d{3}-\d{2}-\d{4}(?![\d\-]))"
-    r"|(?P<phone>(?<![\w+])(?:\+\d{1,3}[ .\-]?)?(?:\(\d{2,4}\)[ .\-]?|\d{2,4}[ .\-])\d{3,4}[ .\-]\d{3,4}(?![\d\-]))"
-    rf"|(?P<lady>\b(?:{TITLES['f']})\s+(?P<lady_name>{_NAME}(?:[ \-]{_NAME})?))"
-    rf"|(?P<sir>\b(?:{TITLES['m']})\s+(?P<sir_name>{_NAME}(?:[ \-]{_NAME})?))"
-    rf"|(?P<person>\b(?:{_GIVEN})\s+{_NAME})"
-)
+_HEX = "[0-9A-Fa-f]{1,4}"
+_IP6 = "|".join([rf"(?:{_HEX}:){{7}}{_HEX}", rf"(?:{_HEX}:){{1,7}}:", *(rf"(?:{_HEX}:){{1,{7 - n}}}(?::{_HEX}){{1,{n}}}" for n in range(1, 7)), rf":(?::{_HEX}){{1,7}}"])
+_FIRST = "".join(sorted({n[0] for n in _GIVEN.split("|")} | {n[0] for t in TITLES.values() for n in t.split("|")}))
+#: Kinds in the order they are tried; kinds of one line share a guard on the first character.
+RULES = [
+    ("email", "", r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+\-]*@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,24}(?![A-Za-z0-9]))"),
+    ("secret", "", r"(?P<secret>(?i:(?:\b|(?<=_))(?:password|passwd|pwd|token|secret(?:[_-]?key)?|api[_-]?key|access[_-]?key)\b[\"']?\s*[=:]\s*[\"']?)(?P<secret_value>[A-Za-z0-9+/_\-]{8,}))"),
+    ("aws", "(?=A)", r"(?P<aws>\b(?:AKIA|ASIA)[A-Z0-9]{12,16}\b)"),
+    ("iban", "(?=[A-Z])", r"(?P<iban>\b[A-Z]{2}\d{2}[A-Z0-9]{11,30}\b)"),
+    ("ip6", "(?=[0-9A-Fa-f:])", rf"(?P<ip6>(?<![\w.])(?<!::)(?<!\b[0-9A-Fa-f]:)(?<!\b[0-9A-Fa-f]{{2}}:)(?<!\b[0-9A-Fa-f]{{3}}:)(?<!\b[0-9A-Fa-f]{{4}}:)(?=[A-Fa-f:]*\d|(?:[0-9A-Fa-f]+:+){{2}})(?:{_IP6})(?![\w:]|\.\d))"),
+    ("digits", r"(?=[\d(+])", r"(?:(?P<ip>(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?![\d]|\.\d))"
+     r"|(?P<card>(?<![\d.])\d(?:[ \-]?\d){12,18}(?![\d]))"
+     r"|(?P<ssn>(?<![\d\-])\d{3}-\d{2}-\d{4}(?![\d\-]))"
+     r"|(?P<phone>(?<![\w+])(?:\+[1-9](?:[ .\-]?\(?\d\)?){6,14}(?![\d]|[.\-]\d)|(?:\+\d{1,3}[ .\-]?)?(?:\(\d{2,4}\)[ .\-]?|\d{2,4}[ .\-])\d{3,4}[ .\-]\d{3,4}(?![\d\-]))))"),
+    ("names", f"(?=[{_FIRST}])", rf"(?:(?P<lady>\b(?:{TITLES['f']})\s+(?P<lady_name>{_NAME}(?:[ \-]{_NAME})?))"
+     rf"|(?P<sir>\b(?:{TITLES['m']})\s+(?P<sir_name>{_NAME}(?:[ \-]{_NAME})?))"
+     rf"|(?P<person>\b(?:{_GIVEN})\s+{_NAME}))"),
+]
+#: Calling codes of one and two digits; all others have three.
+CALLING = re.compile(r"\+(?:1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{1,3})")
+#: Capitalised words that follow a name but are none, so their other occurrences stay.
+NO_NAMES = set("The This That These Those And But Or Of In On At For From To By With As If When Then He She It They We You His Her Our Der Die Das Und Le La Les El Los Et".split())
+_DIGIT = re.compile(r"\d")
+
+
+@lru_cache(maxsize=None)
+def entity(rules: tuple[str, ...]) -> re.Pattern:
+    return re.compile("|".join(guard + body for name, guard, body in RULES if name in rules))
+
+
+ENTITY = entity(tuple(name for name, _, _ in RULES))
+
+
+def possible(text: str) -> tuple[str, ...]:
+    """The rules that the text's characters allow to match; those left out can't."""
+    folded = text.casefold()
+    out = ["names"]
+    if "@" in text:
+        out.append("email")
+    if any(k in folded for k in ("passw", "pwd", "token", "secret", "key")):
+        out.append("secret")
+    if "AKIA" in text or "ASIA" in text:
+        out.append("aws")
+    if "::" in text or text.count(":") > 6:
+        out.append("ip6")
+    if _DIGIT.search(text):
+        out += ["iban", "digits"]
+    return tuple(out)
 
 
 class Keyed:
@@ -130,6 +167,12 @@ class Keyed:
 
         return self.walked(value, _public, step)
 
+    def ip6(self, value: str) -> str:
+        """Over the address, however it is written; the first 16 bits stay, as they tell its type."""
+        digits = [int(c, 16) for c in f"{int(ipaddress.IPv6Address(value)):032x}"]
+        moved = digits[:4] + self.vector("ip6", digits[4:], [16] * 28)
+        return str(ipaddress.IPv6Address(int("".join(f"{d:x}" for d in moved), 16)))
+
     def card(self, value: str) -> str:
         digits = [int(c) for c in value if c.isdigit()]
         valid = luhn(digits)
@@ -147,7 +190,7 @@ class Keyed:
         return self.text("ssn", value)
 
     def phone(self, value: str) -> str:
-        m = re.match(r"\+\d{1,3}", value)
+        m = CALLING.match(value)
         head = m.group(0) if m else ""
         return head + self.text("phone", value[len(head) :])
 
@@ -192,24 +235,37 @@ def rewrite(text: str | None, keyed: Keyed) -> tuple[str | None, list[tuple[str,
     """The text with surrogates, and (kind, original, surrogate) of each entity in order."""
     if not text:
         return text, []
-    found: list[tuple[str, str, str]] = []
-
-    def swap(m: re.Match) -> str:
-        kind = m.lastgroup if m.lastgroup in ("email", "aws", "iban", "ip", "card", "ssn", "phone", "person") else next(k for k in ("secret", "lady", "sir") if m.group(k))
-        inner = {"secret": "secret_value", "lady": "lady_name", "sir": "sir_name"}.get(kind, kind)
+    spans: list[tuple[int, int, tuple[str, str, str]]] = []
+    names: dict[str, str] = {}
+    for m in entity(possible(text)).finditer(text):
+        inner = {"secret": "secret_value", "lady": "lady_name", "sir": "sir_name"}.get(m.lastgroup, m.lastgroup)
         value = m.group(inner)
         new = keyed.surrogate(inner, value)
-        found.append((inner, value, new))
-        start = m.start(inner) - m.start()
-        return m.group(0)[:start] + new + m.group(0)[start + len(value) :]
-
-    return ENTITY.sub(swap, text), found
+        spans.append((*m.span(inner), (inner, value, new)))
+        if inner in ("lady_name", "sir_name", "person"):
+            for old, part in zip(re.split(r"[\s\-]+", value), re.split(r"[ \-]", new), strict=True):
+                names.setdefault(old, part)
+    bare = [n for n in names if n not in NO_NAMES]
+    if bare:
+        taken = [x[:2] for x in spans]
+        i = 0
+        for m in re.finditer(rf"\b(?:{'|'.join(bare)})\b", text):
+            while i < len(taken) and taken[i][1] <= m.start():
+                i += 1
+            if i == len(taken) or m.end() <= taken[i][0]:
+                spans.append((*m.span(), ("mention", m.group(), names[m.group()])))
+        spans.sort()
+    out, at = [], 0
+    for start, end, (_, _, new) in spans:
+        out += [text[at:start], new]
+        at = end
+    return "".join([*out, text[at:]]), [x for _, _, x in spans]
 
 
 def _collisions(found: list[tuple[str, str, str]]) -> int:
-    """Surrogates of one kind that stand for two originals (emails compare without the host's case)."""
+    """Surrogates of one kind that stand for two originals (emails compare without the host's case, IPv6 as addresses)."""
     seen: dict[tuple[str, str], str] = {}
-    norm = lambda k, v: v.partition("@")[0] + "@" + v.partition("@")[2].lower() if k == "email" else v
+    norm = lambda k, v: v.partition("@")[0] + "@" + v.partition("@")[2].lower() if k == "email" else ipaddress.ip_address(v) if k == "ip6" else v
     return sum(seen.setdefault((k, new), norm(k, old)) != norm(k, old) for k, old, new in found)
 
 

@@ -143,6 +143,41 @@ def test_surrogates_need_no_hint(text, kind, old):
     assert [(k, o) for k, o, _ in found] == [(kind, old)] and old not in new
 
 
+@pytest.mark.parametrize(("text", "kinds", "olds"), [
+    ("call +14155552671 now", ["phone"], ["+14155552671"]),
+    ("call +33 6 12 34 56 78, or", ["phone"], ["+33 6 12 34 56 78"]),
+    ("call +49 30 901820.", ["phone"], ["+49 30 901820"]),
+    ("+14155552671 81.2.69.142", ["phone", "ip"], ["+14155552671", "81.2.69.142"]),
+    ("from 2001:db8:85a3::8a2e:370:7334, twice", ["ip6"], ["2001:db8:85a3::8a2e:370:7334"]),
+    ("ip:2001:db8:0:0:0:0:0:1", ["ip6"], ["2001:db8:0:0:0:0:0:1"]),
+    ("on ::ffff:81.2.69.142", ["ip"], ["81.2.69.142"]),
+    ("std::vector at 12:34:56, A::B, mac 00:1b:44:11:3a:b7", [], []),
+    ("aws_secret_access_key=wJalrXUtnFEMIbPx", ["secret_value"], ["wJalrXUtnFEMIbPx"]),
+    ("DB_PASSWORD=correcthorse", ["secret_value"], ["correcthorse"]),
+    ("OPENAI_API_KEY=abcdefgh", ["secret_value"], ["abcdefgh"]),
+    ('{"secret_key": "abcdefgh"}', ["secret_value"], ["abcdefgh"]),
+    ("Smith? Mr. Smith left. Then Smith's dog; Smithson, The Smith", ["mention", "sir_name", "mention", "mention"], ["Smith"] * 4),
+    ("Anna Weber came. Weber sat, Anna stood.", ["person", "mention", "mention"], ["Anna Weber", "Weber", "Anna"]),
+])
+def test_surrogates_wider_formats(text, kinds, olds):
+    new, found = surrogates.rewrite(text, surrogates.Keyed("k"))
+    assert [k for k, _, _ in found] == kinds and [o for _, o, _ in found] == olds
+    at = 0
+    for _, old, swapped in found:
+        at = new.index(swapped, at) + len(swapped)
+        assert old != swapped
+    assert ("Smithson" in text) == ("Smithson" in new)
+    assert [m.span() for m in surrogates.ENTITY.finditer(text)] == [m.span() for m in surrogates.entity(surrogates.possible(text)).finditer(text)]
+
+
+def test_surrogates_agree():
+    k = surrogates.Keyed("k")
+    assert k.ip6("2001:db8::1") == k.ip6("2001:0DB8:0:0:0:0:0:1") and k.phone("+14155552671").startswith("+1")
+    assert len({k.phone(f"+1415555{i:04d}") for i in range(1000)}) == len({k.ip6(f"2001:db8::{i:x}") for i in range(1000)}) == 1000
+    _, found = surrogates.rewrite("Mrs. Emma Stone met Stone and Emma.", k)
+    assert found[0][2].split() == [found[2][2], found[1][2]]
+
+
 @pytest.mark.parametrize("seed", range(3))
 def test_packing_plan(seed):
     rng = random.Random(seed)
