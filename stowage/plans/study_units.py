@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stowage.operators import accuracy, backups, cache, chunking, compress, dedup, fleet, layout, mchunk, overhead, traces
+from stowage.operators import accuracy, backups, cache, chunking, compress, dedup, distributions, fleet, layout, mchunk, overhead, traces
 from stowage.plans.durable import written
 from stowage.plans.registry import query
 from stowage.plans.study_fleet import INTERVALS, trace
@@ -66,6 +66,17 @@ def m39(spark, d):
     return dedup.net_measured(mchunk.merge(T.recipe_lines(spark, d), TARGET))
 
 
+def database_sweep(spark, d) -> DataFrame:
+    """The order lines at every power of two from 1 KB to 1 MB; they have no sub-chunks, so units below 8 KB only join smaller chunks."""
+    base = written(T.recipe_lines(spark, d).select("dataset", "file_id", "pos", "size", "fp"), "recipe")
+    return accuracy.unit_sweep(base, base, [1024 << i for i in range(11)], 8192, 8192)
+
+
+@query("m39_all_units")
+def m39_all(spark, d):
+    return database_sweep(spark, d)
+
+
 @query("m35_compare_units")
 def m35(spark, d):
     base = T.recipe_lines(spark, d)
@@ -290,7 +301,7 @@ def w14(spark, d):
 @query("w15_unit_sweep")
 def w15(spark, d):
     native, subs = recipes(series(spark, d))
-    return accuracy.unit_sweep(native, subs, [SUB << i for i in range(8)], SUB, NATIVE)
+    return accuracy.unit_sweep(native, subs, [SUB << i for i in range(11)], SUB, NATIVE).unionByName(database_sweep(spark, d))
 
 
 @query("w19_gain")
@@ -303,7 +314,7 @@ def w19(spark, d):
 @query("w22_edit_spacing")
 def w22(spark, d):
     parts = []
-    for pct in (0, 10, 40):
+    for pct in (0, 5, 10, 40, 100):
         native, subs = recipes(series(spark, d, 3, pct))
         parts.append(accuracy.unit_sweep(native, subs, [SUB, NATIVE, 4 * NATIVE], SUB, NATIVE).withColumn("edit_pct", F.lit(pct)))
     return reduce(DataFrame.unionByName, parts)
@@ -385,6 +396,16 @@ def b10(spark, d):
     return part(layout.from_snapshot(live, packed), "pristine").unionByName(part(cleaned, "cleaned"))
 
 
+@query("w10_all_groupings")
+def w10_all(spark, d):
+    """Dedup of order lines per customer and supplier, of every series, and of its first generation alone."""
+    lines, (native, _) = T.recipe_lines(spark, d), recipes(series(spark, d))
+    groups = {"customer": (lines, "system_id"), "supplier": (lines, "supplier_id"), "series": (native, "dataset"), "generation": (native.where("file_id = 0"), "dataset")}
+    ratio = F.col("logical_bytes") / F.col("unique_bytes")
+    parts = [dedup.by_system(rows, key).select(F.lit(name).alias("grouping"), ratio.alias("r")) for name, (rows, key) in groups.items()]
+    return distributions.hist_cdf(reduce(DataFrame.unionByName, parts), "r", by=("grouping",))
+
+
 @query("w12_datasets")
 def w12(spark, d):
     native, _ = recipes(series(spark, d))

@@ -36,3 +36,25 @@ def test_query(spark, con, key):
 def test_no_wide_window_or_product(spark):
     plan = registry.queries()["m27_dedup_ratio"](spark, DIR)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "ReadSchema" in plan
+
+
+def test_sweeps_are_whole(spark):
+    run = lambda key: registry.queries()[key](spark, DIR).collect()
+    units = lambda first: [first << i for i in range(11)]
+    one, sweep = run("m39_unit_sweep")[0], run("m39_all_units")
+    assert sorted(r["target_bytes"] for r in sweep) == units(1024)
+    assert [(r["raw"], r["net"]) for r in sweep if r["target_bytes"] == 32768] == [(one["ratio"], one["net"])]
+    by = {}
+    for r in run("w15_unit_sweep"):
+        by.setdefault(r["dataset"], []).append(r["target_bytes"])
+    assert len(by) > 4 and all(sorted(u) == units(1024 if k == "database" else 128) for k, u in by.items())
+
+
+def test_edits_and_groupings_are_whole(spark):
+    run = lambda key: registry.queries()[key](spark, DIR).collect()
+    edits = run("w22_edit_spacing")
+    assert {r["edit_pct"] for r in edits} == {0, 5, 10, 40, 100}
+    found = run("w10_all_groupings")
+    strip = lambda r: tuple(v for k, v in sorted(r.asDict().items()) if k != "grouping")
+    assert {r["grouping"] for r in found} == {"customer", "supplier", "series", "generation"}
+    assert sorted(strip(r) for r in found if r["grouping"] == "customer") == sorted(strip(r) for r in run("w10_dedup_dist"))
