@@ -19,18 +19,36 @@ WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 SEP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 #: Phrases looked for everywhere, with their labels.
 PHRASES = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
-#: Public license notices as templates.
+
+
+def _under(what: str) -> tuple[str, ...]:
+    return tuple(f"{verb} under the <<beginOptional>>terms of the<<endOptional>> {what}" for verb in ("licensed", "released", "distributed", "available", "modify it"))
+
+
+def _gpl(version: int) -> tuple[str, ...]:
+    name, by = "GNU General Public License", "<<beginOptional>>as published by the Free Software Foundation<<endOptional>>"
+    number = f"<<beginOptional>>version<<endOptional>> <<var;max=1;match=v?{version}>>"
+    spdx = f"SPDX-License-Identifier: GPL-{version}.0"
+    return (*_under(f"{name} {by} <<beginOptional>>either<<endOptional>> {number}"), *_under(f"GNU GPL {number}"), f"under the terms of version {version} of the {name}", spdx)
+
+
+def _cc(mark: str, words: str) -> tuple[str, ...]:
+    version = "<<beginOptional>><<var;max=1;match=[1-4]>> 0<<endOptional>>"
+    return f"<<beginOptional>>Licensed under<<endOptional>> CC {mark} {version}", f"Creative Commons Attribution-{words} {version}", f"SPDX-License-Identifier: CC-{mark}"
+
+
+#: Public license notices as templates, one or several for a label.
 TEMPLATES = {
-    "apache-2.0": "Licensed under the Apache License<<beginOptional>>, Version 2.0<<endOptional>>",
-    "mit": "<<beginOptional>>Released<<endOptional>><<beginOptional>>Licensed<<endOptional>> under the MIT License",
+    "apache-2.0": (*_under("Apache License <<beginOptional>>Version<<endOptional>> 2.0"), "SPDX-License-Identifier: Apache-2.0"),
+    "mit": ("<<beginOptional>>Released<<endOptional>><<beginOptional>>Licensed<<endOptional>> under the MIT License", "under the terms of the MIT License", "SPDX-License-Identifier: MIT"),
     "mit-text": 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the <<beginOptional>>"<<endOptional>>Software), to deal in <<var;max=3;match=.+>> without restriction',
-    "gpl-3.0": "licensed under the <<beginOptional>>terms of the<<endOptional>> GNU General Public License <<beginOptional>>as published by the Free Software Foundation<<endOptional>> version 3",
-    "gpl-2.0": "licensed under the <<beginOptional>>terms of the<<endOptional>> GNU General Public License <<beginOptional>>as published by the Free Software Foundation<<endOptional>> version 2",
-    "cc-by-nc": "<<beginOptional>>Licensed under<<endOptional>> CC BY-NC <<beginOptional>><<var;max=1;match=[1-4]>> 0<<endOptional>>",
-    "cc-by-sa": "<<beginOptional>>Licensed under<<endOptional>> CC BY-SA <<beginOptional>><<var;max=1;match=[1-4]>> 0<<endOptional>>",
-    "cc-by-4.0": "Creative Commons Attribution <<var;max=1;match=[1-4]>> 0 International<<beginOptional>> License<<endOptional>>",
-    "bsd": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
-    "isc": "Permission to use, copy, modify, and<<beginOptional>>/or<<endOptional>> distribute this software for any purpose with or without fee is hereby granted",
+    "gpl-3.0": _gpl(3),
+    "gpl-2.0": _gpl(2),
+    "cc-by-nc": _cc("BY-NC", "NonCommercial"),
+    "cc-by-sa": _cc("BY-SA", "ShareAlike"),
+    "cc-by-4.0": ("Creative Commons Attribution 4.0 International<<beginOptional>> License<<endOptional>>", "CC BY 4.0", "SPDX-License-Identifier: CC-BY-4.0"),
+    "bsd": ("Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", *_under("BSD <<beginOptional>><<var;max=2;match=[0-9]|clause|style>><<endOptional>> License"), "governed by a BSD-style license", "SPDX-License-Identifier: BSD"),
+    "isc": ("Permission to use, copy, modify, and<<beginOptional>>/or<<endOptional>> distribute this software for any purpose with or without fee is hereby granted", *_under("ISC License"), "SPDX-License-Identifier: ISC"),
     "proprietary": "Copyright <<var;max=6;match=.+>> All rights reserved",
 }
 
@@ -101,8 +119,8 @@ class Automaton:
         return end, most
 
 
-def _compiled(templates: dict[str, str]):
-    machines = [Automaton(k, t) for k, t in templates.items()]
+def _compiled(templates: dict[str, str | tuple[str, ...]]):
+    machines = [Automaton(k, t) for k, ts in templates.items() for t in ([ts] if isinstance(ts, str) else ts)]
     rare = sorted({max(m.mandatory, key=len) for m in machines})
     starts: dict[str, list[Automaton]] = {}
     for m in machines:
@@ -158,7 +176,7 @@ def scan(text: str | None, compiled) -> dict:
 SCHEMA = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, matches string"
 
 
-def scanned(text: Column | str, templates: dict[str, str] | None = None) -> Column:
+def scanned(text: Column | str, templates: dict[str, str | tuple[str, ...]] | None = None) -> Column:
     """The digest of a text column as a struct."""
 
     @F.pandas_udf(SCHEMA)
@@ -171,7 +189,7 @@ def scanned(text: Column | str, templates: dict[str, str] | None = None) -> Colu
     return digest(text)
 
 
-def scan_licenses(docs: DataFrame, text: str = "text", templates: dict[str, str] | None = None) -> DataFrame:
+def scan_licenses(docs: DataFrame, text: str = "text", templates: dict[str, str | tuple[str, ...]] | None = None) -> DataFrame:
     """``docs`` without the text, with the digest columns."""
     return docs.withColumn("_m", scanned(F.col(f"`{text}`"), templates)).drop(text).select("*", "_m.*").drop("_m")
 

@@ -251,6 +251,26 @@ def test_licenses(spark):
     assert (r[1]["n_words"], r[1]["labels"], r[1]["score"], r[1]["first_word"]) == (0, "", 0.0, None)
 
 
+@pytest.mark.parametrize(("text", "label"), [
+    ("you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or any later version", "gpl-3.0"),
+    ("modify it under the terms of the GNU General Public License version 2 as published by the Free Software Foundation", "gpl-2.0"),
+    ("SPDX-License-Identifier: GPL-3.0-or-later", "gpl-3.0"),
+    ("This work is licensed under the GNU General Public License, version 3.", "gpl-3.0"),
+    ("Licensed under the Apache License, Version 2.0 (the License)", "apache-2.0"),
+    ("Licensed under the Apache License, Version 1.1", ""),
+    ("Licensed under the Apache License", ""),
+    ("distributed under the terms of the MIT license", "mit"),
+    ("licensed under a Creative Commons Attribution-NonCommercial 4.0 International License", "cc-by-nc"),
+    ("licensed under a Creative Commons Attribution 4.0 International License", "cc-by-4.0"),
+    ("licensed under a Creative Commons Attribution 3.0 International License", ""),
+    ("Distributed under the BSD 3-Clause License", "bsd"),
+    ("available under the ISC license", "isc"),
+])
+def test_license_notices(text, label):
+    found = licenses.scan(text, licenses._compiled(licenses.TEMPLATES))["labels"].split(",")
+    assert [x for x in found if x != "gpl"] == ([label] if label or found == [""] else [])
+
+
 def test_components(spark):
     links = spark.createDataFrame([(1, 2), (2, 3), (9, 8), (8, 7), (7, 3), (20, 21), (5, 5), (None, 4)], "a long, b long")
     assert {r["node"]: r["component"] for r in components.connected(links).collect()} == {1: 1, 2: 1, 3: 1, 7: 1, 8: 1, 9: 1, 20: 20, 21: 20}
