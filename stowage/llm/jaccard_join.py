@@ -30,7 +30,7 @@ from stowage.llm.components import connected
 from stowage.llm.durable import written
 
 SKETCH_BITS, CHUNK = 21, 1 << 14
-HIST = 128
+HIST, FULL = 128, 65_535
 WORDS_KEPT, SLICE = 150_000, 1000
 BITMAP_BITS = 1 << 25
 #: Odd multipliers: of the words in a shingle, and of the orders.
@@ -164,6 +164,19 @@ def _shared(spread: DataFrame, percent: int) -> DataFrame:
     return rows.join(enough, "node", "left_semi")
 
 
+def histogram(found: np.ndarray) -> np.ndarray:
+    """Shingles per bin, at most FULL."""
+    return np.minimum(np.bincount((found & np.uint64(HIST - 1)).astype(np.int64), minlength=HIST), FULL).astype(np.uint16)
+
+
+def may_link(x: np.ndarray, y: np.ndarray, percent: int) -> np.ndarray:
+    """Which rows of histograms can belong to linked sets; full bins bound nothing."""
+    full = (x == FULL).any(axis=1) | (y == FULL).any(axis=1)
+    x, y = x.astype(np.int64), y.astype(np.int64)
+    common, total = np.minimum(x, y).sum(axis=1), x.sum(axis=1) + y.sum(axis=1)
+    return full | (100 * common >= percent * (total - common))
+
+
 def _verify(pairs: DataFrame, sets: DataFrame, texts: DataFrame, reps: DataFrame, n: int, percent: int) -> DataFrame:
     """Pairs (a, b) of nodes that link: by a histogram bound first, then exactly."""
     part = pairs.select("a", "b")
@@ -173,9 +186,7 @@ def _verify(pairs: DataFrame, sets: DataFrame, texts: DataFrame, reps: DataFrame
     def bound(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in parts:
             if len(pdf):
-                x, y = (np.frombuffer(b"".join(pdf[c]), np.uint16).reshape(-1, HIST).astype(np.int64) for c in ("ha", "hb"))
-                common, total = np.minimum(x, y).sum(axis=1), x.sum(axis=1) + y.sum(axis=1)
-                pdf = pdf[100 * common >= percent * (total - common)]
+                pdf = pdf[may_link(*(np.frombuffer(b"".join(pdf[c]), np.uint16).reshape(-1, HIST) for c in ("ha", "hb")), percent)]
             yield pdf[["a", "b"]]
 
     close = written(part.mapInPandas(bound, "a long, b long"), "close")
@@ -244,7 +255,7 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
                 "node": [_node(s) for s in sets], "n": [len(s) for s in sets],
                 "second": [prefix(s, counts.value, 1, percent).view(np.int64) for s in sets],
                 "third": [prefix(s, counts.value, 2, percent).view(np.int64) for s in sets],
-                "hist": [np.bincount((s & np.uint64(HIST - 1)).astype(np.int64), minlength=HIST).astype(np.uint16).tobytes() for s in sets],
+                "hist": [histogram(s).tobytes() for s in sets],
             })
 
     sets = written(_only(texts, wanted).where(F.length("text") > 0).mapInPandas(digest, "node long, n int, second array<long>, third array<long>, hist binary"), "sets")

@@ -94,6 +94,14 @@ def test_jaccard(spark, n, percent):
     assert {r["doc_id"]: r["n_shingles"] for r in rows} == {i: len(s) for i, s in sets.items()}
 
 
+def test_full_bins_drop_no_pair():
+    """Over 65,535 shingles of one bin: 65,600 of 70,000 are shared."""
+    x, y = (jaccard_join.histogram(np.arange(n, dtype=np.uint64) * np.uint64(jaccard_join.HIST))[None] for n in (70_000, 65_600))
+    assert jaccard_join.may_link(x, y, 90).tolist() == [True]
+    x, y = (jaccard_join.histogram(np.arange(n, dtype=np.uint64))[None] for n in (1000, 800))
+    assert jaccard_join.may_link(x, y, 90).tolist() == [False] and jaccard_join.may_link(x, y, 80).tolist() == [True]
+
+
 def test_extraction():
     page = "<html><head><title>t</title><script>var a='</p>';</script></head><body><nav><ul><li><a href='/x'>x</a></li></ul></nav><div class='cookie-notice'>We use cookies on this site to do many things for you.</div><article><h1>Head &amp; line</h1><p>First  paragraph\nof text that is long enough.</p><p>Second one, with <b>bold</b> words in it.<div class='comments'><p>A reader wrote this comment here at length.</p></div></article><footer>&copy; all</footer>"
     assert extraction.main_text(page) == "Head & line\nFirst paragraph of text that is long enough.\nSecond one, with bold words in it."
