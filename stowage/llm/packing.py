@@ -53,23 +53,24 @@ def knapsack(values: np.ndarray, lengths: np.ndarray, capacity: int) -> dict[int
 
 
 def fractional(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> list[tuple[dict[int, int], float]]:
-    """Patterns and fractional multiplicities that cover about the whole histogram."""
+    """Patterns and fractional multiplicities that cover the whole histogram: after ``rounds`` each pattern is taken until one of its lengths is covered."""
     lengths = np.array(sorted(histogram), np.int64)
     need = np.array([histogram[int(x)] for x in lengths], float)
     covered, out = np.zeros(len(lengths)), []
-    for _ in range(rounds if len(lengths) else 0):
+    done = np.zeros(len(lengths), bool)
+    while not done.all():
         left = covered / need
-        weights = np.exp(-SHARPNESS * left) * (left < 1)
-        if not weights.any():
-            break
+        weights = np.exp(-SHARPNESS * left) * ~done
         # Lengths weigh by the room they take, so that full patterns win among equally uncovered ones.
         pattern = knapsack(weights * lengths, lengths, capacity)
-        if not pattern:
-            break
-        room = min((need[i] - covered[i]) / k for i, k in pattern.items())
-        amount = room if room < 1 else max(1.0, STEP * room)
+        room = {i: (need[i] - covered[i]) / k for i, k in pattern.items()}
+        least = min(room.values())
+        whole = least < 1 or len(out) >= rounds
+        amount = least if whole else max(1.0, STEP * least)
         for i, k in pattern.items():
             covered[i] += amount * k
+            # At least one length is done in each such round, so the loop ends.
+            done[i] |= whole and room[i] == least or covered[i] >= need[i]
         out.append(({int(lengths[i]): k for i, k in pattern.items()}, amount))
     return out
 
@@ -101,13 +102,9 @@ def best_fit(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[
     return [(p, c) for g in groups for p, c in g.items()]
 
 
-def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> list[tuple[Pattern, int]]:
-    """Patterns and whole multiplicities that hold the histogram exactly; the better of the rounded program and plain best fit."""
-    left = {k: v for k, v in histogram.items() if v and k < capacity}
-    whole: dict[Pattern, int] = {}
-    if histogram.get(capacity):
-        whole[((capacity, 1),)] = histogram[capacity]
-    rounded = dict(whole)
+def rounded_program(left: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> tuple[dict[Pattern, int], dict[int, int]]:
+    """The program's patterns rounded down, and the histogram that they leave."""
+    rounded: dict[Pattern, int] = {}
     rest = dict(left)
     for pattern, amount in fractional(left, capacity, rounds):
         k = min(int(amount + 1e-9), *(rest[length] // n for length, n in pattern.items()))
@@ -116,7 +113,17 @@ def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUN
             rounded[key] = rounded.get(key, 0) + k
             for length, n in pattern.items():
                 rest[length] -= n * k
-    by_program = [*rounded.items(), *best_fit({k: v for k, v in rest.items() if v}, capacity)]
+    return rounded, {k: v for k, v in rest.items() if v}
+
+
+def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> list[tuple[Pattern, int]]:
+    """Patterns and whole multiplicities that hold the histogram exactly; the better of the rounded program and plain best fit."""
+    left = {k: v for k, v in histogram.items() if v and k < capacity}
+    whole: dict[Pattern, int] = {}
+    if histogram.get(capacity):
+        whole[((capacity, 1),)] = histogram[capacity]
+    rounded, rest = rounded_program(left, capacity, rounds)
+    by_program = [*whole.items(), *rounded.items(), *best_fit(rest, capacity)]
     plain = [*whole.items(), *best_fit(left, capacity)]
     return min((by_program, plain), key=lambda x: sum(n for _, n in x))
 

@@ -198,6 +198,16 @@ def test_packing_plan(seed):
     assert held == histogram
 
 
+def test_packing_program_covers():
+    rng = random.Random(3)
+    histogram = {k: rng.randint(200, 2000) for k in range(1, 400)}
+    covered = {}
+    for pattern, amount in packing.fractional(histogram):
+        for k, n in pattern.items():
+            covered[k] = covered.get(k, 0) + n * amount
+    assert all(covered[k] == pytest.approx(n) for k, n in histogram.items())
+
+
 def test_packing(spark, docs):
     from tokenizers import Tokenizer
 
