@@ -50,7 +50,7 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: Trained scores, groups and packing can't be said in SQL; tests compare with brute force.
+#: Trained scores, groups and packing can't be said in SQL; tests compare two stages (jaccard_join, surrogates) with plain Python, not the whole run.
 ORACLE_SQL = None
 
 
