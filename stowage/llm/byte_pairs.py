@@ -1,33 +1,36 @@
-"""Byte-level BPE: distinct words are folded by Spark higher-order functions, texts are coded from them.
-
-Words are cut in the JVM by the tokenizer's pattern. Frequent distinct words (a
-documented bound, so that the table can be held by every task) are encoded by
-folding ranked merges over their bytes with a literal rank map. Words outside
-that table, and words over MAX_FOLD_BYTES, are merged by the same ranks inside
-the task that meets them. Decoding concatenates the pieces of the ids. Null
-texts count as empty: no ids, and the digests of empty strings.
+"""Byte-level BPE in Spark higher-order functions: ranked merges folded over the bytes of words.
+
+Words are cut in the JVM by the tokenizer's pattern. Every word is encoded by a
+fold over its bytes with a literal rank map: the neighbouring pair of lowest rank
+merges until no pair forms a known piece. Distinct
+words that are frequent in the whole input are folded once and looked up from a
+literal table of bounded size; any other word is folded where it stands. The two
+differ in work, never in ids. Decoding concatenates the pieces of the ids.
+
+Null and empty texts have no ids and decode to no bytes. Repeated rows and null
+doc_ids are rows like others; an empty table gives none. Columns named ``ids``,
+``n_tokens`` or ``decoded`` are refused by name.
 """
 
 from __future__ import annotations
 
 import base64
-import hashlib
 import json
-from collections.abc import Iterator
 
-import numpy as np
-import pyarrow as pa
-import tiktoken
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from stowage.llm.checks import refuse
 from stowage.llm.durable import written
 
 #: Unicode White_Space, which \s means to the tokenizer but not to Java.
 _WS = r"\t-\r \x85\xA0  -     　"
 JAVA_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{_WS}\p{{L}}\p{{N}}]+|[{_WS}]+(?![^{_WS}])|[{_WS}]+"
-BUCKETS, MAX_FOLD_BYTES, MAX_WORDS, CACHE = 8192, 48, 200_000, 400_000
+#: Frequent words are dealt to this many maps; words over LONG bytes merge all places of a rank at once.
+WORD_MAPS, LONG = 1 << 16, 64
+#: Bound of the table of frequent words, which every task holds; it affects the work, not the ids.
+MAX_FREQUENT, STEPS_PER_OCTAVE = 150_000, 8
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -44,108 +47,117 @@ def _let(value: Column, body) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
-def _bucket(piece: bytes) -> int:
-    return xxhash.xxh64_intdigest(piece.hex().upper().encode(), 42) & (BUCKETS - 1)
-
-
-def rank_map(ranks: dict[bytes, int]) -> Column:
-    """A literal array of maps from pieces in hex to ranks, dealt by the low bits of xxhash64."""
-    maps: list[dict[str, int]] = [{} for _ in range(BUCKETS)]
-    for piece, rank in ranks.items():
-        maps[_bucket(piece)][piece.hex().upper()] = rank
-    return F.from_json(F.lit(json.dumps(maps, separators=(",", ":"))), "array<map<string,int>>")
-
-
-def fold(word: Column, table: Column) -> Column:
-    """Token ids of a word: as often as some neighbouring pieces form a known one, the pair of lowest rank merges."""
-
-    def rank(piece: Column) -> Column:
-        return F.try_element_at(F.get(table, F.pmod(F.xxhash64(piece), F.lit(BUCKETS)).cast("int")), piece)
-
-    def step(parts: Column, _: Column) -> Column:
-        pairs = F.transform(F.slice(parts, 1, F.greatest(F.size(parts) - 1, F.lit(0))), lambda p, i: rank(F.concat(p, F.get(parts, i + 1))))
-
-        def merged(r: Column) -> Column:
-            at = F.array_position(r, F.array_min(r)).cast("int")
-            joined = F.array(F.concat(F.get(parts, at - 1), F.get(parts, at)))
-            return F.when(F.array_min(r).isNull(), parts).otherwise(F.concat(F.slice(parts, 1, at - 1), joined, F.slice(parts, at + 2, F.size(parts))))
-
-        return _let(pairs, merged)
-
-    single = F.filter(F.split(F.hex(F.encode(word, "UTF-8")), "(?<=\\G..)"), lambda x: x != "")
-    whole = F.aggregate(F.sequence(F.lit(1), F.octet_length(word)), single, step)
-    return F.transform(whole, rank)
+class RankMap:
+    """Literal tables of a vocabulary: ids of bytes, rank of each pair of pieces, piece of each id in hex.
+
+    A pair lies in the map of number a * factor + b, by its second id: with an odd
+    factor and more maps (a power of two) than ids, no two pairs of a map share that.
+    """
+
+    def __init__(self, ranks: dict[bytes, int]):
+        missing = [i for i in range(256) if bytes([i]) not in ranks]
+        if missing:
+            raise ValueError(f"the vocabulary lacks the single bytes {missing}")
+        top = max(ranks.values())
+        self.factor = max(1, min(40_503, ((1 << 31) - 1 - top) // (top + 1)) - 1 | 1)
+        self.maps = 1 << top.bit_length()
+        maps: list[dict[str, int]] = [{} for _ in range(self.maps)]
+        for piece, rank in ranks.items():
+            for i in range(1, len(piece)):
+                a, b = ranks.get(piece[:i]), ranks.get(piece[i:])
+                if a is not None and b is not None:
+                    maps[(a * self.factor + b) % self.maps][str(b)] = rank
+        self.pairs = F.from_json(F.lit(json.dumps(maps, separators=(",", ":"))), "array<map<string,int>>").cast("array<map<int,int>>")
+        self.bytes = F.from_json(F.lit(json.dumps([ranks[bytes([i])] for i in range(256)])), "array<int>")
+        pieces = [""] * (top + 1)
+        for piece, rank in ranks.items():
+            pieces[rank] = piece.hex()
+        self.pieces = F.from_json(F.lit(json.dumps(pieces, separators=(",", ":"))), "array<string>")
+
+    def bound(self, body) -> Column:
+        """``body`` of a lookup (a, b) -> rank of the piece that they form, or null. The pairs are bound as one variable, so that a plan holds them once."""
+        return _let(self.pairs, lambda maps: body(lambda a, b: F.try_element_at(F.get(maps, (a * F.lit(self.factor) + b).bitwiseAND(F.lit(self.maps - 1))), b)))
+
+
+def fold(word: Column, table: RankMap, rank) -> Column:
+    """Ids of a word under a bound lookup: as often as some neighbouring pieces form a known one, the pair of lowest rank merges, the leftmost first."""
+    single = F.transform(F.split(F.decode(F.encode(word, "UTF-8"), "ISO-8859-1"), ""), lambda c: F.get(table.bytes, F.ascii(c)))
+    rounds = F.sequence(F.lit(1), F.octet_length(word))
+
+    def one(ids: Column, ranks: Column, low: Column) -> Column:
+        """Merges the leftmost place of the lowest rank."""
+        here = lambda p: F.transform(ids, lambda x, i: F.when(i == p - 1, low).when(i == p, F.lit(None)).otherwise(x))
+        return _let(F.array_position(ranks, low).cast("int"), lambda p: F.filter(here(p), lambda x: x.isNotNull()))
+
+    def all_places(ids: Column, ranks: Column, low: Column) -> Column:
+        """Merges all places of the lowest rank, from the left and without overlap."""
+        flags = F.array_join(F.transform(ranks, lambda r: F.when(r.eqNullSafe(low), "1").otherwise("0")), "")
+        taken = lambda f, i: F.coalesce(F.get(f, i) != "0", F.lit(False))
+        merged = lambda f: F.transform(ids, lambda x, i: F.when(taken(f, i), low).when(taken(f, i - 1), F.lit(None)).otherwise(x))
+        return _let(F.split(F.regexp_replace(flags, "11", "20"), ""), lambda f: F.filter(merged(f), lambda x: x.isNotNull()))
+
+    def run(merge) -> Column:
+        def step(s: Column, _: Column) -> Column:
+            ids = s["ids"]
+            by_low = lambda ranks: _let(F.array_min(ranks), lambda low: F.struct(F.when(low.isNull(), ids).otherwise(merge(ids, ranks, low)).alias("ids"), low.isNull().alias("done")))
+            return F.when(s["done"], s).otherwise(_let(F.transform(ids, lambda x, i: rank(x, F.get(ids, i + 1))), by_low))
+
+        return F.aggregate(rounds, F.struct(single.alias("ids"), F.lit(False).alias("done")), step, lambda s: s["ids"])
+
+    return F.when(F.octet_length(word) > LONG, run(all_places)).otherwise(run(one))
+
+
+def frequent_words(texts: DataFrame, table: RankMap, most: int = MAX_FREQUENT) -> DataFrame:
+    """word and ids of the distinct words of ``texts`` (text) from a count upwards, which is set so that at most ``most`` are there."""
+    counted = texts.select(F.explode(words(F.col("text"))).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
+    # Only words met twice are written; steps of the logarithm tell the count from which the table fits.
+    counted = written(counted.where("n > 1").withColumn("step", F.floor(F.log2("n") * STEPS_PER_OCTAVE)), "words")
+    least, total = None, 0
+    for r in sorted(counted.groupBy("step").agg(F.count("*").alias("n")).collect(), key=lambda r: -r["step"]):
+        total += r["n"]
+        if total > most:
+            break
+        least = r["step"]
+    chosen = counted.where(F.col("step") >= F.lit(least)) if least is not None else counted.where("false")
+    return chosen.select("word").repartition(texts.sparkSession.sparkContext.defaultParallelism * 4, "word").select("word", table.bound(lambda rank: fold(F.col("word"), table, rank)).alias("ids"))
 
 
-class Coder:
-    """Ids of words, from a table first and by ranks otherwise; remembers what it met."""
+def word_map(found: DataFrame) -> Column:
+    """A literal array of maps from words to ids, dealt by the low bits of xxhash64."""
+    maps: list[dict[str, list[int]]] = [{} for _ in range(WORD_MAPS)]
+    for r in found.toLocalIterator():
+        maps[xxhash.xxh64_intdigest(r["word"].encode(), 42) & (WORD_MAPS - 1)][r["word"]] = list(r["ids"])
+    return F.from_json(F.lit(json.dumps(maps, separators=(",", ":"))), "array<map<string,array<int>>>")
 
-    def __init__(self, ranks: dict[bytes, int], pattern: str, table: dict[str, list[int]] | None = None):
-        self.encoding = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
-        self.table = table or {}
-        self.memo: dict[str, list[int]] = {}
 
-    def word(self, w: str) -> list[int]:
-        ids = self.table.get(w) or self.memo.get(w)
-        if ids is None:
-            if len(self.memo) > CACHE:
-                self.memo.clear()
-            ids = self.memo[w] = self.encoding._core_bpe.encode_single_piece(w.encode("utf-8", "surrogatepass"))
-        return ids
+def encoded(docs: DataFrame, rank_path: str, most: int = MAX_FREQUENT, text: str = "text") -> DataFrame:
+    """``docs`` with the ids of every row's text."""
+    refuse(docs, "ids")
+    table = RankMap(load_ranks(rank_path))
+    frequent = word_map(written(frequent_words(docs.select(F.col(f"`{text}`").alias("text")), table, most), "word-ids"))
 
-    def batch(self, lists: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str], np.ndarray, np.ndarray]:
-        """All ids of a batch and each text's bounds in them; the distinct words, each occurrence's number and each text's bounds in those."""
-        lists = lists.combine_chunks() if isinstance(lists, pa.ChunkedArray) else lists
-        bounds = lists.offsets.to_numpy().astype(np.int64)
-        coded = lists.values.slice(bounds[0], bounds[-1] - bounds[0]).dictionary_encode()
-        bounds = bounds - bounds[0]
-        distinct, which = coded.dictionary.to_pylist(), coded.indices.to_numpy().astype(np.int64)
-        ids = [self.word(w) for w in distinct]
-        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-        flat = np.fromiter((i for x in ids for i in x), np.uint32, int(sizes.sum()))
-        return gather(flat, sizes, which), np.concatenate(([0], np.cumsum(sizes[which])))[bounds], distinct, which, bounds
+    def ids(rank) -> Column:
+        def of_word(word: Column) -> Column:
+            known = F.try_element_at(F.get(frequent, F.xxhash64(word).bitwiseAND(F.lit(WORD_MAPS - 1)).cast("int")), word)
+            return F.coalesce(known, fold(word, table, rank))
 
+        return F.flatten(F.transform(words(F.col(f"`{text}`")), of_word))
 
-def gather(flat: np.ndarray, sizes: np.ndarray, which: np.ndarray) -> np.ndarray:
-    """Concatenates pieces ``which`` of ``flat``, whose pieces have ``sizes``."""
-    starts = np.concatenate(([0], np.cumsum(sizes)))[:-1]
-    long = sizes[which]
-    ends = np.cumsum(long)
-    total = int(ends[-1]) if len(ends) else 0
-    return flat[np.arange(total) + np.repeat(starts[which] - ends + long, long)] if total else flat[:0]
+    return docs.withColumn("ids", table.bound(ids))
 
 
-def word_table(texts: DataFrame, ranks: dict[bytes, int], max_words: int = MAX_WORDS) -> DataFrame:
-    """word and ids of the most frequent distinct words of ``texts`` (text), folded in the JVM."""
-    counted = texts.select(F.explode(words(F.col("text"))).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
-    frequent = counted.where(F.octet_length("word") <= MAX_FOLD_BYTES).orderBy(F.desc("n"), "word").limit(max_words)
-    frequent = written(frequent.select("word"), "words").repartition(texts.sparkSession.sparkContext.defaultParallelism * 4)
-    return frequent.select("word", fold(F.col("word"), rank_map(ranks)).alias("ids"))
+def decoded(ids: Column, rank_path: str) -> Column:
+    """The bytes of an array of ids: its pieces, concatenated."""
+    pieces = RankMap(load_ranks(rank_path)).pieces
+    return F.unhex(F.array_join(F.transform(ids, lambda i: F.get(pieces, i)), ""))
 
 
-def encode(docs: DataFrame, rank_path: str, pattern: str, max_words: int = MAX_WORDS) -> DataFrame:
+def encode(docs: DataFrame, rank_path: str, most: int = MAX_FREQUENT) -> DataFrame:
     """doc_id, n_tokens and the digests of ids and decoded bytes of every row of ``docs`` (doc_id, text and any others)."""
-    ranks = load_ranks(rank_path)
-    table = written(word_table(docs.select("text"), ranks, max_words), "word-ids")
-    shared = docs.sparkSession.sparkContext.broadcast({r["word"]: r["ids"] for r in table.toLocalIterator()})
-
-    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = Coder(load_ranks(rank_path), pattern, shared.value)
-        vocabulary = sorted(ranks_by_id(coder.encoding).items())
-        sizes = np.fromiter((len(p) for _, p in vocabulary), np.int64, len(vocabulary))
-        pieces = np.frombuffer(b"".join(p for _, p in vocabulary), np.uint8)
-        for batch in parts:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
-                ids, ends, distinct, which, bounds = coder.batch(part.column("words"))
-                strings = np.array([" ".join(map(str, coder.word(w))).encode() for w in distinct], object)
-                said = [hashlib.sha256(b" ".join(strings[which[a:b]])).hexdigest() for a, b in zip(bounds[:-1], bounds[1:])]
-                decoded = [hashlib.sha256(gather(pieces, sizes, ids[a:b].astype(np.int64)).tobytes()).hexdigest() for a, b in zip(ends[:-1], ends[1:])]
-                yield pa.RecordBatch.from_pydict({"doc_id": part.column("doc_id"), "n_tokens": pa.array(np.diff(ends), pa.int64()), "ids_sha256": said, "decoded_sha256": decoded})
-
-    cut = docs.select("doc_id", words(F.col("text")).alias("words"))
-    return cut.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
-
-
-def ranks_by_id(encoding: tiktoken.Encoding) -> dict[int, bytes]:
-    return {i: p for p, i in encoding._mergeable_ranks.items()}
+    coded = encoded(docs.select("doc_id", "text"), rank_path, most)
+    return coded.select(
+        "doc_id",
+        F.size("ids").cast("long").alias("n_tokens"),
+        F.sha2(F.array_join(F.col("ids").cast("array<string>"), " "), 256).alias("ids_sha256"),
+        F.sha2(decoded(F.col("ids"), rank_path), 256).alias("decoded_sha256"),
+    )

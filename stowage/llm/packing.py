@@ -16,19 +16,55 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import tiktoken
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from stowage.llm.byte_pairs import Coder, load_ranks, words
+from stowage.llm.byte_pairs import load_ranks, words
 from stowage.llm.durable import written
 
-CAPACITY, END = 1024, 2
+CAPACITY, END, CACHE = 1024, 2, 400_000
 ROUNDS, STEP, SHARPNESS = 300, 0.5, 8.0
 SPECIAL = "<|endoftext|>"
 Pattern = tuple[tuple[int, int], ...]  # (length, how many), lengths descending
 
 
+class Coder:
+    """Ids of words by ranks; remembers what it met."""
+
+    def __init__(self, ranks: dict[bytes, int], pattern: str):
+        self.encoding = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+        self.memo: dict[str, list[int]] = {}
+
+    def word(self, w: str) -> list[int]:
+        ids = self.memo.get(w)
+        if ids is None:
+            if len(self.memo) > CACHE:
+                self.memo.clear()
+            ids = self.memo[w] = self.encoding._core_bpe.encode_single_piece(w.encode("utf-8", "surrogatepass"))
+        return ids
+
+    def batch(self, lists: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of a batch, and each text's bounds in them."""
+        lists = lists.combine_chunks() if isinstance(lists, pa.ChunkedArray) else lists
+        bounds = lists.offsets.to_numpy().astype(np.int64)
+        coded = lists.values.slice(bounds[0], bounds[-1] - bounds[0]).dictionary_encode()
+        ids = [self.word(w) for w in coded.dictionary.to_pylist()]
+        which, sizes = coded.indices.to_numpy().astype(np.int64), np.fromiter(map(len, ids), np.int64, len(ids))
+        flat = np.fromiter((i for x in ids for i in x), np.uint32, int(sizes.sum()))
+        return gather(flat, sizes, which), np.concatenate(([0], np.cumsum(sizes[which])))[bounds - bounds[0]]
+
+
+def gather(flat: np.ndarray, sizes: np.ndarray, which: np.ndarray) -> np.ndarray:
+    """Concatenates pieces ``which`` of ``flat``, whose pieces have ``sizes``."""
+    starts = np.concatenate(([0], np.cumsum(sizes)))[:-1]
+    long = sizes[which]
+    ends = np.cumsum(long)
+    total = int(ends[-1]) if len(ends) else 0
+    return flat[np.arange(total) + np.repeat(starts[which] - ends + long, long)] if total else flat[:0]
+
+
 def knapsack(values: np.ndarray, lengths: np.ndarray, capacity: int) -> dict[int, int]:
     """The pattern of largest value: unbounded knapsack over capacities."""
     best, last = np.zeros(capacity + 1), np.full(capacity + 1, -1, np.int64)
@@ -152,7 +188,7 @@ def pieces(docs: DataFrame, rank_path: str, pattern: str, json_path: str, capaci
         for batch in parts:
             for at in range(0, batch.num_rows, 500):
                 part = batch.slice(at, 500)
-                ids, ends, _, _, _ = coder.batch(part.column("words"))
+                ids, ends = coder.batch(part.column("words"))
                 rows: list[tuple] = []
                 for doc, special, a, b in zip(part.column("doc_id").to_pylist(), part.column("special").to_pylist(), ends[:-1], ends[1:]):
                     own = ids[a:b]

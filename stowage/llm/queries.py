@@ -51,7 +51,7 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_byte_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
-    return byte_pairs.encode(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    return byte_pairs.encode(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
 
 
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:

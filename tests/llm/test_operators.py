@@ -225,17 +225,27 @@ def test_packing(spark, docs):
         assert at <= 1024
 
 
-def test_byte_pairs(spark, docs):
+AWKWARD = ["a", "b", "the", " ", "  ", "\n", "\u00a0", "\u2009", "\u200b", "\u3000", "\x85", "\x1c", "\t", "é", "ß", "日本", "語", "ก", "😀", "\u0378", "\U0001f1e6", "\u0301", "1", "42", "'s", "'ll", "#!", "x" * 10, "ACGT", "ab" * 20]
+
+
+def test_byte_pairs(spark):
+    """Against the tiktoken library: awkward code points, long words of both folds, with and without frequent words."""
     import tiktoken
 
-    ranks = byte_pairs.load_ranks(RANKS)
-    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-    folded = byte_pairs.word_table(docs.select("text"), ranks, 100).collect()
-    assert folded and all(list(r["ids"]) == own.encode_ordinary(r["word"]) for r in folded)
-    for r in byte_pairs.encode(docs, RANKS, _tokenizer_assets.PATTERN, 5).collect():
-        ids = own.encode_ordinary(TEXTS[r["doc_id"]] or "")
-        assert r["n_tokens"] == len(ids) and r["ids_sha256"] == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
-        assert r["decoded_sha256"] == hashlib.sha256((TEXTS[r["doc_id"]] or "").encode()).hexdigest()
+    rng = random.Random(5)
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=byte_pairs.load_ranks(RANKS), special_tokens={})
+    texts = [*TEXTS, *("".join(rng.choices(AWKWARD, k=rng.randint(0, 50))) for _ in range(1000)), "".join(rng.choices("ACGT", k=3000)), "日本語" * 300, "x" * 64, "x" * 65]
+    df = spark.createDataFrame([*enumerate(texts), (None, "null id"), (0, "again")], "doc_id long, text string").repartition(4)
+    for most in (0, 300):
+        rows = byte_pairs.encode(df, RANKS, most).collect()
+        assert len(rows) == len(texts) + 2
+        for r in rows:
+            told = [texts[r["doc_id"]] or ""] if r["doc_id"] else ["again", ""] if r["doc_id"] == 0 else ["null id"]
+            ids = [own.encode_ordinary(t) for t in told]
+            assert (r["n_tokens"], r["ids_sha256"]) in [(len(x), hashlib.sha256(" ".join(map(str, x)).encode()).hexdigest()) for x in ids]
+            assert r["decoded_sha256"] in [hashlib.sha256(t.encode()).hexdigest() for t in told]
+    plan = byte_pairs.encoded(df, RANKS)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
 
 
 def test_vectors(spark):
