@@ -15,10 +15,9 @@ doc_ids are rows like others; an empty table gives none. Columns named ``ids``,
 from __future__ import annotations
 
 import base64
-import json
 
-import xxhash
-from pyspark.sql import Column, DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stowage.llm.checks import refuse
@@ -28,9 +27,9 @@ from stowage.llm.durable import written
 _WS = r"\t-\r \x85\xA0  -     　"
 JAVA_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{_WS}\p{{L}}\p{{N}}]+|[{_WS}]+(?![^{_WS}])|[{_WS}]+"
 #: Frequent words are dealt to this many maps; words over LONG bytes merge all places of a rank at once.
-WORD_MAPS, LONG = 1 << 16, 64
+WORD_MAPS, LONG = 1 << 17, 64
 #: Bound of the table of frequent words, which every task holds; it affects the work, not the ids.
-MAX_FREQUENT, STEPS_PER_OCTAVE = 150_000, 8
+MAX_FREQUENT, STEPS_PER_OCTAVE = 400_000, 8
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -47,41 +46,57 @@ def _let(value: Column, body) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
+def constant(table: DataFrame) -> Column:
+    """The one value of a one-row table as a literal that keeps Spark's flat binary form.
+
+    Such a literal reaches tasks as one block of bytes; one built from objects (array(...),
+    from_json) takes a second or more to unpack in every task. Needs Spark's JVM, so not Connect.
+    """
+    jvm, kind = table.sparkSession._jvm, table._jdf.schema().apply(0).dataType()
+    value = table._jdf.queryExecution().executedPlan().executeCollect()[0].copy().getArray(0)
+    return Column(jvm.org.apache.spark.sql.classic.ExpressionUtils.column(jvm.org.apache.spark.sql.catalyst.expressions.Literal(value, kind)))
+
+
 class RankMap:
-    """Literal tables of a vocabulary: ids of bytes, rank of each pair of pieces, piece of each id in hex.
+    """Constant tables of a vocabulary: ids of bytes, rank of each pair of pieces, piece of each id in hex.
 
     A pair lies in the map of number a * factor + b, by its second id: with an odd
     factor and more maps (a power of two) than ids, no two pairs of a map share that.
+    Their size is set by the vocabulary alone.
     """
 
-    def __init__(self, ranks: dict[bytes, int]):
+    def __init__(self, spark: SparkSession, ranks: dict[bytes, int]):
         missing = [i for i in range(256) if bytes([i]) not in ranks]
         if missing:
             raise ValueError(f"the vocabulary lacks the single bytes {missing}")
         top = max(ranks.values())
         self.factor = max(1, min(40_503, ((1 << 31) - 1 - top) // (top + 1)) - 1 | 1)
         self.maps = 1 << top.bit_length()
-        maps: list[dict[str, int]] = [{} for _ in range(self.maps)]
+        maps: list[dict[int, int]] = [{} for _ in range(self.maps)]
+        pieces = [""] * (top + 1)
         for piece, rank in ranks.items():
+            pieces[rank] = piece.hex()
             for i in range(1, len(piece)):
                 a, b = ranks.get(piece[:i]), ranks.get(piece[i:])
                 if a is not None and b is not None:
-                    maps[(a * self.factor + b) % self.maps][str(b)] = rank
-        self.pairs = F.from_json(F.lit(json.dumps(maps, separators=(",", ":"))), "array<map<string,int>>").cast("array<map<int,int>>")
-        self.bytes = F.from_json(F.lit(json.dumps([ranks[bytes([i])] for i in range(256)])), "array<int>")
-        pieces = [""] * (top + 1)
-        for piece, rank in ranks.items():
-            pieces[rank] = piece.hex()
-        self.pieces = F.from_json(F.lit(json.dumps(pieces, separators=(",", ":"))), "array<string>")
+                    maps[(a * self.factor + b) % self.maps][b] = rank
+        kind = pa.schema([("pairs", pa.list_(pa.map_(pa.int32(), pa.int32()))), ("bytes", pa.list_(pa.int32())), ("pieces", pa.list_(pa.string()))])
+        row = pa.Table.from_pylist([{"pairs": [list(m.items()) for m in maps], "bytes": [ranks[bytes([i])] for i in range(256)], "pieces": pieces}], kind)
+        self.row = spark.createDataFrame(row)
 
     def bound(self, body) -> Column:
-        """``body`` of a lookup (a, b) -> rank of the piece that they form, or null. The pairs are bound as one variable, so that a plan holds them once."""
-        return _let(self.pairs, lambda maps: body(lambda a, b: F.try_element_at(F.get(maps, (a * F.lit(self.factor) + b).bitwiseAND(F.lit(self.maps - 1))), b)))
+        """``body`` of the ids of bytes, and of a lookup (a, b) -> rank of the piece that they form, or null; each table is bound once."""
+
+        def with_bytes(maps: Column) -> Column:
+            rank = lambda a, b: F.try_element_at(F.get(maps, (a * F.lit(self.factor) + b).bitwiseAND(F.lit(self.maps - 1))), b)
+            return _let(constant(self.row.select("bytes")), lambda of_byte: body(of_byte, rank))
+
+        return _let(constant(self.row.select("pairs")), with_bytes)
 
 
-def fold(word: Column, table: RankMap, rank) -> Column:
-    """Ids of a word under a bound lookup: as often as some neighbouring pieces form a known one, the pair of lowest rank merges, the leftmost first."""
-    single = F.transform(F.split(F.decode(F.encode(word, "UTF-8"), "ISO-8859-1"), ""), lambda c: F.get(table.bytes, F.ascii(c)))
+def fold(word: Column, of_byte: Column, rank) -> Column:
+    """Ids of a word under bound tables: as often as some neighbouring pieces form a known one, the pair of lowest rank merges, the leftmost first."""
+    single = F.transform(F.split(F.decode(F.encode(word, "UTF-8"), "ISO-8859-1"), ""), lambda c: F.get(of_byte, F.ascii(c)))
     rounds = F.sequence(F.lit(1), F.octet_length(word))
 
     def one(ids: Column, ranks: Column, low: Column) -> Column:
@@ -119,37 +134,38 @@ def frequent_words(texts: DataFrame, table: RankMap, most: int = MAX_FREQUENT) -
             break
         least = r["step"]
     chosen = counted.where(F.col("step") >= F.lit(least)) if least is not None else counted.where("false")
-    return chosen.select("word").repartition(texts.sparkSession.sparkContext.defaultParallelism * 4, "word").select("word", table.bound(lambda rank: fold(F.col("word"), table, rank)).alias("ids"))
+    spread = chosen.select("word").repartition(texts.sparkSession.sparkContext.defaultParallelism * 2, "word")
+    return spread.select("word", table.bound(lambda of_byte, rank: fold(F.col("word"), of_byte, rank)).alias("ids"))
 
 
 def word_map(found: DataFrame) -> Column:
-    """A literal array of maps from words to ids, dealt by the low bits of xxhash64."""
-    maps: list[dict[str, list[int]]] = [{} for _ in range(WORD_MAPS)]
-    for r in found.toLocalIterator():
-        maps[xxhash.xxh64_intdigest(r["word"].encode(), 42) & (WORD_MAPS - 1)][r["word"]] = list(r["ids"])
-    return F.from_json(F.lit(json.dumps(maps, separators=(",", ":"))), "array<map<string,array<int>>>")
+    """An array of maps from words to ids, dealt by the low bits of xxhash64: one value of bounded size."""
+    dealt = found.groupBy(F.xxhash64("word").bitwiseAND(F.lit(WORD_MAPS - 1)).cast("int").alias("k")).agg(F.collect_list(F.struct("word", "ids")).alias("entries"))
+    every = found.sparkSession.range(0, WORD_MAPS, 1, 1).select(F.col("id").cast("int").alias("k")).join(dealt, "k", "left")
+    rows = F.array_sort(F.collect_list(F.struct("k", F.coalesce("entries", F.array().cast(dealt.schema["entries"].dataType)).alias("entries"))))
+    return constant(every.agg(F.transform(rows, lambda x: F.map_from_entries(x["entries"])).alias("maps")))
 
 
 def encoded(docs: DataFrame, rank_path: str, most: int = MAX_FREQUENT, text: str = "text") -> DataFrame:
     """``docs`` with the ids of every row's text."""
     refuse(docs, "ids")
-    table = RankMap(load_ranks(rank_path))
-    frequent = word_map(written(frequent_words(docs.select(F.col(f"`{text}`").alias("text")), table, most), "word-ids"))
+    table = RankMap(docs.sparkSession, load_ranks(rank_path))
+    frequent = written(frequent_words(docs.select(F.col(f"`{text}`").alias("text")), table, most), "word-ids")
 
-    def ids(rank) -> Column:
-        def of_word(word: Column) -> Column:
-            known = F.try_element_at(F.get(frequent, F.xxhash64(word).bitwiseAND(F.lit(WORD_MAPS - 1)).cast("int")), word)
-            return F.coalesce(known, fold(word, table, rank))
+    def ids(of_byte: Column, rank) -> Column:
+        def of_word(word: Column, maps: Column) -> Column:
+            known = F.try_element_at(F.get(maps, F.xxhash64(word).bitwiseAND(F.lit(WORD_MAPS - 1)).cast("int")), word)
+            return F.coalesce(known, fold(word, of_byte, rank))
 
-        return F.flatten(F.transform(words(F.col(f"`{text}`")), of_word))
+        return _let(word_map(frequent), lambda maps: F.flatten(F.transform(words(F.col(f"`{text}`")), lambda w: of_word(w, maps))))
 
     return docs.withColumn("ids", table.bound(ids))
 
 
-def decoded(ids: Column, rank_path: str) -> Column:
+def decoded(spark: SparkSession, ids: Column, rank_path: str) -> Column:
     """The bytes of an array of ids: its pieces, concatenated."""
-    pieces = RankMap(load_ranks(rank_path)).pieces
-    return F.unhex(F.array_join(F.transform(ids, lambda i: F.get(pieces, i)), ""))
+    pieces = constant(RankMap(spark, load_ranks(rank_path)).row.select("pieces"))
+    return F.unhex(_let(pieces, lambda p: F.array_join(F.transform(ids, lambda i: F.get(p, i)), "")))
 
 
 def encode(docs: DataFrame, rank_path: str, most: int = MAX_FREQUENT) -> DataFrame:
@@ -159,5 +175,5 @@ def encode(docs: DataFrame, rank_path: str, most: int = MAX_FREQUENT) -> DataFra
         "doc_id",
         F.size("ids").cast("long").alias("n_tokens"),
         F.sha2(F.array_join(F.col("ids").cast("array<string>"), " "), 256).alias("ids_sha256"),
-        F.sha2(decoded(F.col("ids"), rank_path), 256).alias("decoded_sha256"),
+        F.sha2(decoded(docs.sparkSession, F.col("ids"), rank_path), 256).alias("decoded_sha256"),
     )
