@@ -1,14 +1,15 @@
 """Best-fit packing by a configuration linear program over the length histogram.
 
 Texts become pieces of at most ``capacity`` ids. The histogram of piece lengths
-(at most ``capacity`` rows) is all the driver sees: multiplicative weights price
-patterns by a knapsack recurrence, the fractional patterns are rounded down, and
-best fit decreasing packs what remains of the histogram. Null texts are empty:
-one piece that holds the end mark alone.
+(at most ``capacity`` rows) is all the driver sees: multiplicative weights solve
+the configuration program with patterns priced by knapsack tables, its solution is
+rounded and solved again for the rest, and best fit decreasing packs the small
+residue. Null texts are empty: one piece that holds the end mark alone.
 """
 
 from __future__ import annotations
 
+import math
 import os
 import zlib
 from collections.abc import Iterator
@@ -25,7 +26,10 @@ from stowage.llm.byte_pairs import load_ranks, words
 from stowage.llm.durable import written
 
 CAPACITY, END, CACHE = 1024, 2, 400_000
-ROUNDS, STEP, SHARPNESS = 300, 0.5, 8.0
+#: Of the program: growth of the first weights with length, rate of their fall, distance from the best pattern.
+FIRST_WEIGHT, RATE, NEAR = 1.1, 0.5, 0.002
+#: Of the rounding: share of the program (and least sequences) left to best fit, gap to the bound that is good enough, tries.
+RESIDUE, MIN_RESIDUE, GAP, STEPS = 0.05, 4.0, 0.0005, 3
 SPECIAL = "<|endoftext|>"
 Pattern = tuple[tuple[int, int], ...]  # (length, how many), lengths descending
 
@@ -65,50 +69,66 @@ def gather(flat: np.ndarray, sizes: np.ndarray, which: np.ndarray) -> np.ndarray
     return flat[np.arange(total) + np.repeat(starts[which] - ends + long, long)] if total else flat[:0]
 
 
-def knapsack(values: np.ndarray, lengths: np.ndarray, capacity: int) -> dict[int, int]:
-    """The pattern of largest value: unbounded knapsack over capacities."""
-    best, last = np.zeros(capacity + 1), np.full(capacity + 1, -1, np.int64)
-    for c in range(1, capacity + 1):
-        best[c] = best[c - 1]
-        k = int(np.searchsorted(lengths, c, side="right"))
-        if k:
-            v = best[c - lengths[:k]] + values[:k]
-            i = int(np.argmax(v))
-            if v[i] > best[c]:
-                best[c], last[c] = v[i], i
+def knapsack(prices: np.ndarray, lengths: np.ndarray, most: np.ndarray, capacity: int) -> tuple[np.ndarray, list[tuple[int, int, int, np.ndarray]]]:
+    """Best value per room, and the takes that tell its pattern: bounded knapsack, copies split in powers of two."""
+    best, takes = np.zeros(capacity + 1), []
+    for i, (price, length, n) in enumerate(zip(prices, lengths, most)):
+        n, k = min(int(n), capacity // int(length)), 1
+        while n > 0:
+            k = min(k, n)
+            room, more = k * int(length), np.zeros(capacity + 1, bool)
+            with_k = best[: capacity + 1 - room] + k * price
+            more[room:] = with_k > best[room:]
+            best[room:] = np.maximum(best[room:], with_k)
+            takes.append((i, k, room, more))
+            n, k = n - k, 2 * k
+    return best, takes
+
+
+def _pattern(takes: list[tuple[int, int, int, np.ndarray]], room: int) -> dict[int, int]:
+    """Numbers of the lengths in the best pattern of a room, and how many."""
     out: dict[int, int] = {}
-    c = capacity
-    while c > 0:
-        if last[c] < 0:
-            c -= 1
-        else:
-            i = int(last[c])
-            out[i] = out.get(i, 0) + 1
-            c -= int(lengths[i])
+    for i, k, needs, more in reversed(takes):
+        if more[room]:
+            out[i], room = out.get(i, 0) + k, room - needs
     return out
 
 
-def fractional(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> list[tuple[dict[int, int], float]]:
-    """Patterns and fractional multiplicities that cover the whole histogram: after ``rounds`` each pattern is taken until one of its lengths is covered."""
+def fractional(histogram: dict[int, int], capacity: int = CAPACITY, step: float = 1.0) -> tuple[dict[Pattern, float], float]:
+    """Patterns with fractional multiplicities that cover the histogram, and a lower bound of any such total.
+
+    Multiplicative weights: a length's weight falls exponentially with the share
+    of its demand that is covered. One knapsack table prices all patterns; of
+    those within NEAR of the best, some that share no length are taken, least
+    covered lengths first, each until ``step`` of its scarcest demand. Once all
+    lengths are covered, the sum is scaled to cover the least covered one exactly.
+    Any prices bound the program from below: demand's worth over the best pattern's.
+    """
     lengths = np.array(sorted(histogram), np.int64)
     need = np.array([histogram[int(x)] for x in lengths], float)
-    covered, out = np.zeros(len(lengths)), []
-    done = np.zeros(len(lengths), bool)
-    while not done.all():
-        left = covered / need
-        weights = np.exp(-SHARPNESS * left) * ~done
-        # Lengths weigh by the room they take, so that full patterns win among equally uncovered ones.
-        pattern = knapsack(weights * lengths, lengths, capacity)
-        room = {i: (need[i] - covered[i]) / k for i, k in pattern.items()}
-        least = min(room.values())
-        whole = least < 1 or len(out) >= rounds
-        amount = least if whole else max(1.0, STEP * least)
-        for i, k in pattern.items():
-            covered[i] += amount * k
-            # At least one length is done in each such round, so the loop ends.
-            done[i] |= whole and room[i] == least or covered[i] >= need[i]
-        out.append(({int(lengths[i]): k for i, k in pattern.items()}, amount))
-    return out
+    covered, out, bound = np.zeros(len(lengths)), {}, float(lengths @ need) / capacity
+    while len(lengths) and (covered / need).min() < 1:
+        prices = (lengths / capacity) ** FIRST_WEIGHT * np.exp(-RATE * covered / need)
+        prices /= prices.max()
+        best, takes = knapsack(prices, lengths, need, capacity)
+        bound = max(bound, float(prices @ need / best[capacity]))
+        used, taken = np.zeros(len(lengths), bool), []
+        for i in np.argsort(covered / need, kind="stable"):
+            if not used[i] and prices[i] + best[capacity - lengths[i]] >= (1 - NEAR) * best[capacity]:
+                pattern = _pattern(takes, capacity - int(lengths[i]))
+                pattern[int(i)] = pattern.get(int(i), 0) + 1
+                if not any(used[j] or k > need[j] for j, k in pattern.items()):
+                    used[list(pattern)] = True
+                    taken.append(pattern)
+        for pattern in taken or [_pattern(takes, capacity)]:
+            scarce = min(need[j] / k for j, k in pattern.items())
+            amount = max(step * scarce, min(1.0, scarce))
+            for j, k in pattern.items():
+                covered[j] += amount * k
+            key = tuple(sorted(((int(lengths[j]), k) for j, k in pattern.items()), reverse=True))
+            out[key] = out.get(key, 0.0) + amount
+    least = float((covered / need).min()) if len(lengths) else 1.0
+    return {p: x / least for p, x in out.items()}, bound
 
 
 def best_fit(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[Pattern, int]]:
@@ -138,30 +158,48 @@ def best_fit(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[
     return [(p, c) for g in groups for p, c in g.items()]
 
 
-def rounded_program(left: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> tuple[dict[Pattern, int], dict[int, int]]:
-    """The program's patterns rounded down, and the histogram that they leave."""
-    rounded: dict[Pattern, int] = {}
-    rest = dict(left)
-    for pattern, amount in fractional(left, capacity, rounds):
-        k = min(int(amount + 1e-9), *(rest[length] // n for length, n in pattern.items()))
-        if k > 0:
-            key = tuple(sorted(pattern.items(), reverse=True))
-            rounded[key] = rounded.get(key, 0) + k
-            for length, n in pattern.items():
-                rest[length] -= n * k
-    return rounded, {k: v for k, v in rest.items() if v}
-
+def rounded(histogram: dict[int, int], capacity: int = CAPACITY, step: float = 1.0) -> tuple[dict[Pattern, int], dict[int, int], float]:
+    """Whole patterns of the program, the lengths that they leave, and the program's bound.
 
-def plan(histogram: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> list[tuple[Pattern, int]]:
-    """Patterns and whole multiplicities that hold the histogram exactly; the better of the rounded program and plain best fit."""
-    left = {k: v for k, v in histogram.items() if v and k < capacity}
+    Multiplicities are rounded down, to one at least, as far as the demand holds
+    the whole pattern; patterns of long pieces come first, which keeps short ones
+    for the end. The program is solved again for what is left until that is a
+    small share of all.
+    """
     whole: dict[Pattern, int] = {}
-    if histogram.get(capacity):
-        whole[((capacity, 1),)] = histogram[capacity]
-    rounded, rest = rounded_program(left, capacity, rounds)
-    by_program = [*whole.items(), *rounded.items(), *best_fit(rest, capacity)]
-    plain = [*whole.items(), *best_fit(left, capacity)]
-    return min((by_program, plain), key=lambda x: sum(n for _, n in x))
+    left, bound = dict(histogram), 0.0
+    size = lambda h: sum(k * n for k, n in h.items()) / capacity
+    while left and size(left) > max(MIN_RESIDUE, RESIDUE * size(histogram)):
+        found, low = fractional(left, capacity, step)
+        bound = bound or low
+        for pattern, amount in sorted(found.items(), reverse=True):
+            k = min(max(1, int(amount + 1e-9)), *(left.get(length, 0) // n for length, n in pattern))
+            if k > 0:
+                whole[pattern] = whole.get(pattern, 0) + k
+                for length, n in pattern:
+                    left[length] -= n * k
+        left = {k: n for k, n in left.items() if n}
+    return whole, left, max(bound, size(histogram))
+
+
+def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[Pattern, int]]:
+    """Patterns and whole multiplicities that hold the histogram exactly.
+
+    The rounded program, with best fit decreasing for its residue only. Smaller
+    steps of the weights are tried until the sequences are within GAP of the
+    program's bound, STEPS at most; the fewest sequences count.
+    """
+    full = {((capacity, 1),): histogram[capacity]} if histogram.get(capacity) else {}
+    short = {k: n for k, n in histogram.items() if n and k < capacity}
+    found: list[tuple[Pattern, int]] | None = None
+    for i in range(STEPS):
+        whole, residue, bound = rounded(short, capacity, 0.5**i)
+        this = [*whole.items(), *best_fit(residue, capacity)]
+        if found is None or sum(n for _, n in this) < sum(n for _, n in found):
+            found = this
+        if sum(n for _, n in found) <= (1 + GAP) * math.ceil(bound - 1e-9):
+            break
+    return [*full.items(), *found]
 
 
 def _places(patterns: list[tuple[Pattern, int]]) -> dict[int, np.ndarray]:
@@ -214,12 +252,12 @@ def pieces(docs: DataFrame, rank_path: str, pattern: str, json_path: str, capaci
     return cut.mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, task int, rank long")
 
 
-def pack(docs: DataFrame, rank_path: str, pattern: str, json_path: str, capacity: int = CAPACITY, rounds: int = ROUNDS) -> DataFrame:
-    """Every piece of every row of ``docs`` (doc_id, text and any others) with its sequence_id and offset."""
+def pack(docs: DataFrame, rank_path: str, pattern: str, json_path: str, capacity: int = CAPACITY) -> DataFrame:
+    """Every piece of every row of ``docs`` (doc_id, text; others are left out) with its sequence_id and offset. An empty table gives none; null ids and repeated rows are packed like others."""
     cut = written(pieces(docs, rank_path, pattern, json_path, capacity), "pieces")
     counts = cut.groupBy("task", "length").agg(F.count("*").alias("n"))
     histogram = {int(r["length"]): int(r["n"]) for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
-    places = _places(plan(histogram, capacity, rounds))
+    places = _places(plan(histogram, capacity))
     before = counts.select("task", "length", (F.sum("n").over(Window.partitionBy("length").orderBy("task")) - F.col("n")).alias("before"))
     ranked = cut.join(before, ["task", "length"]).withColumn("rank", F.col("rank") + F.col("before"))
 

@@ -186,26 +186,76 @@ def test_surrogates_agree():
     assert found[0][2].split() == [found[2][2], found[1][2]]
 
 
-@pytest.mark.parametrize("seed", range(3))
-def test_packing_plan(seed):
-    rng = random.Random(seed)
-    histogram = {k: rng.randint(1, 50) for k in rng.sample(range(1, 1025), 60)}
-    held = {}
-    for pattern, n in packing.plan(histogram, rounds=60):
+def held(patterns):
+    out = {}
+    for pattern, n in patterns:
         assert sum(k * c for k, c in pattern) <= 1024
         for k, c in pattern:
-            held[k] = held.get(k, 0) + c * n
-    assert held == histogram
+            out[k] = out.get(k, 0) + c * n
+    return out
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_packing_plan(seed):
+    """The patterns hold the histogram, most of them are the program's, and they are close to those of best fit decreasing alone."""
+    rng = random.Random(seed)
+    histogram = {k: rng.randint(1, 30) for k in rng.sample(range(1, 1025), 60 + 200 * (seed % 2))} | {3: 40, 9: 40}
+    patterns = packing.plan(histogram)
+    assert held(patterns) == histogram
+    used = sum(n for _, n in patterns)
+    short = {k: n for k, n in histogram.items() if k < 1024}
+    whole, residue, bound = packing.rounded(short)
+    assert sum(whole.values()) >= 0.8 * (used - histogram.get(1024, 0)) and bound <= used - histogram.get(1024, 0)
+    assert used <= 1.01 * sum(n for _, n in packing.best_fit(histogram)) + 1
+    rest = held(whole.items())
+    assert all(rest.get(k, 0) + residue.get(k, 0) == n for k, n in short.items())
+
+
+@pytest.mark.parametrize("sf", ["sf0.001", "sf0.01"])
+def test_packing_documents(sf):
+    """On the given documents the program needs no more sequences than best fit decreasing alone, and places nearly all of them."""
+    import pandas as pd
+    import tiktoken
+
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=byte_pairs.load_ranks(RANKS), special_tokens={})
+    histogram = {}
+    for ids in own.encode_ordinary_batch(list(pd.read_parquet(f"/root/testdata/{sf}/documents.parquet")["text"].fillna(""))):
+        k = (len(ids) + 1) % 1024
+        histogram[k] = histogram.get(k, 0) + 1
+    histogram.pop(0, None)
+    used = sum(n for _, n in packing.plan(histogram))
+    assert used <= sum(n for _, n in packing.best_fit(histogram))
+    assert sum(packing.rounded(histogram)[0].values()) > 0.9 * used
+
+
+@pytest.mark.parametrize("histogram", [{}, {1024: 3}, {700: 5}, {1: 10**6, 1000: 1}, {513: 7, 511: 7}, {k: 1 for k in range(1, 1025)}])
+def test_packing_extremes(histogram):
+    assert held(packing.plan(histogram)) == histogram
 
 
 def test_packing_program_covers():
     rng = random.Random(3)
     histogram = {k: rng.randint(200, 2000) for k in range(1, 400)}
+    patterns, bound = packing.fractional(histogram)
     covered = {}
-    for pattern, amount in packing.fractional(histogram):
-        for k, n in pattern.items():
+    for pattern, amount in patterns.items():
+        for k, n in pattern:
             covered[k] = covered.get(k, 0) + n * amount
-    assert all(covered[k] == pytest.approx(n) for k, n in histogram.items())
+    assert all(covered[k] >= n * (1 - 1e-9) for k, n in histogram.items()) and bound <= sum(patterns.values())
+
+
+def test_knapsack():
+    """Against all patterns of small rooms."""
+    rng = random.Random(2)
+    for _ in range(50):
+        lengths = np.array(sorted(rng.sample(range(1, 12), 4)))
+        prices, most, room = np.array([rng.random() for _ in range(4)]), np.array([rng.randint(1, 3) for _ in range(4)]), rng.randint(1, 25)
+        all_counts = np.stack(np.meshgrid(*[np.arange(m + 1) for m in most]), -1).reshape(-1, 4)
+        best, takes = packing.knapsack(prices, lengths, most, room)
+        fits = all_counts[all_counts @ lengths <= room]
+        assert best[room] == pytest.approx((fits @ prices).max())
+        pattern = packing._pattern(takes, room)
+        assert sum(prices[i] * k for i, k in pattern.items()) == pytest.approx(best[room]) and all(k <= most[i] for i, k in pattern.items())
 
 
 def test_packing(spark, docs):
