@@ -6,16 +6,29 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-#: Only for sessions that name no folder, as in tests.
+#: Only for local sessions that name no folder, as in tests.
 FALLBACK = "/tmp/checkpoints"
 
 
 def folder(spark: SparkSession) -> str:
-    return (spark.conf.get("spark.checkpoint.dir", None) or FALLBACK).rstrip("/")
+    """The folder of ``spark.checkpoint.dir``. A session on a cluster has to name one: a machine's own folder isn't shared."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return (named or FALLBACK).rstrip("/")
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
+def uri(spark: SparkSession, path: str) -> str:
+    """``path`` with the scheme of the session's default file system, for readers outside Spark."""
+    context = spark.sparkContext
+    whole = context._jvm.org.apache.hadoop.fs.Path(path)
+    whole = whole.getFileSystem(context._jsc.hadoopConfiguration()).makeQualified(whole).toUri()
+    return f"{whole.getScheme()}://{whole.getAuthority() or ''}{whole.getPath()}"
+
+
+def written(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
+    """Writes ``df`` once as Parquet below the shared folder and reads it back with its schema."""
     spark = df.sparkSession
     path = f"{folder(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
