@@ -2,8 +2,10 @@
 
 A page becomes blocks; a linear classifier's costs are the terminal capacities,
 neighbouring and DOM-close blocks are joined by smoothness edges, and the
-minimum cut separates content from boilerplate. Null or empty pages give an
-empty text.
+minimum cut separates content from boilerplate. Costs are bounded log-odds, so
+that a block's neighbours can outvote what it tells by itself. Null or empty pages
+give an empty text; null ids and URLs pass through; repeated rows give repeated
+rows; an empty table gives none; other columns are left out.
 """
 
 from __future__ import annotations
@@ -13,6 +15,7 @@ import math
 import re
 from collections import deque
 from collections.abc import Iterator
+from functools import lru_cache
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -25,44 +28,64 @@ _TOKEN = re.compile(
 #: Element classes of HTML.
 RAW = frozenset("script style noscript template textarea iframe object svg math canvas audio video select option button title".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
+#: Elements that hold one block rather than several.
+LEAF = frozenset("p li h1 h2 h3 h4 h5 h6 dt dd td th".split())
 BLOCK = frozenset(
     "address article aside blockquote body center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split()
 )
-#: Classifier weights of containers and of class or id hints; positive speaks for content.
-CONTAINER = {"article": 3.0, "main": 2.5, "nav": -9.0, "footer": -9.0, "header": -5.0, "aside": -9.0, "form": -9.0, "menu": -9.0, "dialog": -9.0, "head": -20.0, "fieldset": -6.0}
-BAD_HINT = re.compile(
-    r"(?:^|[\s_-])(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|cookie\w*|consent|gdpr|notice\w*|alert|popup|modal|overlay|nav\w*|menu\w*|breadcrumbs?|sidebar|side|widget\w*|footer|foot|masthead|topbar|toolbar|social|share\w*|sharing|related|recommend\w*|comments?|comment-\w*|commentlist|replies|respond|disqus\w*|discussion|subscribe|newsletter|signup|login|search\w*|pagination|pager|tags?|copyright|legal|skip\w*|hidden)(?:$|[\s_-])",
-    re.I,
+#: The classifier's weights, as log-odds of content; a block's context is what its ancestors tell, within bounds.
+CONTAINER = {"article": 1.5, "main": 1.0, "nav": -4.0, "footer": -4.0, "aside": -4.0, "form": -4.0, "menu": -4.0, "dialog": -4.0, "fieldset": -4.0, "head": -8.0, "header": -2.5}
+ROLE = {"navigation": -4.0, "banner": -2.5, "contentinfo": -4.0, "complementary": -4.0, "search": -4.0, "dialog": -4.0, "alert": -4.0, "main": 1.0, "article": 1.5}
+#: Words of class names and ids. A name of furniture words (and plain structure words) tells much, one among other words little.
+FURNITURE = frozenset(
+    "ad ads advert adverts advertisement advertising banner sponsor sponsored promo promos promotion cookie cookies consent gdpr notice notices alert alerts popup modal overlay nav navbar navigation menu menus breadcrumb breadcrumbs sidebar side widget widgets footer foot masthead topbar toolbar social share sharing shares related recommended recommendations comment comments commentlist replies reply respond disqus discussion subscribe newsletter signup login search pagination pager tags copyright legal skip skiplink hidden".split()
 )
-GOOD_HINT = re.compile(r"(?:^|[\s_-])(?:article\w*|content|main|post|entry|story|body-?text|text)(?:$|[\s_-])", re.I)
-ROLE = {"navigation": -9.0, "banner": -5.0, "contentinfo": -9.0, "complementary": -9.0, "search": -9.0, "main": 2.5, "article": 3.0, "dialog": -9.0, "alert": -9.0}
-BAD_HINT_WEIGHT, GOOD_HINT_WEIGHT, HIDDEN_WEIGHT = -9.0, 2.0, -20.0
-LINK_WEIGHT, LENGTH_WEIGHT, HEADING_WEIGHT, BIAS = -4.0, 0.8, 1.0, -2.0
-ADJACENT, SIBLING = 0.4, 0.6
+STRUCTURE = frozenset("area bar block box button buttons col column container content group holder inner item items link links list outer page panel posts row section site slot top bottom left right unit wrap wrapper zone global main".split())
+ARTICLE = frozenset("article articles content main post entry story body text".split())
+ALL_FURNITURE, SOME_FURNITURE, SOME_ARTICLE, HIDDEN, INNER_HEADER = -4.0, -1.0, 1.0, -8.0, -0.3
+MOST_CONTEXT, LEAST_CONTEXT = 2.5, -6.0
+LENGTH, MOST_LENGTH, SENTENCE, NO_SENTENCE, HEADING, LINK, BIAS = 0.5, 1.8, 0.6, -0.4, 0.6, -3.0, -0.6
+#: Smoothness: of neighbours in page order, and of neighbours below a shared ancestor, halved with each level up.
+ADJACENT, SHARED, LEVELS = 0.3, 0.8, 3
 _ATTR = re.compile(r"([a-zA-Z-]+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))")
 _HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
+_HIDDEN_WORD = re.compile(r"(?:^|\s)hidden(?:$|[\s=])")
+_PARTS = re.compile(r"[a-z]+|[A-Z]+(?![a-z])|[A-Z][a-z]*")
+_ENDS = re.compile(r"[.!?…。！？؟।:;][\"'”’»)\]]*$")
 
 
-def _weight(tag: str, attrs: str) -> float:
-    """What an element tells of all blocks inside it."""
-    w = CONTAINER.get(tag, 0.0)
+@lru_cache(maxsize=4096)
+def _named(names: str) -> float:
+    """What class names and ids tell: the strongest of them counts."""
+    told = [0.0]
+    for name in names.split():
+        parts = {p.lower() for p in _PARTS.findall(name)}
+        if parts & FURNITURE:
+            told.append(ALL_FURNITURE if parts <= FURNITURE | STRUCTURE else SOME_FURNITURE)
+        elif parts & ARTICLE:
+            told.append(SOME_ARTICLE)
+    return min(told) or max(told)
+
+
+def _weight(tag: str, attrs: str, inside: bool) -> float:
+    """What an element tells of all blocks inside it; ``inside`` an article or main element a header is part of the text."""
+    w = INNER_HEADER if tag == "header" and inside else CONTAINER.get(tag, 0.0)
     if attrs:
         found = {k.lower(): a or b or c for k, a, b, c in _ATTR.findall(attrs)}
-        names = f"{found.get('class', '')} {found.get('id', '')}"
-        if names != " " and tag not in ("body", "html"):
-            w += BAD_HINT_WEIGHT * bool(BAD_HINT.search(names)) or GOOD_HINT_WEIGHT * bool(GOOD_HINT.search(names))
+        if tag not in ("body", "html"):
+            w += _named(f"{found.get('class', '')} {found.get('id', '')}")
         w += ROLE.get(found.get("role", "").lower(), 0.0)
-        if _HIDDEN.search(found.get("style", "")) or found.get("aria-hidden") == "true" or re.search(r"(?:^|\s)hidden(?:$|[\s=])", attrs):
-            w += HIDDEN_WEIGHT
+        if _HIDDEN.search(found.get("style", "")) or found.get("aria-hidden") == "true" or _HIDDEN_WORD.search(attrs):
+            w += HIDDEN
     return w
 
 
 def blocks(page: str) -> list[dict]:
-    """Text blocks in page order: text, link share, context weight, parent element and depth."""
+    """Text blocks in page order: text, link share, context weight, tag, and the numbers of the containers above, innermost first."""
     out: list[dict] = []
     stack: list[tuple[str, float, int]] = [("", 0.0, 0)]  # tag, weight with ancestors, element number
     parts: list[str] = []
-    linked, in_link, number, at, best = 0, 0, 0, 0, 0.0
+    linked, in_link, number = 0, 0, 0
 
     def text(raw: str) -> None:
         nonlocal linked
@@ -77,8 +100,8 @@ def blocks(page: str) -> list[dict]:
             whole = " ".join(html_lib.unescape("".join(parts)).split())
             if whole:
                 tag = next((t for t, _, _ in reversed(stack) if t in BLOCK), "")
-                parent = next((n for t, _, n in reversed(stack) if t in BLOCK and t not in ("p", "li", "h1", "h2", "h3", "h4", "h5", "h6")), 0)
-                out.append({"text": whole, "link": min(1.0, linked / len(whole)), "context": stack[-1][1], "tag": tag, "parent": parent, "depth": len(stack)})
+                above = [n for t, _, n in reversed(stack) if t in BLOCK and t not in LEAF and t not in ("html", "body")]
+                out.append({"text": whole, "link": min(1.0, linked / len(whole)), "context": min(MOST_CONTEXT, max(LEAST_CONTEXT, stack[-1][1])), "tag": tag, "above": above[:LEVELS]})
             parts.clear()
         linked = 0
 
@@ -132,27 +155,30 @@ def blocks(page: str) -> list[dict]:
             in_link = 1
         if not m.group(3).endswith("/"):
             number += 1
-            stack.append((tag, stack[-1][1] + _weight(tag, m.group(3)), number))
+            inside = any(t in ("article", "main") for t, _, _ in stack)
+            stack.append((tag, stack[-1][1] + _weight(tag, m.group(3), inside), number))
     flush()
     return out
 
 
 def unary(block: dict) -> float:
-    """Cost of calling a block boilerplate less the cost of calling it content."""
-    w = BIAS + LENGTH_WEIGHT * math.log1p(len(block["text"]) / 10) + LINK_WEIGHT * block["link"] + block["context"]
-    return w + HEADING_WEIGHT * (block["tag"] in ("h1", "h2", "h3"))
+    """Log-odds that a block is content: the cost of calling it boilerplate less that of calling it content."""
+    text = block["text"]
+    w = BIAS + min(MOST_LENGTH, LENGTH * math.log1p(len(text) / 20)) + LINK * block["link"] + block["context"]
+    return w + (HEADING if block["tag"] in ("h1", "h2", "h3") else SENTENCE if _ENDS.search(text) else NO_SENTENCE)
 
 
 def edges(found: list[dict]) -> list[tuple[int, int, float]]:
-    """Adjacent blocks, more so in one parent; and the last block before in the same parent."""
+    """Neighbours in page order; and, below each of the nearest containers, the last block before, less with each level up and with the blocks between."""
     out, last = [], {}
     for i, b in enumerate(found):
-        j = last.get(b["parent"])
-        if i and j != i - 1:
-            out.append((i - 1, i, ADJACENT / (1 + abs(b["depth"] - found[i - 1]["depth"]))))
-        if j is not None:
-            out.append((j, i, SIBLING / (i - j)))
-        last[b["parent"]] = i
+        if i:
+            out.append((i - 1, i, ADJACENT))
+        for level, element in enumerate(b["above"]):
+            j = last.get(element)
+            if j is not None:
+                out.append((j, i, SHARED / (1 << level) / (i - j)))
+            last[element] = i
     return out
 
 

@@ -108,6 +108,34 @@ def test_extraction():
     assert extraction.main_text(None) == extraction.main_text("") == ""
 
 
+LONG = "A long paragraph that says a lot of things about the matter. " * 5
+
+
+@pytest.mark.parametrize(("page", "text"), [
+    ("<div><p>The mayor resigned on Tuesday.</p><p>No successor was named.</p><p>Voters will decide in May.</p></div>", "The mayor resigned on Tuesday.\nNo successor was named.\nVoters will decide in May."),
+    ("<nav><a href=/>Home</a></nav><article><h1>Title</h1><p>First one here.</p><p class='notice-text'>The council gave notice.</p></article>", "Title\nFirst one here.\nThe council gave notice."),
+    ("<main><h1>Head</h1><p>First one here.</p><section class='promo-history'><p>The history of promotion is long.</p></section></main>", "Head\nFirst one here.\nThe history of promotion is long."),
+    ("<article><p>Text goes on and on here.</p></article><section id=comments><p>I disagree with all of this, the writer is wrong.</p></section>", "Text goes on and on here."),
+    ("<article><p>Text goes on and on here.</p><div class='adSlot'><p>Buy our wonderful things today, friends.</p></div><form><p>Leave your name with us.</p></form></article>", "Text goes on and on here."),
+])
+def test_extraction_hints(page, text):
+    assert extraction.main_text(page) == text
+
+
+@pytest.mark.parametrize(("page", "text"), [
+    (f"<div><p>{LONG}</p><p>Sh is</p><p>{LONG}</p></div>", f"{LONG.strip()}\nSh is\n{LONG.strip()}"),
+    (f"<ul><li><a href=a>Home</a></li><li>About us today.</li><li><a href=b>Contact</a></li><li><a href=c>News</a></li></ul><p>{LONG}</p>", LONG.strip()),
+])
+def test_cut_outvotes_threshold(page, text):
+    """Neighbours change a label that the block's own cost would give, and the whole page's labels are the cheapest of all."""
+    found = extraction.blocks(page)
+    costs, links = [extraction.unary(b) for b in found], extraction.edges(found)
+    labels = extraction.min_cut(costs, links)
+    assert labels != [c > 0 for c in costs] and extraction.main_text(page) == text
+    total = lambda lab: sum(max(0, c) if not x else max(0, -c) for c, x in zip(costs, lab)) + sum(w for i, j, w in links if lab[i] != lab[j])
+    assert total(labels) == pytest.approx(min(total([bool(m >> i & 1) for i in range(len(costs))]) for m in range(1 << len(costs))))
+
+
 def test_min_cut_is_least():
     rng = random.Random(4)
     for _ in range(60):
