@@ -7,16 +7,20 @@ over a few leading dimensions first, the rest is bounded by suffix norms, and
 only pairs that can still reach the threshold go on. Whatever is left is decided
 in double precision on the original components.
 
-Equal vectors become one node first. A tile pair returns link counts and a
-spanning forest of its links, never the links themselves. Vectors that are
-null, zero, or hold null or non-finite components link with nothing; vectors of
-different lengths don't link. Of rows with one vec_id each counts by itself.
+Equal vectors become one node first, numbered apart from their ids. A tile pair
+returns link counts and a spanning forest of its links, never the links
+themselves. Vectors that are null, zero, or hold null or non-finite components
+link with nothing; vectors of different lengths don't link. Of rows with one
+vec_id each counts by itself, with its own vector. Rows without vec_id link like
+others but name no component; a component of such rows alone has a null id, and
+they are kept. An empty table gives none; other columns are left out.
 """
 
 from __future__ import annotations
 
 import hashlib
 import io
+import math
 import uuid
 from collections.abc import Iterator
 
@@ -27,11 +31,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stowage.llm.components import connected
-from stowage.llm.durable import folder, written
+from stowage.plans.durable import folder, uri, written
 
 #: Bounds: vectors that fit the basis and the tree, and rows of a tile.
 MAX_SAMPLE, TILE = 20_000, 2048
 AXES, LEAD, SLACK = 8, 16, 1e-4
+#: Boxes meet in cells of this width along the first axes; tile pairs of a task.
+CELL_AXES, CELL, PAIRS_PER_TASK = 3, 0.25, 16
 
 
 def _key(v) -> bytes | None:
@@ -129,8 +135,11 @@ def link(vectors: DataFrame, threshold: float = 0.9, tile: int = TILE, max_sampl
     """vec_id, n_links, component_id and kept of every row of ``vectors`` (vec_id, embedding and any others)."""
     spark = vectors.sparkSession
     keyed = written(vectors.select("vec_id", "embedding", F.pandas_udf(_keys, "binary")("embedding").alias("key")), "vectors")
-    alike = keyed.where("key is not null").groupBy("key").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies"))
-    reps = written(keyed.where("key is not null").groupBy("key", "embedding").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies")).dropDuplicates(["key"]), "nodes")
+    usable = keyed.where("key is not null")
+    alike = usable.groupBy("key").agg(F.min("vec_id").alias("first_id"), F.count("*").alias("copies"))
+    # The number is written with its vector, so that it stays whatever runs again.
+    one_each = usable.groupBy("key", "embedding").agg(F.count("*").alias("same")).dropDuplicates(["key"])
+    reps = written(one_each.join(alike, "key").select("key", "embedding", "first_id", "copies", F.monotonically_increasing_id().alias("rep")), "nodes")
     n = reps.count()
     if not n:
         return keyed.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
@@ -155,8 +164,7 @@ def link(vectors: DataFrame, threshold: float = 0.9, tile: int = TILE, max_sampl
     # Large leaves are cut by hash, so that no tile outgrows a task.
     sizes = placed.groupBy("dim", "leaf").agg(F.count("*").alias("n")).withColumn("cuts", F.ceil(F.col("n") / tile))
     tiles = placed.join(sizes.select("dim", "leaf", "cuts"), ["dim", "leaf"]).withColumn("cut", F.pmod(F.xxhash64("rep"), F.col("cuts")))
-    base = f"{folder(spark)}/tiles-{uuid.uuid4().hex}"
-    base = base if "://" in base else f"file://{base}"
+    base = uri(spark, f"{folder(spark)}/tiles-{uuid.uuid4().hex}")
 
     def save(pdf: pd.DataFrame) -> pd.DataFrame:
         dim, leaf, cut = int(pdf["dim"][0]), int(pdf["leaf"][0]), int(pdf["cut"][0])
@@ -173,14 +181,31 @@ def link(vectors: DataFrame, threshold: float = 0.9, tile: int = TILE, max_sampl
         axes = turned[:, :AXES]
         return pd.DataFrame({"dim": [dim], "name": [name], "low": [axes.min(axis=0).tolist()], "high": [axes.max(axis=0).tolist()]})
 
+    tasks = max(spark.sparkContext.defaultParallelism, -(-n // tile))
+    tiles = tiles.repartition(tasks, "dim", "leaf", "cut")
     boxes = written(tiles.groupBy("dim", "leaf", "cut").applyInPandas(save, "dim int, name string, low array<double>, high array<double>"), "boxes")
     reach = 2 - 2 * threshold + SLACK
     gap = F.aggregate(
         F.zip_with(F.arrays_zip("x.low", "x.high"), F.arrays_zip("y.low", "y.high"), lambda p, q: F.greatest(F.lit(0.0), p["low"] - q["high"], q["low"] - p["high"])),
         F.lit(0.0), lambda s, g: s + g * g,
     )
-    pairs = boxes.alias("x").join(boxes.alias("y"), (F.col("x.dim") == F.col("y.dim")) & (F.col("x.name") <= F.col("y.name")))
-    pairs = pairs.where(gap <= reach).select(F.col("x.name").alias("first"), F.col("y.name").alias("second"))
+
+    def in_cells(margin: float) -> DataFrame:
+        """Boxes in all cells that they touch along the first axes, widened by a margin; shorter vectors have fewer axes."""
+        out = boxes
+        for k in range(CELL_AXES):
+            low, high = F.coalesce(F.get("low", F.lit(k)), F.lit(0.0)) - margin, F.coalesce(F.get("high", F.lit(k)), F.lit(0.0)) + margin
+            out = out.withColumn(f"c{k}", F.explode(F.sequence(F.floor(low / CELL).cast("int"), F.floor(high / CELL).cast("int"))))
+        return out
+
+    cells = [f"c{k}" for k in range(CELL_AXES)]
+    x, y = in_cells(0.0).alias("x"), in_cells(math.sqrt(max(0.0, reach))).alias("y")
+    same_cell = F.col("x.dim") == F.col("y.dim")
+    for c in cells:
+        same_cell &= F.col(f"x.{c}") == F.col(f"y.{c}")
+    pairs = x.join(y, same_cell & (F.col("x.name") <= F.col("y.name"))).where(gap <= reach)
+    pairs = written(pairs.select(F.col("x.name").alias("first"), F.col("y.name").alias("second")).distinct(), "tile-pairs")
+    tasks = max(spark.sparkContext.defaultParallelism, -(-pairs.count() // PAIRS_PER_TASK))
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         store, root = fs.FileSystem.from_uri(base)
@@ -209,14 +234,17 @@ def link(vectors: DataFrame, threshold: float = 0.9, tile: int = TILE, max_sampl
                 forest += [(int(ids[p]), int(ids[q])) for p, q in _forest(links)]
             yield pd.DataFrame([(k, v, None) for k, v in counts.items()] + [(p, None, q) for p, q in forest], columns=["rep", "n", "other"]).astype("Int64")
 
-    found = written(pairs.repartition(F.col("first"), F.col("second")).mapInPandas(run, "rep long, n long, other long"), "found")
+    found = written(pairs.repartition(tasks, "first", "second").mapInPandas(run, "rep long, n long, other long"), "found")
     parts = connected(found.where("other is not null").select(F.col("rep").alias("a"), F.col("other").alias("b")))
     counts = found.where("n is not null").groupBy("rep").agg(F.sum("n").alias("n"))
-    nodes = alike.join(counts, "rep", "left").join(parts.withColumnRenamed("node", "rep"), "rep", "left").select(
-        "key", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), F.coalesce("component", "rep").alias("component_id")
+    placed = reps.select("key", "rep", "first_id", "copies").join(counts, "rep", "left").join(parts.withColumnRenamed("node", "rep"), "rep", "left")
+    placed = placed.withColumn("component", F.coalesce("component", "rep"))
+    smallest = placed.groupBy("component").agg(F.min("first_id").alias("component_id"))
+    nodes = placed.join(smallest, "component").select("key", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), "component_id", F.lit(True).alias("known"))
+    out = keyed.select("vec_id", "key").join(nodes, "key", "left").select(
+        "vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.when(F.col("known"), F.col("component_id")).otherwise(F.col("vec_id")).alias("component_id")
     )
-    out = keyed.select("vec_id", "key").join(nodes, "key", "left").select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
-    return out.withColumn("kept", F.col("vec_id") == F.col("component_id"))
+    return out.withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
 
 
 #: For DuckDB, over a view ``embeddings``: all pairs, and components by repeated minima.
