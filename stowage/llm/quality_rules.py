@@ -1,8 +1,11 @@
 """Line-first quality rules, in DataFrame functions only.
 
 Every ``\\n``-split line is judged by itself, failing lines go, and a document
-goes when it lost too much. Null texts count as empty; blank lines never fail;
-columns of other names pass through untouched.
+goes when it lost too much. Null texts count as empty; blank lines never fail. A
+line of text has to end like a sentence, so headings fail as single lines. Null
+ids and repeated rows are judged like others; an empty table gives none. Columns
+named like a result or like the helpers _w, _l, _h, _r are refused by name;
+others pass through untouched.
 """
 
 from __future__ import annotations
@@ -10,11 +13,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from stowage.llm.checks import refuse
+
 SPACES = r"[\x20\x09-\x0D]+"
 SYMBOLS = r"[#*$%&|<>]"
 UPPER = "[A-ZÀ-ÖØ-Þ]"
 LOWER = "[a-zß-öø-ÿ]"
-SENTENCE_END = "[.!?…。！？؟।:;]"
+#: How a line of text ends: a mark, closing quotes or brackets, white space.
+SENTENCE_END = "[.!?…。！？؟।:;][\"'”’»)\\]]*[\\x20\\x09-\\x0D]*\\z"
 #: Phrases of page furniture that no article line carries.
 BOILERPLATE = (
     r"(?i)(all rights reserved|terms of (use|service)|privacy policy|cookie (policy|settings)|"
@@ -25,6 +31,7 @@ MAX_LOST_PERCENT = 50
 #: A line fails with at least this many marks per 100 words.
 MAX_SYMBOL_PERCENT = 50
 MIN_NAV_BARS = 2
+RESULTS = "n_words word_chars n_symbols n_dup_lines n_repeat_words n_words_lost n_lines_removed clean_text base_failed kept".split()
 
 
 def let(value: Column, body) -> Column:
@@ -69,6 +76,7 @@ def line_fails(line: Column, n_words: Column) -> Column:
 
 def apply_rules(docs: DataFrame, text: str = "text", window: int = WINDOW) -> DataFrame:
     """Adds the measures, ``base_failed``, ``kept``, ``n_lines_removed`` and ``clean_text`` to every document."""
+    refuse(docs, *RESULTS, "_w", "_l", "_h", "_r")
     t = F.coalesce(F.col(f"`{text}`"), F.lit(""))
     base = docs.withColumn("_w", words_of(t)).withColumn("_l", F.split(t, "\n", -1))
 
@@ -119,7 +127,7 @@ with d as (
   from (select doc_id, unnest(string_split(t, chr(10))) as s from d)
 ), judged as (
   select doc_id, s, n, n > 0 and (
-    not regexp_matches(s, '{SENTENCE_END}')
+    not regexp_matches(s, '{SENTENCE_END.replace(chr(39), chr(39) * 2)}')
     or len(regexp_extract_all(s, '\|')) >= {MIN_NAV_BARS}
     or len(regexp_extract_all(s, '{SYMBOLS}')) * 100 >= n * {MAX_SYMBOL_PERCENT}
     or len(regexp_extract_all(s, '{UPPER}')) > len(regexp_extract_all(s, '{LOWER}'))
