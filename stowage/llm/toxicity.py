@@ -3,7 +3,10 @@
 Token log-odds under Dirichlet priors come from labelled rows; one linear scan
 per text finds all maximal scoring segments; their extreme-value E-values are
 summed and mapped to a probability. Null and empty texts have no segments and
-get the intercept's probability.
+get the intercept's probability. Rows without doc_id are scored and not held out;
+repeated rows are scored alike. An empty table gives none. Columns named like a
+result (evidence, n_segments, segments, score, held_out, predicted) are refused
+by name; others pass through.
 """
 
 from __future__ import annotations
@@ -19,15 +22,16 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stowage.llm.durable import written
+from stowage.llm.checks import refuse
+from stowage.plans.durable import written
 
 TOKEN = re.compile(r"[^\W\d_]+")
 PREFIXES = (6, 5, 4)
-#: Bounds of the fit: labelled rows sampled by hash, and features kept by their z value.
-MAX_LABELLED, MAX_FEATURES = 30_000, 50_000
+#: Bound of the fit: labelled rows, sampled by hash. It bounds the features too, as each needs MIN_TOXIC_DOCS of them.
+MAX_LABELLED = 30_000
 #: A feature scores only with a large effect: common words of longer texts are significant without being toxic.
 PRIOR_SHARE, MIN_Z, MIN_DELTA, MIN_TOXIC_DOCS, DRIFT = 0.01, 4.0, 2.0, 8, 0.25
-MAX_EVIDENCE, BIN = 200.0, 0.5
+BIN = 0.5
 
 
 def held_out(doc_id: Column) -> Column:
@@ -109,7 +113,7 @@ def evidence(text: str | None, scores: _Scores, lam: float, k: float) -> tuple[f
         return 0.0, len(words), []
     free = math.log(k * len(words))
     kept = [(a, b, lam * v - free) for a, b, v in maximal_segments(s) if lam * v > free]
-    return min(MAX_EVIDENCE, sum(x[2] for x in kept)), len(words), kept
+    return sum(x[2] for x in kept), len(words), kept
 
 
 def _decay(values: list[tuple[float, float]]) -> float:
@@ -155,7 +159,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) ->
     z = delta / F.sqrt(1 / (F.col("y1") + alpha) + 1 / (F.col("y0") + alpha))
     best = (
         counts.where(F.col("y1") >= MIN_TOXIC_DOCS).select("feature", delta.alias("delta"), z.alias("z"), "y1", "y0")
-        .where((F.col("z") >= MIN_Z) & (F.col("delta") >= MIN_DELTA)).orderBy(F.desc("z"), "feature").limit(MAX_FEATURES).collect()
+        .where((F.col("z") >= MIN_Z) & (F.col("delta") >= MIN_DELTA)).collect()
     )
     model["table"] = {r["feature"]: r["delta"] for r in best}
     # Background: scoring features at their smoothed share of clean documents' words, the rest at the drift.
@@ -197,6 +201,7 @@ def _evidence(docs: DataFrame, model: dict) -> DataFrame:
 
 def score(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) -> DataFrame:
     """Every row of ``docs`` (doc_id, text and any others) with held_out, score, predicted and its segments."""
+    refuse(docs, "evidence", "n_segments", "segments", "score", "held_out", "predicted", "_s")
     model = fit(docs, labels, max_labelled)
     if model["table"]:
         p = 1 / (1 + F.exp(-(F.lit(model["a"]) + F.lit(model["b"]) * F.col("evidence"))))
