@@ -27,9 +27,9 @@ from stowage.plans.durable import written
 _WS = r"\t-\r \x85\xA0  -     　"
 JAVA_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{_WS}\p{{L}}\p{{N}}]+|[{_WS}]+(?![^{_WS}])|[{_WS}]+"
 #: Frequent words are dealt to this many maps; words over LONG bytes merge all places of a rank at once.
-WORD_MAPS, LONG = 1 << 17, 64
-#: Bound of the table of frequent words, which every task holds; it affects the work, not the ids.
-MAX_FREQUENT, STEPS_PER_OCTAVE = 400_000, 8
+WORD_MAPS, LONG, PLACE_BITS = 1 << 17, 64, 7
+#: Bound of the table of frequent words (of LONG bytes at most), which every task holds; it affects the work, not the ids.
+MAX_FREQUENT, STEPS_PER_OCTAVE = 700_000, 8
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -72,6 +72,8 @@ class RankMap:
         top = max(ranks.values())
         self.factor = max(1, min(40_503, ((1 << 31) - 1 - top) // (top + 1)) - 1 | 1)
         self.maps = 1 << top.bit_length()
+        if top >= 1 << (31 - PLACE_BITS):
+            raise ValueError(f"ranks over {(1 << (31 - PLACE_BITS)) - 1} don't fit the fold's numbers")
         maps: list[dict[int, int]] = [{} for _ in range(self.maps)]
         pieces = [""] * (top + 1)
         for piece, rank in ranks.items():
@@ -94,30 +96,40 @@ class RankMap:
         return _let(constant(self.row.select("pairs")), with_bytes)
 
 
+def _state(ids: Column, done: Column) -> Column:
+    return F.struct(ids.alias("ids"), done.alias("done"))
+
+
 def fold(word: Column, of_byte: Column, rank) -> Column:
     """Ids of a word under bound tables: as often as some neighbouring pieces form a known one, the pair of lowest rank merges, the leftmost first."""
     single = F.transform(F.split(F.decode(F.encode(word, "UTF-8"), "ISO-8859-1"), ""), lambda c: F.get(of_byte, F.ascii(c)))
     rounds = F.sequence(F.lit(1), F.octet_length(word))
 
-    def one(ids: Column, ranks: Column, low: Column) -> Column:
-        """Merges the leftmost place of the lowest rank."""
-        here = lambda p: F.transform(ids, lambda x, i: F.when(i == p - 1, low).when(i == p, F.lit(None)).otherwise(x))
-        return _let(F.array_position(ranks, low).cast("int"), lambda p: F.filter(here(p), lambda x: x.isNotNull()))
+    def one(ids: Column) -> Column:
+        """Merges the leftmost place of the lowest rank; rank and place are found as one number."""
+        at = F.array_min(F.transform(ids, lambda x, i: F.shiftleft(rank(x, F.get(ids, i + 1)), PLACE_BITS) + i))
+
+        def merged(low: Column) -> Column:
+            place = low.bitwiseAND(F.lit((1 << PLACE_BITS) - 1))
+            left = F.transform(ids, lambda x, i: F.when(i == place, F.shiftright(low, PLACE_BITS)).when(i == place + 1, F.lit(None)).otherwise(x))
+            return _state(F.when(low.isNull(), ids).otherwise(F.filter(left, lambda x: x.isNotNull())), low.isNull())
 
-    def all_places(ids: Column, ranks: Column, low: Column) -> Column:
+        return _let(at, merged)
+
+    def all_places(ids: Column) -> Column:
         """Merges all places of the lowest rank, from the left and without overlap."""
-        flags = F.array_join(F.transform(ranks, lambda r: F.when(r.eqNullSafe(low), "1").otherwise("0")), "")
         taken = lambda f, i: F.coalesce(F.get(f, i) != "0", F.lit(False))
-        merged = lambda f: F.transform(ids, lambda x, i: F.when(taken(f, i), low).when(taken(f, i - 1), F.lit(None)).otherwise(x))
-        return _let(F.split(F.regexp_replace(flags, "11", "20"), ""), lambda f: F.filter(merged(f), lambda x: x.isNotNull()))
 
-    def run(merge) -> Column:
-        def step(s: Column, _: Column) -> Column:
-            ids = s["ids"]
-            by_low = lambda ranks: _let(F.array_min(ranks), lambda low: F.struct(F.when(low.isNull(), ids).otherwise(merge(ids, ranks, low)).alias("ids"), low.isNull().alias("done")))
-            return F.when(s["done"], s).otherwise(_let(F.transform(ids, lambda x, i: rank(x, F.get(ids, i + 1))), by_low))
+        def merged(ranks: Column, low: Column) -> Column:
+            flags = F.array_join(F.transform(ranks, lambda r: F.when(r.eqNullSafe(low), "1").otherwise("0")), "")
+            left = lambda f: F.transform(ids, lambda x, i: F.when(taken(f, i), low).when(taken(f, i - 1), F.lit(None)).otherwise(x))
+            new = _let(F.split(F.regexp_replace(flags, "11", "20"), ""), lambda f: F.filter(left(f), lambda x: x.isNotNull()))
+            return _state(F.when(low.isNull(), ids).otherwise(new), low.isNull())
+
+        return _let(F.transform(ids, lambda x, i: rank(x, F.get(ids, i + 1))), lambda ranks: _let(F.array_min(ranks), lambda low: merged(ranks, low)))
 
-        return F.aggregate(rounds, F.struct(single.alias("ids"), F.lit(False).alias("done")), step, lambda s: s["ids"])
+    def run(step) -> Column:
+        return F.aggregate(rounds, _state(single, F.lit(False)), lambda s, _: F.when(s["done"], s).otherwise(step(s["ids"])), lambda s: s["ids"])
 
     return F.when(F.octet_length(word) > LONG, run(all_places)).otherwise(run(one))
 
@@ -125,8 +137,8 @@ def fold(word: Column, of_byte: Column, rank) -> Column:
 def frequent_words(texts: DataFrame, table: RankMap, most: int = MAX_FREQUENT) -> DataFrame:
     """word and ids of the distinct words of ``texts`` (text) from a count upwards, which is set so that at most ``most`` are there."""
     counted = texts.select(F.explode(words(F.col("text"))).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
-    # Only words met twice are written; steps of the logarithm tell the count from which the table fits.
-    counted = written(counted.where("n > 1").withColumn("step", F.floor(F.log2("n") * STEPS_PER_OCTAVE)), "words")
+    # Only words met twice, and not long, are written; steps of the logarithm tell the count from which the table fits.
+    counted = written(counted.where((F.col("n") > 1) & (F.octet_length("word") <= LONG)).withColumn("step", F.floor(F.log2("n") * STEPS_PER_OCTAVE)), "words")
     least, total = None, 0
     for r in sorted(counted.groupBy("step").agg(F.count("*").alias("n")).collect(), key=lambda r: -r["step"]):
         total += r["n"]
