@@ -29,7 +29,7 @@ def op3_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
-    return surrogates.pseudonymise(docs).select("doc_id", "text", "n_entities", "n_distinct", "n_collisions", "kinds")
+    return surrogates.pseudonymise(docs, surrogates.key_of(spark)).select("doc_id", "text", "n_entities", "n_distinct", "n_collisions", "kinds")
 
 
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

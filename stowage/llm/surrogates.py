@@ -1,10 +1,13 @@
 """Keyed surrogates for personal data and secrets.
 
 Every kind of entity is replaced through a keyed permutation of its own format
-(digits stay digits, vowels vowels, hex hex, Luhn and IBAN checks stay valid),
-so equal entities get equal surrogates everywhere and different ones of a
-format can't collide, without any table of entities. Null texts stay null;
-texts without entities come back unchanged.
+(digits stay digits, vowels vowels, letters their script and case, Luhn and IBAN
+checks valid), so equal entities get equal surrogates everywhere and different
+ones of a format can't collide, without any table of entities. The permutations
+are single cycles: none leaves a value as it is, unless its format has no other.
+Null texts stay null; texts without entities come back unchanged; null ids and
+repeated rows are texts like others; an empty table gives none. Columns named
+like a result (n_entities, n_distinct, n_collisions, kinds) are refused by name.
 """
 
 from __future__ import annotations
@@ -12,15 +15,20 @@ from __future__ import annotations
 import hashlib
 import ipaddress
 import re
+import secrets
+import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-DEFAULT_KEY = "rotate-this-key"
-ROUNDS = 8
+from stowage.llm.checks import refuse
+
+#: The session's setting that holds the key; without it each call draws its own, so that runs can't be linked.
+KEY_SETTING = "spark.stowage.surrogates.key"
+ROUNDS = 4
 #: Alphabets that are permuted within themselves, by script and letter kind.
 ALPHABETS = [
     "0123456789", "aeiou", "bcdfghjklmnpqrstvwxyz", "AEIOU", "BCDFGHJKLMNPQRSTVWXYZ",
@@ -28,15 +36,15 @@ ALPHABETS = [
     "аеиоуыэюя", "бвгджзйклмнпрстфхцчшщ", "АЕИОУЭЮЯ", "БВГДЖЗЙКЛМНПРСТФХЦЧШЩ",
     "αεηιουω", "βγδζθκλμνξπρστφχψ", "ΑΕΗΙΟΥΩ", "ΒΓΔΖΘΚΛΜΝΞΠΡΣΤΦΧΨ",
 ]
-HEX, HEX_UPPER, KEY36 = "0123456789abcdef", "0123456789ABCDEF", "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+_DIGITS, HEX, HEX_UPPER, KEY36 = "0123456789", "0123456789abcdef", "0123456789ABCDEF", "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 #: Given names by gender and script.
 GIVEN = {
-    ("f", "latin"): "Anna Marie Julia Sophie Laura Emma Clara Elena Lucia Carmen Isabel Sarah Emily Alice Helen Nina".split(),
-    ("m", "latin"): "John Peter Paul Thomas Martin Pierre Louis Hans Carlos Miguel Antonio David Michael James Robert Felix".split(),
+    ("f", "latin"): "Anna Marie Julia Sophie Laura Emma Clara Elena Lucia Carmen Isabel Sarah Emily Alice Helen Nina Mary Patricia Jennifer Linda Elizabeth Barbara Susan Jessica Margaret Sandra Ashley Donna Michelle Carol Amanda Ursula Monika Petra Sabine Claudia Katharina Nathalie Sylvie Isabelle Dolores Pilar Josefa Teresa".split(),
+    ("m", "latin"): "John Peter Paul Thomas Martin Pierre Louis Hans Carlos Miguel Antonio David Michael James Robert Felix William Richard Joseph Charles Christopher Daniel Matthew Anthony Steven Andrew Kenneth George Joshua Kevin Brian Edward Ronald Wolfgang Klaus Jürgen Dieter Jean Michel Philippe Nicolas Francisco Javier Manuel".split(),
     ("f", "cyrillic"): "Анна Мария Елена Ольга Наталья Ирина Татьяна Светлана".split(),
     ("m", "cyrillic"): "Иван Сергей Алексей Дмитрий Андрей Михаил Николай Павел".split(),
 }
-TITLES = {"f": r"Mrs\.?|Ms\.?|Miss|Frau|Mme\.?|Madame|Señora|Sra\.", "m": r"Mr\.?|Herr|Monsieur|Señor|Sr\."}
+TITLES = {"f": r"Mrs\.?|Ms\.?|Miss|Frau|Mme\.?|Madame|Señora|Sra\.", "m": r"Mr\.?|Herr|Monsieur|Señor|Sr\.", "": r"Dr\.?|Prof\.?|Professor"}
 
 _NAME = r"[^\W\d_a-zа-яß-öø-ÿ][^\W\d_]+"
 _GIVEN = "|".join(n for names in GIVEN.values() for n in names)
@@ -45,10 +53,12 @@ _IP6 = "|".join([rf"(?:{_HEX}:){{7}}{_HEX}", rf"(?:{_HEX}:){{1,7}}:", *(rf"(?:{_
 _FIRST = "".join(sorted({n[0] for n in _GIVEN.split("|")} | {n[0] for t in TITLES.values() for n in t.split("|")}))
 #: Kinds in the order they are tried; kinds of one line share a guard on the first character.
 RULES = [
-    ("email", "", r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+\-]*@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,24}(?![A-Za-z0-9]))"),
+    ("email", "", r"(?P<email>[^\W_][\w.%+\-]*@(?:[^\W_][\w\-]*\.)+[^\W\d_]{2,24}(?![^\W_]))"),
+    ("labelled", "(?=[Nn])", rf"(?P<labelled>\b(?i:name)\s*[:=]\s*(?P<labelled_name>{_NAME}(?:[ \-]{_NAME}){{0,2}}))"),
     ("secret", "", r"(?P<secret>(?i:(?:\b|(?<=_))(?:password|passwd|pwd|token|secret(?:[_-]?key)?|api[_-]?key|access[_-]?key)\b[\"']?\s*[=:]\s*[\"']?)(?P<secret_value>[A-Za-z0-9+/_\-]{8,}))"),
     ("aws", "(?=A)", r"(?P<aws>\b(?:AKIA|ASIA)[A-Z0-9]{12,16}\b)"),
-    ("iban", "(?=[A-Z])", r"(?P<iban>\b[A-Z]{2}\d{2}[A-Z0-9]{11,30}\b)"),
+    ("iban", "(?=[A-Z])", r"(?P<iban>\b[A-Z]{2}\d{2}(?:[A-Z0-9]{11,30}|(?: [A-Z0-9]{4})(?: (?=[A-Z]*\d)[A-Z0-9]{4}){1,6}(?: \d[A-Z0-9]{0,2})?)\b)"),
+    ("told", "(?=[TtPpMmCcFf])", r"(?P<told>\b(?i:phone|tel|telephone|mobile|cell|call|fax)\b[\s.:#]{1,3}(?P<told_phone>\d{7,15})(?!\d))"),
     ("ip6", "(?=[0-9A-Fa-f:])", rf"(?P<ip6>(?<![\w.])(?<!::)(?<!\b[0-9A-Fa-f]:)(?<!\b[0-9A-Fa-f]{{2}}:)(?<!\b[0-9A-Fa-f]{{3}}:)(?<!\b[0-9A-Fa-f]{{4}}:)(?=[A-Fa-f:]*\d|(?:[0-9A-Fa-f]+:+){{2}})(?:{_IP6})(?![\w:]|\.\d))"),
     ("digits", r"(?=[\d(+])", r"(?:(?P<ip>(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?![\d]|\.\d))"
      r"|(?P<card>(?<![\d.])\d(?:[ \-]?\d){12,18}(?![\d]))"
@@ -56,6 +66,7 @@ RULES = [
      r"|(?P<phone>(?<![\w+])(?:\+[1-9](?:[ .\-]?\(?\d\)?){6,14}(?![\d]|[.\-]\d)|(?:\+\d{1,3}[ .\-]?)?(?:\(\d{2,4}\)[ .\-]?|\d{2,4}[ .\-])\d{3,4}[ .\-]\d{3,4}(?![\d\-]))))"),
     ("names", f"(?=[{_FIRST}])", rf"(?:(?P<lady>\b(?:{TITLES['f']})\s+(?P<lady_name>{_NAME}(?:[ \-]{_NAME})?))"
      rf"|(?P<sir>\b(?:{TITLES['m']})\s+(?P<sir_name>{_NAME}(?:[ \-]{_NAME})?))"
+     rf"|(?P<titled>\b(?:{TITLES['']})\s+(?P<titled_name>{_NAME}(?:[ \-]{_NAME})?))"
      rf"|(?P<person>\b(?:{_GIVEN})\s+{_NAME}))"),
 ]
 #: Calling codes of one and two digits; all others have three.
@@ -85,11 +96,25 @@ def possible(text: str) -> tuple[str, ...]:
         out.append("aws")
     if "::" in text or text.count(":") > 6:
         out.append("ip6")
+    if "name" in folded:
+        out.append("labelled")
     if _DIGIT.search(text):
-        out += ["iban", "digits"]
+        out += ["iban", "told", "digits"]
     return tuple(out)
 
 
+@lru_cache(maxsize=4096)
+def _block(c: str) -> str | None:
+    """The letters or digits of one case around ``c`` in its Unicode block: an alphabet for scripts without one above."""
+    kind = unicodedata.category(c)
+    if kind[0] != "L" and kind != "Nd":
+        return None
+    wide = 10 if kind == "Nd" else 128
+    first = ord(c) - unicodedata.decimal(c) if kind == "Nd" else ord(c) & ~127
+    same = "".join(x for x in map(chr, range(first, first + wide)) if unicodedata.category(x) == kind and (kind != "Lo" or unicodedata.name(x, "").split()[0] == unicodedata.name(c, "").split()[0]))
+    return same if len(same) > 1 else None
+
+
 class Keyed:
     """Permutations under one key. All methods are injective on their formats."""
 
@@ -103,7 +128,7 @@ class Keyed:
         return int.from_bytes(d, "big") % modulus
 
     def vector(self, kind: str, digits: list[int], radices: list[int]) -> list[int]:
-        """A Feistel network over two halves in mixed radices."""
+        """One step along a cycle through all values in mixed radices: a Feistel network over two halves, plus one, and back."""
         half = len(digits) // 2
         size = [1, 1]
         number = [0, 0]
@@ -111,9 +136,15 @@ class Keyed:
             side = int(i >= half)
             number[side], size[side] = number[side] * r + d, size[side] * r
         label = f"{kind}|{size[0]}|{size[1]}"
-        for k in range(ROUNDS):
-            a = k % 2
-            number[a] = (number[a] + self._prf(f"{label}|{k}", number[1 - a], size[a])) % size[a]
+
+        def rounds(order: range, sign: int) -> None:
+            for k in order:
+                a = k % 2
+                number[a] = (number[a] + sign * self._prf(f"{label}|{k}", number[1 - a], size[a])) % size[a]
+
+        rounds(range(ROUNDS), 1)
+        number[:] = divmod((number[0] * size[1] + number[1] + 1) % (size[0] * size[1]), size[1])
+        rounds(range(ROUNDS - 1, -1, -1), -1)
         out = [0] * len(digits)
         for i in range(len(digits) - 1, -1, -1):
             side = int(i >= half)
@@ -122,7 +153,7 @@ class Keyed:
 
     def text(self, kind: str, value: str, alphabet: str | None = None) -> str:
         """Permutes each character within its alphabet; others stay where they are."""
-        sets = [alphabet if alphabet and c in alphabet else None if alphabet else self.alphabet.get(c) for c in value]
+        sets = [alphabet if alphabet and c in alphabet else None if alphabet else self.alphabet.get(c) or _block(c) for c in value]
         at = [i for i, a in enumerate(sets) if a]
         if not at:
             return value
@@ -190,16 +221,25 @@ class Keyed:
         return self.text("ssn", value)
 
     def phone(self, value: str) -> str:
+        """Over the number without calling code and trunk zero, so that both ways to write it agree."""
         m = CALLING.match(value)
-        head = m.group(0) if m else ""
-        return head + self.text("phone", value[len(head) :])
+        at = len(m.group(0)) if m else len(re.match(r"[^\d]*0?", value).group(0))
+        moved = iter(self.text("phone", "".join(c for c in value[at:] if c in _DIGITS), _DIGITS))
+        return value[:at] + "".join(next(moved) if c in _DIGITS else c for c in value[at:])
+
+    told_phone = phone
 
     def iban(self, value: str) -> str:
-        body = self.text("iban", value[4:], "0123456789") if value[4:].isdigit() else self.text("iban", value[4:])
-        if not iban_valid(value):
-            return self.walked(value, iban_valid, lambda v: v[:2] + self.text("iban", v[2:]))
-        number = int("".join(str(int(c, 36)) for c in f"{body}{value[:2]}00"))
-        return f"{value[:2]}{98 - number % 97:02d}{body}"
+        """Over the number without its spaces, which are put back."""
+        packed = value.replace(" ", "")
+        body = self.text("iban", packed[4:], _DIGITS) if packed[4:].isdigit() else self.text("iban", packed[4:])
+        if iban_valid(packed):
+            number = int("".join(str(int(c, 36)) for c in f"{body}{packed[:2]}00"))
+            new = f"{packed[:2]}{98 - number % 97:02d}{body}"
+        else:
+            new = self.walked(packed, iban_valid, lambda v: v[:2] + self.text("iban", v[2:]))
+        moved = iter(new)
+        return "".join(c if c == " " else next(moved) for c in value)
 
     def _name(self, value: str, gender: str) -> str:
         parts = re.split(r"([ \-])", value)
@@ -218,6 +258,8 @@ class Keyed:
     def person(self, value: str) -> str:
         return self._name(re.sub(r"\s+", " ", value), "")
 
+    titled_name = labelled_name = person
+
 
 def luhn(digits: list[int]) -> bool:
     return sum(d if i % 2 == 0 else (2 * d - 9 if d > 4 else 2 * d) for i, d in enumerate(reversed(digits))) % 10 == 0
@@ -238,14 +280,14 @@ def rewrite(text: str | None, keyed: Keyed) -> tuple[str | None, list[tuple[str,
     spans: list[tuple[int, int, tuple[str, str, str]]] = []
     names: dict[str, str] = {}
     for m in entity(possible(text)).finditer(text):
-        inner = {"secret": "secret_value", "lady": "lady_name", "sir": "sir_name"}.get(m.lastgroup, m.lastgroup)
+        inner = {"secret": "secret_value", "lady": "lady_name", "sir": "sir_name", "titled": "titled_name", "labelled": "labelled_name", "told": "told_phone"}.get(m.lastgroup, m.lastgroup)
         value = m.group(inner)
         new = keyed.surrogate(inner, value)
         spans.append((*m.span(inner), (inner, value, new)))
-        if inner in ("lady_name", "sir_name", "person"):
+        if inner in ("lady_name", "sir_name", "titled_name", "labelled_name", "person"):
             for old, part in zip(re.split(r"[\s\-]+", value), re.split(r"[ \-]", new), strict=True):
                 names.setdefault(old, part)
-    bare = [n for n in names if n not in NO_NAMES]
+    bare = [re.escape(n) for n in names if n not in NO_NAMES]
     if bare:
         taken = [x[:2] for x in spans]
         i = 0
@@ -262,14 +304,27 @@ def rewrite(text: str | None, keyed: Keyed) -> tuple[str | None, list[tuple[str,
     return "".join([*out, text[at:]]), [x for _, _, x in spans]
 
 
+def _same(kind: str, value: str) -> str:
+    """What tells two originals apart: emails compare without the host's case, IPv6 as addresses, names with plain spaces."""
+    if kind == "email":
+        return value.rpartition("@")[0] + "@" + value.rpartition("@")[2].lower()
+    if kind == "ip6":
+        return str(ipaddress.ip_address(value))
+    return re.sub(r"\s+", " ", value)
+
+
 def _collisions(found: list[tuple[str, str, str]]) -> int:
-    """Surrogates of one kind that stand for two originals (emails compare without the host's case, IPv6 as addresses)."""
+    """Surrogates of one kind that stand for two originals."""
     seen: dict[tuple[str, str], str] = {}
-    norm = lambda k, v: v.partition("@")[0] + "@" + v.partition("@")[2].lower() if k == "email" else ipaddress.ip_address(v) if k == "ip6" else v
-    return sum(seen.setdefault((k, new), norm(k, old)) != norm(k, old) for k, old, new in found)
+    return sum(seen.setdefault((k, new), _same(k, old)) != _same(k, old) for k, old, new in found)
 
 
-def replaced(text: Column | str, key: str = DEFAULT_KEY) -> Column:
+def key_of(spark: SparkSession) -> str:
+    """The session's key, or one drawn for this call."""
+    return spark.conf.get(KEY_SETTING, None) or secrets.token_hex(32)
+
+
+def replaced(text: Column | str, key: str) -> Column:
     """struct<text, n_entities, n_distinct, n_collisions, kinds> of a text column."""
 
     @F.pandas_udf("text string, n_entities int, n_distinct int, n_collisions int, kinds string")
@@ -279,13 +334,30 @@ def replaced(text: Column | str, key: str = DEFAULT_KEY) -> Column:
             rows = [rewrite(t, keyed) for t in texts]
             yield pd.DataFrame({
                 "text": [t for t, _ in rows], "n_entities": [len(f) for _, f in rows], "n_distinct": [len({x[:2] for x in f}) for _, f in rows],
-                "n_collisions": [_collisions(f) for _, f in rows], "kinds": [",".join(sorted({x[0].removesuffix("_value").removesuffix("_name") for x in f})) for _, f in rows],
+                "n_collisions": [_collisions(f) for _, f in rows], "kinds": [",".join(sorted({x[0].partition("_")[0] for x in f})) for _, f in rows],
             })
 
     return swap(text)
 
 
-def pseudonymise(docs: DataFrame, text: str = "text", key: str = DEFAULT_KEY) -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     """``docs`` with surrogates in ``text``, and the counts; other columns pass through."""
+    refuse(docs, "n_entities", "n_distinct", "n_collisions", "kinds", "_pii")
     swapped = docs.withColumn("_pii", replaced(F.col(f"`{text}`"), key))
     return swapped.withColumns({text: F.col("_pii.text"), **{c: F.col(f"_pii.{c}") for c in ("n_entities", "n_distinct", "n_collisions", "kinds")}}).drop("_pii")
+
+
+def collisions(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
+    """kind, surrogate and n_originals of surrogates that stand for several originals anywhere in the table; the permutations leave none.
+
+    Originals leave their task as keyed digests only, one per task and entity.
+    """
+
+    def entities(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        keyed = Keyed(key)
+        for pdf in parts:
+            rows = {(k, hashlib.blake2b(_same(k, old).encode(), key=keyed.key, digest_size=16).hexdigest(), new) for t in pdf["text"] for k, old, new in rewrite(t, keyed)[1] if k != "mention"}
+            yield pd.DataFrame(list(rows), columns=["kind", "original", "surrogate"])
+
+    found = docs.select(F.col(f"`{text}`").alias("text")).mapInPandas(entities, "kind string, original string, surrogate string")
+    return found.groupBy("kind", "surrogate").agg(F.count_distinct("original").alias("n_originals")).where("n_originals > 1")

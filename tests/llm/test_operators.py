@@ -154,7 +154,7 @@ def test_surrogates(spark):
     assert all(old not in new for _, old, _ in found) and surrogates.luhn([int(c) for c in found[3][2]])
     k = surrogates.Keyed("k")
     assert len({k.ssn(f"{i:03d}-45-6789") for i in range(1000)}) == 1000
-    rows = surrogates.pseudonymise(spark.createDataFrame([(1, None), (2, ""), (3, "plain words")], "doc_id long, text string")).collect()
+    rows = surrogates.pseudonymise(spark.createDataFrame([(1, None), (2, ""), (3, "plain words")], "doc_id long, text string"), "k").collect()
     assert [r["text"] for r in rows] == [None, "", "plain words"]
 
 
@@ -206,6 +206,35 @@ def test_surrogates_wider_formats(text, kinds, olds):
     assert [m.span() for m in surrogates.ENTITY.finditer(text)] == [m.span() for m in surrogates.entity(surrogates.possible(text)).finditer(text)]
 
 
+@pytest.mark.parametrize(("text", "kinds"), [
+    ("Mr. 王小明 came", ["sir_name"]), ("Mrs. محمد علي left", ["lady_name"]), ("Frau Łaźćka met Ms. Żółć", ["lady_name"] * 2), ("Herr Παπαδόπουλος und Frau Иванова", ["sir_name", "lady_name"]),
+    ("to DE89 3704 0044 0532 0130 00, GB29 NWBK 6016 1331 9268 19", ["iban"] * 2), ("Dr. Jane Roe said; Roe left", ["titled_name", "mention"]), ("phone: 5551234567", ["told_phone"]),
+    ("write user@пример.рф now", ["email"]), ("Name: Li Wei, she", ["labelled_name"]), ("IN20 YEAR TIME is it, number 5551234567", []),
+])
+def test_surrogates_scripts(text, kinds):
+    """No surrogate is its original in any script, and all keep script, case and length."""
+    _, found = surrogates.rewrite(text, surrogates.Keyed("k"))
+    assert [k for k, _, _ in found] == kinds
+    for _, old, new in found:
+        assert old != new and len(old) == len(new) and [c.isupper() for c in old] == [c.isupper() for c in new] and [c.isdigit() for c in old] == [c.isdigit() for c in new]
+
+
+def test_surrogates_have_no_fixed_points():
+    """Small domains whole: each is permuted without collision, and nothing stays."""
+    k = surrogates.Keyed("k")
+    for kind, values in [("sir_name", [a + b for a in "BCDFL" for b in "aeiou"]), ("person", surrogates.GIVEN["f", "cyrillic"]), ("ssn", [f"000-00-{i:04d}" for i in range(2000)]), ("phone", [f"+44 20 7946 {i:04d}" for i in range(2000)])]:
+        new = [k.surrogate(kind, v) for v in values]
+        assert len(set(new)) == len(values) and all(a != b for a, b in zip(values, new))
+    assert k.iban("DE89 3704 0044 0532 0130 00").replace(" ", "") == k.iban("DE89370400440532013000") and surrogates.iban_valid(k.iban("DE89370400440532013000"))
+    assert k.phone("+44 20 7946 0958")[4:] == k.phone("020 7946 0958")[1:]
+    assert surrogates.Keyed("other").phone("020 7946 0958") != k.phone("020 7946 0958")
+
+
+def test_surrogate_collisions(spark):
+    df = spark.createDataFrame([(i, f"Mr. Smith, +1415555{i:04d}, a{i}@b.example, card 4539578763621486") for i in range(300)] + [(None, None), (1, "")], "doc_id long, text string")
+    assert surrogates.collisions(df, "k").count() == 0
+
+
 def test_surrogates_agree():
     k = surrogates.Keyed("k")
     assert k.ip6("2001:db8::1") == k.ip6("2001:0DB8:0:0:0:0:0:1") and k.phone("+14155552671").startswith("+1")

@@ -19,7 +19,8 @@ def test_copies_and_private(spark):
     want = {i for i in texts if not any(j < i and near(i, j) for j in texts)}
     kept = stages["jaccard_join"](spark, docs, "")
     assert {r["doc_id"] for r in kept.collect()} == want == {1, 3, 4, 5, 6}
-    keyed = surrogates.Keyed(surrogates.DEFAULT_KEY)
+    spark.conf.set(surrogates.KEY_SETTING, "k")
+    keyed = surrogates.Keyed("k")
     rows = {r["doc_id"]: r for r in stages["surrogates"](spark, docs, "").collect()}
     assert {i: r["text"] for i, r in rows.items()} == {i: surrogates.rewrite(t, keyed)[0] for i, t in texts.items()}
     assert "Smith" not in rows[4]["text"] and rows[4]["n_chars"] == len(rows[4]["text"]) and rows[5]["n_chars"] is None
