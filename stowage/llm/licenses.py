@@ -1,9 +1,12 @@
-"""License notices by template-markup matching.
+"""License texts and notices by template-markup matching.
 
 Templates mark optional regions ``<<beginOptional>>..<<endOptional>>`` and
 replaceable ones ``<<var;max=N;match=RE>>``. Each compiles to a token automaton
 that accepts a run of words only if all mandatory wording is there, in order.
-Null texts count as empty: no words, no labels, score 0.
+There are two kinds: whole license texts, whose labels end in ``-text``, and short
+notices that name a license. Null texts count as empty: no words, no labels,
+score 0. Null ids and repeated rows are scanned like others; an empty table gives
+none. Columns named like a result are refused by name; others pass through.
 """
 
 from __future__ import annotations
@@ -15,7 +18,11 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from stowage.llm.checks import refuse
+
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+#: The same before A-Z are lower-cased.
+ANY_WORD = re.compile(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")
 SEP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 #: Phrases looked for everywhere, with their labels.
 PHRASES = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
@@ -37,20 +44,50 @@ def _cc(mark: str, words: str) -> tuple[str, ...]:
     return f"<<beginOptional>>Licensed under<<endOptional>> CC {mark} {version}", f"Creative Commons Attribution-{words} {version}", f"SPDX-License-Identifier: CC-{mark}"
 
 
-#: Public license notices as templates, one or several for a label.
-TEMPLATES = {
+_BSD_CONDITIONS = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:
+<<beginOptional>>1.<<endOptional>> Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.
+<<beginOptional>>2.<<endOptional>> Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution."""
+_BSD_DISCLAIMER = """THIS SOFTWARE IS PROVIDED BY <<var;max=12;match=.+>> "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED.
+IN NO EVENT SHALL <<var;max=12;match=.+>> BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."""
+
+#: Whole public license texts as templates.
+TEXTS = {
+    "mit-text": """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:
+The above copyright notice and this permission notice <<beginOptional>>(including the next paragraph)<<endOptional>> shall be included in all copies or substantial portions of the Software.
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL <<var;max=8;match=.+>> BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.""",
+    "isc-text": """Permission to use, copy, modify, and<<beginOptional>>/or<<endOptional>> distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.
+THE SOFTWARE IS PROVIDED "AS IS" AND <<var;max=6;match=.+>> DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL <<var;max=6;match=.+>> BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.""",
+    "bsd-2-clause-text": f"{_BSD_CONDITIONS} {_BSD_DISCLAIMER}",
+    "bsd-3-clause-text": f"""{_BSD_CONDITIONS}
+<<beginOptional>>3.<<endOptional>> Neither the name of <<var;max=12;match=.+>> nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission. {_BSD_DISCLAIMER}""",
+    "zlib-text": """This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software.
+Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions:
+<<beginOptional>>1.<<endOptional>> The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required.
+<<beginOptional>>2.<<endOptional>> Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software.
+<<beginOptional>>3.<<endOptional>> This notice may not be removed or altered from any source distribution.""",
+    "apache-2.0-text": """Licensed under the Apache License, Version 2.0 (the "License"); you may not use <<var;max=2;match=this|these>> <<var;max=1;match=files?|work|software|project>> except in compliance with the License. You may obtain a copy of the License at
+<<var;max=1;match=https?>>://www.apache.org/licenses/LICENSE-2.0
+Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License.""",
+    "mpl-2.0-text": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at <<var;max=1;match=https?>>://mozilla.org/MPL/2.0/.",
+}
+
+#: Notices that name a license, as templates, one or several for a label.
+NOTICES = {
     "apache-2.0": (*_under("Apache License <<beginOptional>>Version<<endOptional>> 2.0"), "SPDX-License-Identifier: Apache-2.0"),
     "mit": ("<<beginOptional>>Released<<endOptional>><<beginOptional>>Licensed<<endOptional>> under the MIT License", "under the terms of the MIT License", "SPDX-License-Identifier: MIT"),
-    "mit-text": 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the <<beginOptional>>"<<endOptional>>Software), to deal in <<var;max=3;match=.+>> without restriction',
     "gpl-3.0": _gpl(3),
     "gpl-2.0": _gpl(2),
+    "lgpl": ("under the terms of the GNU <<var;max=1;match=Lesser|lesser|library>> General Public License", "SPDX-License-Identifier: LGPL"),
+    "agpl": ("under the terms of the GNU Affero General Public License", "SPDX-License-Identifier: AGPL"),
+    "mpl-2.0": ("the Mozilla Public License, <<beginOptional>>v<<endOptional>><<beginOptional>>version<<endOptional>> 2.0", "SPDX-License-Identifier: MPL-2.0"),
     "cc-by-nc": _cc("BY-NC", "NonCommercial"),
     "cc-by-sa": _cc("BY-SA", "ShareAlike"),
     "cc-by-4.0": ("Creative Commons Attribution 4.0 International<<beginOptional>> License<<endOptional>>", "CC BY 4.0", "SPDX-License-Identifier: CC-BY-4.0"),
-    "bsd": ("Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", *_under("BSD <<beginOptional>><<var;max=2;match=[0-9]|clause|style>><<endOptional>> License"), "governed by a BSD-style license", "SPDX-License-Identifier: BSD"),
-    "isc": ("Permission to use, copy, modify, and<<beginOptional>>/or<<endOptional>> distribute this software for any purpose with or without fee is hereby granted", *_under("ISC License"), "SPDX-License-Identifier: ISC"),
+    "bsd": (*_under("BSD <<beginOptional>><<var;max=2;match=[0-9]|clause|style>><<endOptional>> License"), "governed by a BSD-style license", "SPDX-License-Identifier: BSD"),
+    "isc": (*_under("ISC License"), "SPDX-License-Identifier: ISC"),
     "proprietary": "Copyright <<var;max=6;match=.+>> All rights reserved",
 }
+TEMPLATES = TEXTS | NOTICES
 
 _MARK = re.compile(r"<<(beginOptional|endOptional|var;max=(\d+);match=(.+?))>>")
 _LOWER = {i: i + 32 for i in range(65, 91)}
@@ -138,7 +175,7 @@ def scan(text: str | None, compiled) -> dict:
     likely = hint.search(text) is not None
     base = [x for x in phrases if x[0].search(text)]
     if not likely and not base:
-        out["n_words"] = sum(1 for _ in WORD.finditer(text)) if len(text) > 1_000_000 else len(WORD.findall(text))
+        out["n_words"] = sum(1 for _ in ANY_WORD.finditer(text))
         return out
     words = WORD.findall(text.translate(_LOWER))
     out["n_words"] = len(words)
@@ -191,5 +228,6 @@ def scanned(text: Column | str, templates: dict[str, str | tuple[str, ...]] | No
 
 def scan_licenses(docs: DataFrame, text: str = "text", templates: dict[str, str | tuple[str, ...]] | None = None) -> DataFrame:
     """``docs`` without the text, with the digest columns."""
+    refuse(docs, *(c.split()[0] for c in SCHEMA.split(", ")), "_m")
     return docs.withColumn("_m", scanned(F.col(f"`{text}`"), templates)).drop(text).select("*", "_m.*").drop("_m")
 

@@ -406,6 +406,60 @@ def test_license_notices(text, label):
     assert [x for x in found if x != "gpl"] == ([label] if label or found == [""] else [])
 
 
+def spoken(template):
+    """A text that the template accepts: all optional regions, one word for each replaceable one."""
+    given = {"https?": "https", "this|these": "this", "files?|work|software|project": "file"}
+    text = licenses._MARK.sub(lambda m: "" if m.group(3) is None else given.get(m.group(3), "Somebody"), template)
+    return f"Some words first. {text} And some after."
+
+
+@pytest.mark.parametrize("label", list(licenses.TEXTS))
+def test_license_texts(label):
+    """Whole wording is accepted, and no text that lacks or changes a mandatory word."""
+    compiled = licenses._compiled(licenses.TEXTS)
+    text = spoken(licenses.TEXTS[label])
+    assert label in licenses.scan(text, compiled)["labels"].split(",")
+    machine = licenses.Automaton(label, licenses.TEXTS[label])
+    words = licenses.WORD.findall(text.lower())
+    start, end = next((i, e) for i in range(len(words)) for e in [machine.run(words, i)[0]] if e)
+    rng = random.Random(1)
+    for _ in range(40):
+        cut = list(words)
+        i = rng.randrange(start, end)
+        if rng.random() < 0.5:
+            del cut[i]
+        else:
+            cut[i] = "evil"
+        free = {"somebody", "https", "1", "2", "3", "s", "including", "the", "next", "paragraph", "or", "file", "this", "software"}
+        if words[i] not in free:
+            assert label not in licenses.scan(" ".join(cut), compiled)["labels"].split(","), (i, words[i])
+
+
+@pytest.mark.parametrize("text", [
+    "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: you pay us",
+    "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction EXCEPT evil use",
+])
+def test_license_openings_are_no_texts(text):
+    assert licenses.scan(text, licenses._compiled(licenses.TEMPLATES))["labels"] == ""
+
+
+def plain_scan(text):
+    """The base columns, word by word."""
+    words = licenses.WORD.findall("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or ""))
+    places = [(i, label) for i in range(len(words)) for phrase, label in licenses.PHRASES.items() if words[i : i + len(phrase.split())] == phrase.split()]
+    return len(words), len(places), min((i for i, _ in places), default=None), max((i for i, _ in places), default=None), ",".join(sorted({x for _, x in places}))
+
+
+def test_licenses_brute(spark):
+    rng = random.Random(3)
+    pool = ["CC", "BY", "cc-by", "General", "public", "LICENSE", "all", "rights", "reserved.", "é", "—", "\n", "x1", "_", "Allé", "\u00a0", "reserved\u0301"]
+    texts = [None, "", " "] + [" ".join(rng.choices(pool, k=rng.randint(1, 40))) for _ in range(400)] + ["all rights reserved " * 30_000]
+    df = spark.createDataFrame([*enumerate(texts), (None, "cc by"), (0, "cc by")], "doc_id long, text string")
+    for r in licenses.scan_licenses(df).collect():
+        told = [texts[r["doc_id"]], "cc by"] if r["doc_id"] is not None else ["cc by"]
+        assert (r["n_words"], r["n_base"], r["first_word"], r["last_word"], r["base_labels"]) in [plain_scan(t) for t in told]
+
+
 def test_components(spark):
     links = spark.createDataFrame([(1, 2), (2, 3), (9, 8), (8, 7), (7, 3), (20, 21), (5, 5), (None, 4)], "a long, b long")
     assert {r["node"]: r["component"] for r in components.connected(links).collect()} == {1: 1, 2: 1, 3: 1, 7: 1, 8: 1, 9: 1, 20: 20, 21: 20}
