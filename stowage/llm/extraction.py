@@ -18,7 +18,8 @@ from collections.abc import Iterator
 from functools import lru_cache
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)"
@@ -44,7 +45,7 @@ STRUCTURE = frozenset("area bar block box button buttons col column container co
 ARTICLE = frozenset("article articles content main post entry story body text".split())
 ALL_FURNITURE, SOME_FURNITURE, SOME_ARTICLE, HIDDEN, INNER_HEADER = -4.0, -1.0, 1.0, -8.0, -0.3
 MOST_CONTEXT, LEAST_CONTEXT = 2.5, -6.0
-LENGTH, MOST_LENGTH, SENTENCE, NO_SENTENCE, HEADING, LINK, BIAS = 0.5, 1.8, 0.6, -0.4, 0.6, -3.0, -0.6
+LENGTH, MOST_LENGTH, SENTENCE, NO_SENTENCE, HEADING, PARAGRAPH, LINK, BIAS = 0.5, 1.8, 0.6, -0.4, 0.6, 0.5, -3.0, -0.2
 #: Smoothness: of neighbours in page order, and of neighbours below a shared ancestor, halved with each level up.
 ADJACENT, SHARED, LEVELS = 0.3, 0.8, 3
 _ATTR = re.compile(r"([a-zA-Z-]+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))")
@@ -165,6 +166,7 @@ def unary(block: dict) -> float:
     """Log-odds that a block is content: the cost of calling it boilerplate less that of calling it content."""
     text = block["text"]
     w = BIAS + min(MOST_LENGTH, LENGTH * math.log1p(len(text) / 20)) + LINK * block["link"] + block["context"]
+    w += PARAGRAPH * (block["tag"] in ("p", "blockquote", "pre"))
     return w + (HEADING if block["tag"] in ("h1", "h2", "h3") else SENTENCE if _ENDS.search(text) else NO_SENTENCE)
 
 
@@ -249,12 +251,17 @@ def main_text(page: str | None) -> str:
     return "\n".join(b["text"] for b, k in zip(found, keep) if k)
 
 
-def extract(pages: DataFrame) -> DataFrame:
-    """page_id, url, text and n_chars of every row of ``pages`` (page_id, url, html and any others)."""
+def extracted(html: Column | str) -> Column:
+    """The main text of a column of pages."""
+
+    @F.pandas_udf("string")
+    def texts(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for pages in parts:
+            yield pd.Series([main_text(h) for h in pages], dtype=object)
 
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in parts:
-            texts = [main_text(h) for h in pdf["html"]]
-            yield pd.DataFrame({"page_id": pdf["page_id"], "url": pdf["url"], "text": texts, "n_chars": [len(t) for t in texts]})
+    return texts(html)
 
-    return pages.select("page_id", "url", "html").mapInPandas(run, "page_id long, url string, text string, n_chars long")
+
+def extract(pages: DataFrame) -> DataFrame:
+    """page_id, url, text and n_chars of every row of ``pages`` (page_id, url, html and any others)."""
+    return pages.select("page_id", "url", extracted(F.col("html")).alias("text")).withColumn("n_chars", F.length("text").cast("long"))

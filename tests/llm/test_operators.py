@@ -123,7 +123,7 @@ def test_extraction_hints(page, text):
 
 
 @pytest.mark.parametrize(("page", "text"), [
-    (f"<div><p>{LONG}</p><p>Sh is</p><p>{LONG}</p></div>", f"{LONG.strip()}\nSh is\n{LONG.strip()}"),
+    (f"<section><p>{LONG}</p><div>Sh is</div><p>{LONG}</p></section>", f"{LONG.strip()}\nSh is\n{LONG.strip()}"),
     (f"<ul><li><a href=a>Home</a></li><li>About us today.</li><li><a href=b>Contact</a></li><li><a href=c>News</a></li></ul><p>{LONG}</p>", LONG.strip()),
 ])
 def test_cut_outvotes_threshold(page, text):
