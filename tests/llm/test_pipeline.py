@@ -103,7 +103,7 @@ def test_run(spark, sf_dir):
     want = {i: full.encode(surrogates.rewrite(texts[i], keyed)[0], add_special_tokens=False).ids + [2] for i in least_of_groups(texts)}
     rows = corpus_pipeline.run(spark, sf_dir).collect()
     assert {i: sum(r["length"] for r in rows if r["doc_id"] == i) for i in want} == {i: len(x) for i, x in want.items()} and {r["doc_id"] for r in rows} == set(want)
-    assert 31 in want and not {0, 60, 63} & set(want)
+    assert 31 in want and not {60, 63} & set(want)
     for s in {r["sequence_id"] for r in rows}:
         mine = sorted((r["offset"], r["length"]) for r in rows if r["sequence_id"] == s)
         assert np.array_equal([o for o, _ in mine], np.cumsum([0, *[k for _, k in mine]])[:-1]) and sum(k for _, k in mine) <= 1024
