@@ -50,7 +50,7 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: Trained scores, groups and packing can't be said in SQL; tests compare two stages (jaccard_join, surrogates) with plain Python, not the whole run.
+#: Trained scores, groups and packing cannot be said in SQL; tests/llm/test_pipeline.py holds each stage and the whole run against plain versions.
 ORACLE_SQL = None
 
 
