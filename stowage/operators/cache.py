@@ -2,27 +2,53 @@
 
 from __future__ import annotations
 
+import heapq
 from collections import OrderedDict
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from stowage.operators.traces import number
 from stowage.plans.durable import written
+from stowage.plans.rules import choose_distance_algo
 
 #: Rows that one task holds of a stream at most.
 BLOCK = 1 << 20
 FINGERPRINT_BYTES = 30
 
 
-def accesses(trace: DataFrame, unit: str, stream: str = "dataset", k: int = 1) -> DataFrame:
-    """stream, pos (1, 2, ..), unit, size, first_ref, interval of each reference, of one unit in ``k``."""
+def one_in(unit: Column, k: int) -> Column:
+    """True for one unit in ``k``, by the md5 of its name: the same units in every run and in SQL."""
+    return F.pmod(F.conv(F.substring(F.md5(unit.cast("string")), 1, 8), 16, 10).cast("long"), F.lit(k)) == 0
+
+
+def algorithm(trace: DataFrame, stream: str, block: int = BLOCK) -> str:
+    """stream while every stream of the trace fits a task, else grid."""
+    return choose_distance_algo(trace.groupBy(stream).agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0, block)
+
+
+def accesses(trace: DataFrame, unit: str, stream: str = "dataset", k: int = 1, way: str = "stream") -> DataFrame:
+    """stream, pos (1, 2, ..), unit, size, first_ref, interval, last (of the stream's last interval) of each reference, of one unit in ``k``.
+
+    Streams that fit a task are numbered in it; the ``grid`` way numbers range
+    partitions. ``k`` leaves out units, not intervals: the last one is the whole trace's.
+    """
     rows = trace.select(F.col(stream).alias("stream"), "seq", F.col(unit).alias("unit"), "size", "first_ref", "interval")
-    if k > 1:
-        rows = rows.where(F.pmod(F.xxhash64("unit"), F.lit(k)) == 0)
-    w = Window.partitionBy("stream").orderBy("seq")
-    return rows.withColumn("pos", F.row_number().over(w).cast("long")).drop("seq")
+    kept = rows.where(one_in(F.col("unit"), k)) if k > 1 else rows
+    in_stream = Window.partitionBy("stream")
+    if way == "stream" and k == 1:
+        return kept.withColumns({"pos": F.row_number().over(in_stream.orderBy("seq")).cast("long"), "last": F.col("interval") == F.max("interval").over(in_stream)}).drop("seq")
+    if way == "stream":
+        numbered = kept.withColumn("pos", F.row_number().over(in_stream.orderBy("seq")).cast("long"))
+    else:
+        ordered = number(kept.withColumnRenamed("seq", "_at"), ("stream", "_at"))
+        first = ordered.groupBy("stream").agg(F.min("seq").alias("_first"))
+        numbered = ordered.join(first, "stream").withColumn("pos", F.col("seq") - F.col("_first") + 1).drop("_at", "_first")
+    ends = rows.groupBy("stream").agg(F.max("interval").alias("_end"))
+    return numbered.drop("seq").join(ends, "stream").withColumn("last", F.col("interval") == F.col("_end")).drop("_end")
 
 
 def with_prev(rows: DataFrame) -> DataFrame:
@@ -48,19 +74,60 @@ def dominance(values: np.ndarray) -> np.ndarray:
     return out
 
 
+def stream_distances(streams: np.ndarray, units: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """prev and distance (-1: first access) of whole streams, one after the other in the order of their accesses.
+
+    Positions are counted over all streams at once: accesses of streams before
+    precede every one of a stream, so that they drop out of its count.
+    """
+    n = len(streams)
+    starts = np.flatnonzero(np.r_[True, streams[1:] != streams[:-1]]) if n else np.zeros(0, np.int64)
+    base = np.repeat(starts, np.diff(np.r_[starts, n]))
+    order = np.lexsort((np.arange(n), units, base))
+    again = np.r_[False, (units[order][1:] == units[order][:-1]) & (base[order][1:] == base[order][:-1])] if n else np.zeros(0, bool)
+    prev = np.zeros(n, np.int64)
+    prev[order[again]] = order[np.flatnonzero(again) - 1] - base[order[again]] + 1
+    return prev, np.where(prev > 0, dominance(base + prev) - base - prev, -1)
+
+
 def reuse_distance(rows: DataFrame) -> DataFrame:
-    """Adds distance: distinct units since the unit's access before; null at first accesses. One task per stream."""
-    linked = with_prev(rows)
-    names = linked.columns
+    """Adds prev and distance: distinct units since the unit's access before; null at first accesses.
+
+    Streams are dealt to tasks; a task solves as many whole ones at a time as its
+    batches hold, so neither many short streams nor one of a block costs extra passes.
+    """
+    names = rows.columns
+
+    def solve(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def solved(pdf: pd.DataFrame) -> pd.DataFrame:
+            prev, distance = stream_distances(pd.factorize(pdf["stream"])[0], pd.factorize(pdf["unit"])[0])
+            return pdf.assign(prev=prev, distance=pd.array(distance, "Int64")).assign(distance=lambda x: x["distance"].where(prev > 0))[[*names, "prev", "distance"]]
+
+        held: list[pd.DataFrame] = []
+        for pdf in parts:
+            if not len(pdf):
+                continue
+            # The last stream of a batch may go on in the next one.
+            cut = int((pdf["stream"] != pdf["stream"].iloc[-1]).to_numpy().nonzero()[0].max(initial=-1)) + 1
+            if held and held[-1]["stream"].iloc[-1] != pdf["stream"].iloc[0]:
+                yield solved(pd.concat(held))
+                held = []
+            if cut:
+                yield solved(pd.concat([*held, pdf.iloc[:cut]]))
+                held = []
+            held.append(pdf.iloc[cut:])
+        if held:
+            yield solved(pd.concat(held))
+
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rows.schema) + ", prev long, distance long"
+    return rows.repartition("stream").sortWithinPartitions("stream", "pos").mapInPandas(solve, schema)
 
-    def solve(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("pos")
-        prev = pdf["prev"].to_numpy()
-        d = dominance(prev) - prev
-        return pdf.assign(distance=pd.array(np.where(prev > 0, d, 0), "Int64").copy()).assign(distance=lambda x: x["distance"].where(prev > 0))[[*names, "distance"]]
 
-    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in linked.schema) + ", distance long"
-    return linked.groupBy("stream").applyInPandas(solve, schema)
+def distances(trace: DataFrame, unit: str, stream: str = "dataset", k: int = 1, block: int = BLOCK) -> DataFrame:
+    """Accesses with their distances: in one task per stream, or by the grid when some stream is longer than ``block``."""
+    way = algorithm(trace, stream, block)
+    rows = accesses(trace, unit, stream, k, way)
+    return reuse_distance(rows) if way == "stream" else reuse_distance_grid(rows, block)
 
 
 def reuse_distance_grid(rows: DataFrame, block: int = BLOCK) -> DataFrame:
@@ -109,15 +176,15 @@ def reuse_distance_grid(rows: DataFrame, block: int = BLOCK) -> DataFrame:
     return out.withColumn("distance", F.when(F.col("prev") > 0, count)).drop("pb", "qb", "own", "strip", "whole", "firsts", "f0")
 
 
-def curve(distances: DataFrame, sizes: list[int], mode: str = "write", by: tuple[str, ...] = ("stream",), last_only: bool = True, scale: int = 1) -> DataFrame:
-    """HITS at each size (in units) over the last interval, or over everything.
+def curve(distances: DataFrame, sizes: list[int], mode: str = "write", by: tuple[str, ...] = ("stream",), warm: str = "all_but_last", scale: int = 1) -> DataFrame:
+    """HITS at each size (in units) over the last interval, all before it warming the cache, or with ``warm="none"`` over everything.
 
     On writes a first appearance of a chunk is always a miss, whatever is
     cached. ``scale`` multiplies the sizes of a sampled run.
     """
-    rows = distances
-    if last_only:
-        rows = rows.join(rows.groupBy("stream").agg(F.max("interval").alias("interval")), ["stream", "interval"], "left_semi")
+    if warm not in ("all_but_last", "none"):
+        raise ValueError(warm)
+    rows = distances.where("last") if warm == "all_but_last" else distances
     new = F.col("first_ref") if mode == "write" else F.lit(False)
     # One row per group and distance before the sizes multiply it.
     counted = rows.groupBy(*by, new.alias("new"), "distance").agg(F.count("*").alias("n"))
@@ -134,20 +201,20 @@ def curve(distances: DataFrame, sizes: list[int], mode: str = "write", by: tuple
     )
 
 
-def write_lru(trace: DataFrame, sizes: list[int], stream: str = "dataset", k: int = 1) -> DataFrame:
-    return curve(reuse_distance(accesses(trace, "fp", stream, k)), _scaled(sizes, k), "write", scale=k)
+def write_lru(trace: DataFrame, sizes: list[int], stream: str = "dataset", k: int = 1, **options) -> DataFrame:
+    return curve(distances(trace, "fp", stream, k), _scaled(sizes, k), "write", scale=k, **options)
 
 
-def write_locality(trace: DataFrame, sizes: list[int], stream: str = "dataset", unit: str = "container_id", k: int = 1) -> DataFrame:
-    return curve(reuse_distance(accesses(trace, unit, stream, k)), _scaled(sizes, k), "write", scale=k)
+def write_locality(trace: DataFrame, sizes: list[int], stream: str = "dataset", unit: str = "container_id", k: int = 1, **options) -> DataFrame:
+    return curve(distances(trace, unit, stream, k), _scaled(sizes, k), "write", scale=k, **options)
 
 
-def read_lru(trace: DataFrame, sizes: list[int], stream: str = "dataset", k: int = 1) -> DataFrame:
-    return curve(reuse_distance(accesses(trace, "fp", stream, k)), _scaled(sizes, k), "read", scale=k)
+def read_lru(trace: DataFrame, sizes: list[int], stream: str = "dataset", k: int = 1, **options) -> DataFrame:
+    return curve(distances(trace, "fp", stream, k), _scaled(sizes, k), "read", scale=k, **options)
 
 
-def read_locality(trace: DataFrame, sizes: list[int], stream: str = "dataset", unit: str = "container_id", k: int = 1) -> DataFrame:
-    return curve(reuse_distance(accesses(trace, unit, stream, k)), _scaled(sizes, k), "read", scale=k)
+def read_locality(trace: DataFrame, sizes: list[int], stream: str = "dataset", unit: str = "container_id", k: int = 1, **options) -> DataFrame:
+    return curve(distances(trace, unit, stream, k), _scaled(sizes, k), "read", scale=k, **options)
 
 
 def _scaled(sizes: list[int], k: int) -> list[int]:
@@ -197,11 +264,15 @@ def replay(rows: DataFrame, capacity: int, policy: str = "lru") -> DataFrame:
             for i in range(len(units) - 1, -1, -1):
                 nxt[i], last[units[i]] = last.get(units[i], len(units) + i), i
             held: dict = {}
+            farthest: list[tuple[int, int, object]] = []  # next uses, stale ones too
             for i, u in enumerate(units):
                 hits.append(u in held)
                 held[u] = nxt[i]
-                if len(held) > capacity:
-                    del held[max(held, key=held.get)]
+                heapq.heappush(farthest, (-nxt[i], i, u))
+                while len(held) > capacity:
+                    use, _, old = heapq.heappop(farthest)
+                    if held.get(old) == -use:
+                        del held[old]
         else:
             cache: OrderedDict = OrderedDict()
             for u in units:
@@ -221,7 +292,7 @@ def replay(rows: DataFrame, capacity: int, policy: str = "lru") -> DataFrame:
 
 def sampled_index(trace: DataFrame, capacity: int, k: int = 16, stream: str = "dataset", unit: str = "container_id") -> DataFrame:
     """Hits when only one fingerprint in ``k`` is indexed and its hit loads the whole unit into an LRU cache."""
-    rows = trace.select(F.col(stream).alias("stream"), "seq", "fp", F.col(unit).alias("unit"), "first_ref", (F.pmod(F.xxhash64("fp"), F.lit(k)) == 0).alias("hook"))
+    rows = trace.select(F.col(stream).alias("stream"), "seq", "fp", F.col(unit).alias("unit"), "first_ref", one_in(F.col("fp"), k).alias("hook"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("seq")

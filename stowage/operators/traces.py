@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from stowage.plans.durable import written
 from stowage.plans.rules import choose_join
 
+#: Chunks with this share of all references are hot, and dealt to this many tasks each.
+HOT_SHARE, SALTS = 0.01, 64
+
 
 def build(recipe: DataFrame, chunks: DataFrame, strategy: str = "merge") -> DataFrame:
     """References with the metadata of their chunks: by sort-merge, or by a lookup side built in memory."""
@@ -43,20 +46,28 @@ def concat(trace: DataFrame, by: tuple[str, ...] = ("mtime", "file_id", "pos"))
     return number(trace, by, "size")
 
 
-def first_seq(trace: DataFrame) -> DataFrame:
-    """fp and the seq of its first appearance."""
-    return trace.groupBy("fp").agg(F.min("seq").alias("first_seq"))
+def _with_first(trace: DataFrame, first: Column) -> DataFrame:
+    """Adds what ``first`` (an aggregate) finds of each chunk to all its references, as _first.
+
+    References of hot chunks, of which there are at most 1/HOT_SHARE, are dealt by
+    a salt as well, and the hot chunks' rows are repeated for each salt.
+    """
+    by_chunk = trace.groupBy("fp").agg(first.alias("_first"), F.count("*").alias("_n"))
+    marked = by_chunk.crossJoin(F.broadcast(by_chunk.agg((F.sum("_n") * HOT_SHARE).alias("_least")))).withColumn("_hot", F.col("_n") >= F.col("_least")).drop("_n", "_least")
+    salted = marked.withColumn("_salt", F.explode(F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
+    hot = F.broadcast(marked.where("_hot").select("fp", "_hot"))
+    salt = F.when(F.col("_hot"), F.pmod(F.xxhash64("seq"), F.lit(SALTS)).cast("int")).otherwise(0)
+    return trace.join(hot, "fp", "left").withColumn("_salt", salt).drop("_hot").join(salted.drop("_hot"), ["fp", "_salt"]).drop("_salt")
 
 
 def mark_first(trace: DataFrame) -> DataFrame:
-    """Adds first_ref. Counts per chunk are pre-aggregated, so a hot chunk costs one row per task."""
-    return trace.join(first_seq(trace), "fp").withColumn("first_ref", F.col("seq") == F.col("first_seq")).drop("first_seq")
+    """Adds first_ref."""
+    return _with_first(trace, F.min("seq")).withColumn("first_ref", F.col("seq") == F.col("_first")).drop("_first")
 
 
 def first_location(trace: DataFrame, columns: tuple[str, ...] = ("container_id", "region_id")) -> DataFrame:
     """Gives every reference the location of its chunk's first appearance."""
-    row = F.min_by(F.struct(*columns), "seq").alias("_l")
-    return trace.drop(*columns).join(trace.groupBy("fp").agg(row), "fp").select("*", "_l.*").drop("_l")
+    return _with_first(trace.withColumn("_at", F.struct(*columns)).drop(*columns), F.min_by("_at", "seq")).drop("_at").select("*", "_first.*").drop("_first")
 
 
 def intervals(trace: DataFrame, n: int, by: str = "bytes") -> DataFrame:

@@ -35,4 +35,4 @@ def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 # The modules register themselves.
-from stowage.plans import study_baselines, study_fleet, study_relational, study_units  # noqa: E402, F401
+from stowage.plans import study_baselines, study_fleet, study_operators, study_relational, study_units  # noqa: E402, F401

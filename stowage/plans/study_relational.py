@@ -7,6 +7,7 @@ import uuid
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from stowage.plans.durable import folder
 from stowage.plans.registry import query
 from stowage.plans.rules import heavy_hitters
 from stowage.sources import tables as T
@@ -80,23 +81,23 @@ def hitters(spark, d):
 @query("o_st02_weekly", "select (epoch(time_bucket(interval 7 days, ts, timestamp '1970-01-01')) // 86400)::bigint as first_day, user_id % 100 as system_id, coalesce(sum(round(value * 1024)::bigint) filter (event_type in ('click', 'purchase')), 0)::bigint as written from events group by all")
 def weekly(spark, d):
     """Tumbling weeks of the event stream, run over all files and returned whole."""
-    rows = telemetry.drained(telemetry.weekly(telemetry.events(spark, d)), f"weekly_{uuid.uuid4().hex}", "complete")
+    rows = telemetry.kept(telemetry.weekly(telemetry.events(spark, d)), f"{folder(spark)}/weekly-{uuid.uuid4().hex}")
     return rows.select(F.floor(F.unix_timestamp("w.start") / 86400).alias("first_day"), "system_id", "written")
 
 
-@query("o_st02_sessions")
+@query("o_st02_sessions", "with e as (select user_id % 100 as system_id, ts, case when ts - lag(ts) over w <= interval 30 minutes then 0 else 1 end as opens from events window w as (partition by user_id % 100 order by ts)), g as (select *, sum(opens) over (partition by system_id order by ts, opens desc rows unbounded preceding) as g from e) select epoch_us(min(ts)) as first_us, epoch_us(max(ts) + interval 30 minutes) as end_us, system_id, count(*) as n from g group by system_id, g")
 def sessions(spark, d):
-    rows = telemetry.drained(telemetry.sessions(telemetry.events(spark, d)), f"sessions_{uuid.uuid4().hex}", "complete")
-    return rows.select("w.start", "w.end", "system_id", "n")
+    rows = telemetry.kept(telemetry.sessions(telemetry.events(spark, d)), f"{folder(spark)}/sessions-{uuid.uuid4().hex}")
+    return rows.select(F.unix_micros("w.start").alias("first_us"), F.unix_micros("w.end").alias("end_us"), "system_id", "n")
 
 
 @query("o_st03_inline_dedup", "select count(*) as stored from (select distinct user_id % 100 as fp from events)")
 def dedup_stream(spark, d):
     chunks = telemetry.events(spark, d).select(F.pmod("user_id", F.lit(100)).alias("fp"), F.col("ts").alias("mtime"))
-    return telemetry.drained(telemetry.inline_dedup(chunks), f"inline_{uuid.uuid4().hex}").agg(F.count("*").alias("stored"))
+    return telemetry.kept(telemetry.inline_dedup(chunks), f"{folder(spark)}/inline-{uuid.uuid4().hex}", "append").agg(F.count("*").alias("stored"))
 
 
-@query("o_st04_online_lru")
+@query("o_st04_online_lru", "with a as (select user_id % 100 as stream, event_type as unit, row_number() over (partition by user_id % 100 order by event_id) as pos from events), l as (select *, coalesce(lag(pos) over (partition by stream, unit order by pos), 0) as prev from a), d as (select i.*, case when prev > 0 then (select count(*) from l j where j.stream = i.stream and j.pos > i.prev and j.pos < i.pos and j.prev <= i.prev) end as distance from l i) select stream, count(*) as refs, count(*) filter (distance < 3) as hits from d group by 1")
 def online(spark, d):
     rows = telemetry.events(spark, d).select(F.pmod("user_id", F.lit(100)).alias("stream"), F.col("event_id").alias("pos"), F.col("event_type").alias("unit"))
-    return telemetry.drained(telemetry.online_lru(rows, 3), f"lru_{uuid.uuid4().hex}", "update").groupBy("stream").agg(F.max("refs").alias("refs"), F.max("hits").alias("hits"))
+    return telemetry.kept(telemetry.online_lru(rows, 3), f"{folder(spark)}/lru-{uuid.uuid4().hex}", "update").groupBy("stream").agg(F.max("refs").alias("refs"), F.max("hits").alias("hits"))

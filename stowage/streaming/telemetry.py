@@ -64,11 +64,30 @@ def online_lru(accesses: DataFrame, capacity: int) -> DataFrame:
     return accesses.groupBy("stream").applyInPandasWithState(step, "stream long, refs long, hits long", "units array<string>, refs long, hits long", "update", GroupStateTimeout.NoTimeout)
 
 
-def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there now and returns its rows (for tables of bounded size)."""
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
+def kept(stream: DataFrame, path: str, mode: str = "complete") -> DataFrame:
+    """Runs a stream over what is there now; each batch's rows replace or follow the table's, in files.
+
+    A batch writes its own folder, so that one that runs again writes the same rows to the same place.
+    """
+
+    def save(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/{batch if mode != 'complete' else 'all'}")
+
+    query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{path}-progress").trigger(availableNow=True).foreachBatch(save).start()
+    query.awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).option("recursiveFileLookup", "true").parquet(path)
+
+
+def merged(chunks: DataFrame, path: str) -> str:
+    """Adds each batch's references (fp, event_id) to a table of stored fingerprints; unknown ones are new rows, known ones more references."""
+
+    def merge(rows: DataFrame, batch: int) -> None:
+        part = rows.groupBy("fp").agg(F.min("event_id").alias("event_id"), F.count("*").alias("refs"))
+        part.write.mode("overwrite").parquet(f"{path}/batch={batch}")
+
+    query = chunks.writeStream.option("checkpointLocation", f"{path}-progress").trigger(availableNow=True).foreachBatch(merge).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    return path
 
 
 def landed(stream: DataFrame, path: str) -> DataFrame:
