@@ -2,13 +2,66 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from typing import NamedTuple
+
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from stowage.sources.tables import table
 
-#: Days between full and between incremental backups (0: none), by schedule.
-SCHEDULES = {"MF": (28, 0), "WF": (7, 0), "DF": (1, 0), "MF+DI": (28, 1), "WF+DI": (7, 1), "MF+DF": (1, 0)}
+HORIZON = 56  # days of every series
+
+
+class Dataset(NamedTuple):
+    """A stand-in's descriptor: full backups every ``full_days``; in between nothing (0), changed members (1) or all (2), daily; days that each are kept; members edited a day, in thousandths."""
+
+    name: str
+    kind: str
+    content: str
+    full_days: int
+    between: int
+    full_kept: int
+    between_kept: int
+    edit_pct: int
+    schedule: str
+    retention: str
+
+
+#: Class, schedule and retention of eight kinds of dataset; series end after HORIZON days, so longer retentions keep all of it.
+DATASETS = (
+    Dataset("homedirs", "LT-B", "home directories", 28, 2, 365, 35, 10, "MF+DF", "1-3 years full, 5 weeks daily"),
+    Dataset("database1", "B", "database", 28, 1, 30, 30, 30, "MF+DI", "1 month"),
+    Dataset("email", "B", "email", 1, 0, 15, 0, 20, "DF", "15 days"),
+    Dataset("fileservers", "B", "file servers", 7, 1, 90, 90, 5, "WF+DI", "3 months"),
+    Dataset("mixed1", "B", "mixed", 28, 1, 60, 60, 15, "MF+DI", "1-3 months"),
+    Dataset("mixed2", "B", "mixed", 7, 1, 150, 150, 10, "WF+DI", "4-6 months"),
+    Dataset("workstations", "B", "workstations", 7, 1, 120, 120, 20, "WF+DI", "4 months"),
+    Dataset("database2", "B", "database", 1, 0, 3, 0, 100, "DF", "3 days"),
+)
+
+
+def descriptors(spark: SparkSession) -> DataFrame:
+    """dataset, class, type, schedule and retention of the stand-ins."""
+    return spark.createDataFrame([(x.name, x.kind, x.content, x.schedule, x.retention) for x in DATASETS], "dataset string, class string, type string, schedule string, retention string")
+
+
+def retained(members: DataFrame) -> DataFrame:
+    """References of the backups that are kept at the end: dataset, day, member, fp, size, mtime.
+
+    ``members`` are (dataset, member, bytes). A member's chunk is its version:
+    the last day on which its hash says that it was edited; a version adds its
+    day's number of bytes. Incrementals hold members edited that day.
+    """
+    sets = members.sparkSession.createDataFrame([(x.name, x.full_days, x.between, x.full_kept, x.between_kept, x.edit_pct) for x in DATASETS], "dataset string, full_days int, between int, full_kept int, between_kept int, edit_pct int")
+    days = members.join(F.broadcast(sets), "dataset").withColumn("day", F.explode(F.sequence(F.lit(0), F.lit(HORIZON - 1))))
+    chance = F.pmod(F.conv(F.substring(F.md5(F.concat_ws("-", "member", "day")), 1, 8), 16, 10).cast("long"), F.lit(1000))
+    days = days.withColumn("edited", (F.col("day") > 0) & (chance < F.col("edit_pct")))
+    last = F.max(F.when(F.col("edited"), F.col("day"))).over(Window.partitionBy("dataset", "member").orderBy("day").rowsBetween(Window.unboundedPreceding, 0))
+    full = F.col("day") % F.col("full_days") == 0
+    kept = (full & (F.col("day") >= HORIZON - F.col("full_kept"))) | (~full & (F.col("between") > 0) & (F.col("day") >= HORIZON - F.col("between_kept")) & ((F.col("between") == 2) | F.col("edited")))
+    rows = days.withColumn("version", F.coalesce(last, F.lit(0))).where(kept)
+    day = F.date_add(F.lit("2024-01-01").cast("date"), F.col("day")).alias("mtime")
+    return rows.select("dataset", "day", "member", F.md5(F.concat_ws("/", "dataset", "member", "version")).alias("fp"), (F.col("bytes") + F.col("version")).cast("long").alias("size"), day)
 
 
 def bucket(*parts: Column) -> Column:
@@ -25,7 +78,7 @@ def series(members: DataFrame, generations: int = 10, edit_pct: int = 10, grow_p
     """
     text = F.encode(F.coalesce("text", F.lit("")), "UTF-8")
     rows = members.select("dataset", "member", text.alias("data"))
-    born = F.when(bucket(F.lit("born"), F.col("member").cast("string")) < grow_pct, 1 + F.pmod(F.xxhash64("member"), F.lit(max(1, generations - 1)))).otherwise(0).cast("int")
+    born = F.when(bucket(F.lit("born"), F.col("member").cast("string")) < grow_pct, 1 + F.pmod(bucket(F.lit("generation"), F.col("member").cast("string")), F.lit(max(1, generations - 1)))).otherwise(0).cast("int")
     rows = rows.withColumn("born", born).withColumn("gen", F.explode(F.sequence(F.lit(0), F.lit(generations - 1)))).where("gen >= born")
 
     def edited(g: Column) -> Column:
@@ -48,11 +101,6 @@ def series(members: DataFrame, generations: int = 10, edit_pct: int = 10, grow_p
     return kept.select("dataset", F.col("gen").alias("file_id"), joined.alias("content"), day.cast("timestamp").alias("mtime"))
 
 
-def document_members(spark: SparkSession, sf_dir: str, sources: list[str]) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
-    return docs.where(F.col("source").isin(sources)).select(F.col("source").alias("dataset"), F.col("doc_id").alias("member"), "text")
-
-
 def conversation_members(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = table(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "text"))).alias("t"))
     return turns.select(F.lit("email").alias("dataset"), F.col("conv_id").alias("member"), F.array_join(F.transform("t", lambda x: x["text"]), "\n").alias("text"))

@@ -25,7 +25,7 @@ def ratio(recipe: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
 def ratio_approx(recipe: DataFrame, method: str = "hll", k: int = 8) -> DataFrame:
     """An estimate without the wide shuffle: distinct counts by HLL, or exact over one fingerprint in ``k``."""
     if method == "sample":
-        return ratio(recipe.where(F.pmod(F.xxhash64("fp"), F.lit(k)) == 0))
+        return ratio(recipe.where(F.pmod(F.conv(F.substring(F.md5("fp"), 1, 8), 16, 10).cast("long"), F.lit(k)) == 0))
     counts = recipe.agg(F.count("*").alias("refs"), F.hll_sketch_estimate(F.hll_sketch_agg("fp", 14)).alias("uniques"))
     return counts.withColumn("ratio", F.round(F.col("refs") / F.col("uniques"), 6))
 
@@ -47,11 +47,12 @@ def median_age(recipe: DataFrame, as_of: Column, basis: str = "physical", by: tu
     return weighted_quantile(rows.withColumn("age", F.datediff(as_of, "mtime")), "age", "size", by=by).withColumnRenamed("value", "median_age_days")
 
 
-def dataset_summary(recipe: DataFrame, as_of: Column, by: str = "dataset") -> DataFrame:
-    """Size, dedup, one-week dedup and median age of each dataset."""
+def dataset_summary(recipe: DataFrame, as_of: Column, by: str = "dataset", descriptors: DataFrame | None = None) -> DataFrame:
+    """Size, dedup, one-week dedup and median age of each dataset, with its descriptors (a small table) if given."""
     weeks = ratio(recipe.withColumn("week", F.date_trunc("week", "mtime")), (by, "week")).groupBy(by).agg(F.round(F.avg(F.col("logical_bytes") / F.col("unique_bytes")), 6).alias("week_dedup"))
     age = median_age(recipe, as_of, by=(by,)).select(by, F.round(F.col("median_age_days") / 7, 6).alias("median_age_weeks"))
-    return ratio(recipe, (by,)).select(by, F.col("logical_bytes").alias("size_bytes"), F.col("ratio").alias("dedup")).join(weeks, by).join(age, by)
+    out = ratio(recipe, (by,)).select(by, F.col("logical_bytes").alias("size_bytes"), F.col("ratio").alias("dedup")).join(weeks, by).join(age, by)
+    return out if descriptors is None else out.join(F.broadcast(descriptors), by, "left")
 
 
 def whole_file(files: DataFrame, content: str, by: tuple[str, ...] = ()) -> DataFrame:

@@ -3,13 +3,15 @@
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stowage.functions import surface
 from stowage.operators import accuracy, cache, dedup, overhead
 from stowage.plans import study_units as U
-from stowage.plans.durable import folder
+from stowage.plans.durable import folder, written
 from stowage.plans.registry import query
 from stowage.plans.study_fleet import UNITS, UNITS_SQL, ratio_sql
 from stowage.sources import formats
@@ -36,14 +38,19 @@ def b05(spark, d):
     return r.select("system_id", "refs", "uniques", F.round(overhead.net_outside(F.col("logical_bytes") / F.col("unique_bytes"), f), 6).alias("net"))
 
 
-@query("b06_chunk_lru_write", U._curve_sql("fp", "write"))
-def b06_write(spark, d):
-    return U.m44(spark, d)
+_BOTH = " union all ".join(f"select '{m}' as mode, '{name}' as unit, stream, cache_units * {size} as cache_bytes, hit_ratio from ({U._curve_sql(unit, m)})" for m in ("write", "read") for unit, name, size in (("fp", "chunk", 30 if m == "write" else 8192), ("container_id", "container", 30 * 16 if m == "write" else U.CONTAINER * 4)))
 
 
-@query("b06_chunk_lru_read", U._curve_sql("fp", "read"))
-def b06_read(spark, d):
-    return U.m46(spark, d)
+@query("b06_chunk_lru", "with c as (" + _BOTH + "), b as (select mode, unit, stream, max(hit_ratio) as best from c group by all) select mode, unit, stream, best, min(cache_bytes)::bigint as cache_bytes from c join b using (mode, unit, stream) where hit_ratio >= best * 0.9 group by all")
+def b06(spark, d):
+    """Memory for 90 percent of the best ratio: caches of single chunks against caches of containers, writes and reads."""
+    t = U.located(spark, d)
+    parts = []
+    for mode, lru, locality, sizes in (("write", cache.write_lru, cache.write_locality, (30, 30 * 16)), ("read", cache.read_lru, cache.read_locality, (8192, U.CONTAINER * 4))):
+        for name, curve, size in (("chunk", lru, sizes[0]), ("container", locality, sizes[1])):
+            need = cache.size_for(curve(t, U.SIZES, "system_id"), 0.9)
+            parts.append(need.select(F.lit(mode).alias("mode"), F.lit(name).alias("unit"), "stream", "best", (F.col("cache_units") * size).cast("long").alias("cache_bytes")))
+    return reduce(DataFrame.unionByName, parts)
 
 
 _READS = {"container": U._curve_sql("container_id", "read"), "region": U._curve_sql("region_id", "read")}
@@ -57,9 +64,11 @@ def b09(spark, d):
     return part("container").unionByName(part("region"))
 
 
-@query("b11_unsampled", U._curve_sql("region_id", "read"))
+@query("b11_sampled_vs_all", f"select stream, count(*) as sizes, max(abs(x.hit_ratio - y.hit_ratio)) as max_error, round(avg(abs(x.hit_ratio - y.hit_ratio)), 6) as mean_error from ({U._curve_sql('region_id', 'read', 'dataset')}) x join ({U._curve_sql('region_id', 'read', 'dataset', 8)}) y using (stream, cache_units) group by 1")
 def b11(spark, d):
-    return cache.read_locality(U.located(spark, d), U.SIZES, "system_id", "region_id")
+    """One unit in eight against the whole simulation."""
+    t = written(U.located(spark, d), "located")
+    return accuracy.sampling(cache.read_locality(t, U.SIZES, "dataset", "region_id"), cache.read_locality(t, U.SIZES, "dataset", "region_id", k=8))
 
 
 # The SQL surface

@@ -98,6 +98,13 @@ def m08(spark, d):
     return traces.intervals(trace(spark, d), 10).groupBy("interval").agg(F.count("*").alias("refs"), F.sum("size").alias("bytes"))
 
 
+@query("m08_by_dedup", SQL + ", n as (select greatest(1, round(sum(l) / sum(one)))::bigint as n from (select sum(size) as l, min(size) as one from recipe_part group by fp)), parts as (select least(n - 1, floor((end_byte - size) * n / (select max(end_byte) from trace)))::int as \"interval\", size from flagged, n) select \"interval\", count(*) as refs, sum(size)::bigint as bytes from parts group by 1")
+def m08_dedup(spark, d):
+    """As many intervals as the dedup ratio says that there are backups."""
+    t = trace(spark, d)
+    return traces.intervals(t, traces.n_intervals(t)).groupBy("interval").agg(F.count("*").alias("refs"), F.sum("size").alias("bytes"))
+
+
 @query("m09_portion", SQL + INTERVALS + 'select seq, fp, size from cut where "interval" = 9')
 def m09(spark, d):
     return traces.portion(traces.intervals(trace(spark, d), 10)).select("seq", "fp", "size")
@@ -250,7 +257,7 @@ def m27h(spark, d):
     return dedup.ratio_approx(T.recipe_lines(spark, d))
 
 
-@query("m27a_ratio_sample")
+@query("m27a_ratio_sample", ratio_sql(source="(select * from recipe_part where ('0x' || md5(fp)[1:8])::bigint % 8 = 0)"))
 def m27s(spark, d):
     return dedup.ratio_approx(T.recipe_lines(spark, d), "sample")
 
@@ -291,7 +298,7 @@ def m31(spark, d):
     return dedup.whole_file(T.table(spark, d, "documents"), "text")
 
 
-@query("m31_whole_file_recipe")
+@query("m31_whole_file_recipe", ratio_sql(source="(select sha1(string_agg(fp, '' order by pos)) as fp, sum(size) as size from recipe_part group by file_id)"))
 def m31r(spark, d):
     return dedup.whole_file_of_recipe(T.recipe_lines(spark, d))
 

@@ -23,21 +23,40 @@ TARGET = 32768
 # Merging base chunks into coarser units
 
 
-def merge_sql(target: int = TARGET) -> str:
+#: What the chosen break point of each variant maximises, as SQL over the candidates p of a start s.
+SELECTIONS = {"max_fp": "p.fp desc, p.e", "min_fp": "p.fp, p.e", "max_hash": "sha1(p.fp) desc, p.e", "last": "p.e desc"}
+
+
+def merge_sql(target: int = TARGET, select: str = "max_fp", candidates: str = "inclusive", prefix: str = SQL, source: str = "recipe_part", name: str = "merged") -> str:
+    """A WITH list that ends in the units merged from ``source``, as ``name``."""
     low, high = target // 2, target + target // 2
-    return SQL + f""", pts as (select file_id, fp, size, "offset" + size as e from recipe_part
-), starts as (select file_id, e as a0 from pts union all select distinct file_id, 0 as a0 from pts
-), lasts as (select file_id, max(e) as last from pts group by 1
-), ptr as (
-  select s.file_id, s.a0, last, first(p.e order by p.fp desc, p.e) filter (p.e between s.a0 + {low} and s.a0 + {high}) as best, min(p.e) filter (p.e >= s.a0 + {low}) as beyond
-  from starts s join lasts using (file_id) left join pts p on p.file_id = s.file_id and p.e > s.a0 where s.a0 < last group by 1, 2, 3
-), nxt as materialized (select file_id, a0, case when last - a0 < {low} then last else coalesce(best, beyond, last) end as n from ptr
-), rec as (select * from (with recursive w(file_id, a0) as (select distinct file_id, 0::bigint from pts union all select w.file_id, nxt.n from w join nxt on nxt.file_id = w.file_id and nxt.a0 = w.a0) select * from w)
-), cuts as (select nxt.file_id, nxt.a0 as s, nxt.n as e from rec join nxt on nxt.file_id = rec.file_id and nxt.a0 = rec.a0
-), merged as (select c.file_id, c.s as start, c.e as "end", sum(size)::bigint as size, count(*) as n_members, sha1(string_agg(fp, '' order by p.e)) as fp from cuts c join pts p on p.file_id = c.file_id and p.e > c.s and p.e <= c.e group by all)
+    n, near = name, f"p.e between s.a0 + {low} and s.a0 + {high}"
+    beyond = f"min(p.e) filter (p.e >= s.a0 + {low}) as beyond"
+    best = f"first(p.e order by {SELECTIONS.get(select, SELECTIONS['max_fp'])}) filter ({near}) as best"
+    choice = f"case when last - a0 < {low} then last else coalesce(best, beyond, last) end"
+    if select == "closest_to_target":
+        inner, outer = f"max(p.e) filter (p.e between s.a0 + {low} and s.a0 + {target})", f"min(p.e) filter (p.e between s.a0 + {target} and s.a0 + {high})"
+        best = f"case when {outer} is null or (s.a0 + {target} - {inner} <= {outer} - s.a0 - {target}) then {inner} else {outer} end as best"
+    if candidates == "exclusive":
+        best, choice = f"list(p.fp || lpad((9999999999 - p.e)::varchar, 10, '0') || '.' || p.e order by p.fp desc, p.e) filter (p.e <= s.a0 + {high}) as options", "coalesce(best, beyond, last)"
+    extra = f", {n}_ptr as (select *, split_part(top, '.', 2)::bigint as best from (select *, (select max(x) from (select unnest(options) as x) where split_part(x, '.', 2)::bigint > beyond) as top from {n}_ptr0))" if candidates == "exclusive" else f", {n}_ptr as (select * from {n}_ptr0)"
+    return prefix + f""", {n}_pts as (select file_id, fp, size, "offset" + size as e from {source}
+), {n}_starts as (select file_id, e as a0 from {n}_pts union all select distinct file_id, 0 as a0 from {n}_pts
+), {n}_lasts as (select file_id, max(e) as last from {n}_pts group by 1
+), {n}_ptr0 as (
+  select s.file_id, s.a0, last, {best}, {beyond}
+  from {n}_starts s join {n}_lasts using (file_id) left join {n}_pts p on p.file_id = s.file_id and p.e > s.a0 where s.a0 < last group by 1, 2, 3
+){extra}, {n}_nxt as materialized (select file_id, a0, {choice} as n from {n}_ptr
+), {n}_rec as (select * from (with recursive w(file_id, a0) as (select distinct file_id, 0::bigint from {n}_pts union all select w.file_id, x.n from w join {n}_nxt x on x.file_id = w.file_id and x.a0 = w.a0) select * from w)
+), {n}_cuts as (select x.file_id, x.a0 as s, x.n as e from {n}_rec r join {n}_nxt x on x.file_id = r.file_id and x.a0 = r.a0
+), {n} as (select c.file_id, c.s as start, c.e as "end", sum(size)::bigint as size, count(*) as n_members, sha1(string_agg(fp, '' order by p.e)) as fp from {n}_cuts c join {n}_pts p on p.file_id = c.file_id and p.e > c.s and p.e <= c.e group by all)
 """
 
 
+def _ratio_of(source: str) -> str:
+    return f"(select sum(n)::bigint as refs, count(*) as uniques, sum(b)::bigint as logical_bytes, sum(one)::bigint as unique_bytes from (select fp, count(*) as n, sum(size) as b, min(size) as one from {source} group by 1))"
+
+
 @query("m38_mchunk", merge_sql() + 'select file_id, start, "end", size, n_members, fp from merged')
 def m38(spark, d):
     return mchunk.merge(T.recipe_lines(spark, d), TARGET).select("file_id", "start", "end", "size", "n_members", "fp")
@@ -53,7 +72,8 @@ def _variant(**options):
 
 
 for _name, _options in {"exclusive": {"candidates": "exclusive"}, "min_fp": {"select": "min_fp"}, "max_hash": {"select": "max_hash"}, "last": {"select": "last"}, "closest": {"select": "closest_to_target"}}.items():
-    query(f"m38a_{_name}")(_variant(**_options))
+    _text = str(_options).replace("'", "''")
+    query(f"m38a_{_name}", merge_sql(**_options) + f"select '{_text}' as variant, refs, uniques, logical_bytes, round(logical_bytes / refs, 3) as avg_size, round(logical_bytes / unique_bytes, 6) as ratio from {_ratio_of('merged')}")(_variant(**_options))
 
 
 @query("b14_fixed_count", SQL + "select file_id, pos // 3 as pos, sum(size)::bigint as size, count(*) as n_members, sha1(string_agg(fp, '' order by pos)) as fp from recipe_part group by file_id, pos // 3")
@@ -77,7 +97,10 @@ def m39_all(spark, d):
     return database_sweep(spark, d)
 
 
-@query("m35_compare_units")
+_SIZED = merge_sql(65536, prefix=merge_sql(32768, prefix=merge_sql(16384, name="u16384"), name="u32768").rstrip(), name="u65536")
+
+
+@query("m35_compare_units", _SIZED + ", sized as (" + " union all ".join(f"select {u} as unit, refs, logical_bytes, unique_bytes from {_ratio_of(name)}" for u, name in ((8192, "recipe_part"), (16384, "u16384"), (32768, "u32768"), (65536, "u65536"))) + "), raws as (select unit, round(logical_bytes / unique_bytes, 6) as raw, 30.0::double / (logical_bytes / refs) as f from sized), spaced as (select unit, raw, round(1 / raw + f * (1 + 1 / raw), 6) as space_share from raws) select 'database' as dataset, unit, raw, space_share, lag(space_share) over (order by unit) <= space_share as halving_pays from spaced")
 def m35(spark, d):
     base = T.recipe_lines(spark, d)
     sized = []
@@ -104,7 +127,12 @@ def m41(spark, d):
     return layout.pristine(traces.mark_first(trace(spark, d)), CONTAINER * 4, REGION * 4)
 
 
-@query("m41_pristine_next_fit")
+def _fit_sql(cap: int) -> str:
+    """Next fit as a recursion over the slots: (container, room left) after each chunk."""
+    return f"(with recursive w(slot, n, room) as (select slot, 0::bigint, greatest({cap}, size) - size from p where slot = 0 union all select p.slot, case when p.size > w.room then w.n + 1 else w.n end, case when p.size > w.room then greatest({cap}, p.size) else w.room end - p.size from w join p on p.slot = w.slot + 1) select slot, n from w)"
+
+
+@query("m41_pristine_next_fit", SQL + ", p as materialized (select fp, size, row_number() over (order by seq) - 1 as slot from flagged where first_ref) select fp, size, slot, c.n as container_id, r.n as region_id from p join " + _fit_sql(CONTAINER * 4) + " c using (slot) join " + _fit_sql(REGION * 4) + " r using (slot)")
 def m41n(spark, d):
     return layout.pristine(traces.mark_first(trace(spark, d)), CONTAINER * 4, REGION * 4, "next_fit")
 
@@ -120,15 +148,27 @@ def m43(spark, d):
     return layout.live_share(T.chunks_part(spark, d), live)
 
 
-@query("m43_after_gc")
+#: Layout of the first appearances, the chunks that stay alive, and one cleaning round.
+PACKED = LOCATED + f""", p as (select fp, size, row_number() over (order by seq) - 1 as slot, (sum(size) over (order by seq) - size)::bigint as s from flagged where first_ref
+), packed as (select fp, size, slot, s // {CONTAINER * 4} as container_id, s // {REGION * 4} as region_id from p
+)"""
+CLEANED = PACKED + f""", live as (select distinct fp from cut where "interval" >= 7
+), shares as (select container_id, round(coalesce(sum(size) filter (fp in (select fp from live)), 0) / sum(size), 6) as share from packed group by 1
+), kept as (select packed.*, share from packed join live using (fp) join shares using (container_id)
+), tops as (select max(container_id) + 1 as c0, max(region_id) + 1 as r0, max(slot) + 1 as s0 from packed
+), moved as (select fp, size, row_number() over (order by slot) - 1 as k, (sum(size) over (order by slot) - size)::bigint as s from kept where share < 0.9
+), cleaned as (select fp, size, slot, container_id, region_id from kept where share >= 0.9 union all select fp, size, s0 + k, c0 + s // {CONTAINER * 4}, r0 + s // {REGION * 4} from moved, tops)"""
+
+
+@query("m43_after_gc", CLEANED + " select fp, size, slot, container_id, region_id from cleaned")
 def m43g(spark, d):
     t = located(spark, d)
     packed = layout.pristine(t, CONTAINER * 4, REGION * 4)
     return layout.after_gc(packed, t.where("interval >= 7"), 0.9, CONTAINER * 4, REGION * 4)
 
 
-def _accesses_sql(unit: str) -> str:
-    return LOCATED + f""", acc as (select system_id as stream, row_number() over (partition by system_id order by seq) as pos, {unit} as unit, first_ref, "interval" from located
+def _accesses_sql(unit: str, stream: str = "system_id", k: int = 1) -> str:
+    return LOCATED + f""", acc as (select {stream} as stream, row_number() over (partition by {stream} order by seq) as pos, {unit} as unit, first_ref, "interval", "interval" = (select max("interval") from located z where z.{stream} = located.{stream}) as last from located where ('0x' || md5({unit}::varchar)[1:8])::bigint % {k} = 0
 ), linked as (select *, coalesce(lag(pos) over (partition by stream, unit order by pos), 0) as prev from acc
 ), dist as (select i.*, case when prev > 0 then (select count(*) from linked j where j.stream = i.stream and j.pos > i.prev and j.pos < i.pos and j.prev <= i.prev) end as distance from linked i)
 """
@@ -144,13 +184,13 @@ def m48g(spark, d):
     return cache.reuse_distance_grid(cache.accesses(located(spark, d), "fp", "system_id"), 64).select("stream", "pos", "unit", "prev", "distance")
 
 
-def _curve_sql(unit: str, mode: str) -> str:
+def _curve_sql(unit: str, mode: str, stream: str = "system_id", k: int = 1, warm: bool = True) -> str:
     new = "first_ref" if mode == "write" else "false"
-    sizes = ", ".join(f"({s})" for s in SIZES)
-    return _accesses_sql(unit) + f""", last as (select dist.* from dist join (select stream, max("interval") as "interval" from dist group by 1) using (stream, "interval")
+    sizes = ", ".join(f"({s})" for s in sorted({max(1, s // k) for s in SIZES}))
+    return _accesses_sql(unit, stream, k) + f""", last as (select * from dist where {'last' if warm else 'true'}
 ), tried as (select *, {new} as new, coalesce(not {new} and distance < c, false) as hit from last, (values {sizes}) t(c)
 ), sums as (select stream, c as cache_units, count(*) as refs, count(*) filter (hit) as hits, count(*) filter (new) as new_misses, count(*) filter (distance is null or distance >= c) as unit_loads from tried group by all)
-select stream, '{mode}' as mode, cache_units::bigint as cache_units, refs, hits, refs - hits - new_misses as dup_misses, new_misses, unit_loads, round(hits / refs, 6) as hit_ratio, round(hits / nullif(refs - new_misses, 0), 6) as duplicates_identified from sums"""
+select stream, '{mode}' as mode, (cache_units * {k})::bigint as cache_units, refs, hits, refs - hits - new_misses as dup_misses, new_misses, unit_loads, round(hits / refs, 6) as hit_ratio, round(hits / nullif(refs - new_misses, 0), 6) as duplicates_identified from sums"""
 
 
 @query("m44_write_lru", _curve_sql("fp", "write"))
@@ -204,7 +244,13 @@ def m53(spark, d):
     return f.withColumn("locality", F.when(F.col("refs") > 1, F.col("locality")))
 
 
-@query("m53_read_amplification")
+@query("m49_no_warm_up", _curve_sql("fp", "write", warm=False))
+def m49(spark, d):
+    """The same curve over the whole trace, with nothing left out as warm-up."""
+    return cache.write_lru(located(spark, d), SIZES, "system_id", warm="none")
+
+
+@query("m53_read_amplification", f"select *, round(unit_loads * {CONTAINER * 4} / (refs * 8192), 6) as read_amplification from ({_curve_sql('container_id', 'read')})")
 def m53a(spark, d):
     return cache.loads(cache.read_locality(located(spark, d), SIZES, "system_id"), CONTAINER * 4)
 
@@ -219,14 +265,20 @@ def m55(spark, d):
     return cache.size_for(cache.read_lru(located(spark, d), SIZES, "system_id"), 0.9)
 
 
-@query("m56_per_stream", f"select stream, max(cache_units) as cache_units, max(hits) as hits from ({_curve_sql('fp', 'write')}) group by 1")
+_NEED = "select stream, min(cache_units) as cache_units from (select *, max(hit_ratio) over (partition by stream) as best from ({curve})) where hit_ratio >= best * 0.9 group by 1"
+
+
+@query("m56_per_stream", "select stream, cache_units, (cache_units * 30)::bigint as memory_bytes, (sum(cache_units * 30) over ())::bigint as all_streams from (" + _NEED.format(curve=_curve_sql("fp", "write")) + ")")
 def m56(spark, d):
-    return cache.write_lru(located(spark, d), SIZES, "system_id").groupBy("stream").agg(F.max("cache_units").alias("cache_units"), F.max("hits").alias("hits"))
+    """Memory of fingerprints that each concurrent stream needs for 90 percent of its best, and of all together."""
+    need = cache.size_for(cache.write_lru(located(spark, d), SIZES, "system_id"), 0.9).select("stream", "cache_units", (F.col("cache_units") * cache.FINGERPRINT_BYTES).alias("memory_bytes"))
+    need = written(need, "memory")
+    return need.crossJoin(F.broadcast(need.agg(F.sum("memory_bytes").alias("all_streams"))))
 
 
-@query("m50_sampled")
+@query("m50_sampled", _curve_sql("fp", "read", "system_id", 8))
 def m50(spark, d):
-    return cache.read_lru(located(spark, d), SIZES, "dataset", k=8)
+    return cache.read_lru(located(spark, d), SIZES, "system_id", k=8)
 
 
 @query("b16_sampled_index")
@@ -295,7 +347,11 @@ def m40(spark, d):
 
 @query("w14_reconstruction")
 def w14(spark, d):
-    return m40(spark, d)
+    """Errors of merging at each target over the datasets of documents, and of conversations: mean, largest, and how many come out lower."""
+    kind = F.when(F.col("dataset") == "email", "email").otherwise("documents").alias("kind")
+    errors = m40(spark, d).groupBy(kind, "target_bytes")
+    size = lambda c: (F.round(F.avg(c), 6).alias(f"{c}_mean"), F.round(F.max(F.abs(F.col(c))), 6).alias(f"{c}_worst"))
+    return errors.agg(F.count("*").alias("datasets"), *size("d_dedup"), *size("d_avg"), F.count_if(F.col("d_dedup") < 0).alias("lower"))
 
 
 @query("w15_unit_sweep")
@@ -342,43 +398,79 @@ def series_trace(spark, d, policy: str = "cut") -> DataFrame:
     native, _ = recipes(series(spark, d))
     t = traces.mark_first(traces.concat(native, ("mtime", "dataset", "file_id", "pos"))).withColumn("interval", F.col("file_id"))
     packed = layout.pristine(t, CONTAINER, REGION, policy)
-    return written(layout.from_snapshot(t, packed).withColumn("one", F.lit(1)), "trace")
+    return written(layout.from_snapshot(t, packed), "trace")
 
 
 UNITS = [1, 4, 16, 64, 256, 1024, 4096]
 
 
+def with_bytes(curves: DataFrame, mode: str) -> DataFrame:
+    """Adds cache_bytes: fingerprints of the unit's chunks on writes, data on reads."""
+    size = {u: cache.unit_bytes(mode, name, CONTAINER // NATIVE, CONTAINER, REGION, NATIVE) for u, name in (("chunk", "fp"), ("region", "region_id"), ("container", "container_id"))}
+    of_unit = reduce(lambda c, kv: c.when(F.col("unit") == kv[0], kv[1]), size.items(), F)
+    return curves.withColumn("cache_bytes", F.col("cache_units") * of_unit)
+
+
+def cropped(curves: DataFrame) -> DataFrame:
+    """Only cache sizes that every unit's curve of a dataset spans."""
+    ends = curves.groupBy("stream", "unit").agg(F.min("cache_bytes").alias("a"), F.max("cache_bytes").alias("b")).groupBy("stream").agg(F.max("a").alias("_low"), F.min("b").alias("_high"))
+    return curves.join(ends, "stream").where(F.col("cache_bytes").between(F.col("_low"), F.col("_high"))).drop("_low", "_high")
+
+
 @query("w16_write_cache")
 def w16(spark, d):
+    """Write hits of every dataset's last backup, chunks against containers, by memory of fingerprints."""
     t = series_trace(spark, d)
-    both = cache.write_lru(t, UNITS, "one").withColumn("unit", F.lit("chunk")).unionByName(cache.write_locality(t, UNITS, "one").withColumn("unit", F.lit("container")))
-    refs = {"chunk": 1, "container": CONTAINER // NATIVE}
-    memory = reduce(lambda c, kv: c.when(F.col("unit") == kv[0], kv[1]), refs.items(), F)
-    return both.withColumn("cache_bytes", F.col("cache_units") * memory * cache.FINGERPRINT_BYTES)
+    both = cache.write_lru(t, UNITS).withColumn("unit", F.lit("chunk")).unionByName(cache.write_locality(t, UNITS).withColumn("unit", F.lit("container")))
+    return with_bytes(both, "write")
 
 
 @query("w17_read_cache")
 def w17(spark, d):
-    """Reads of the last backup: chunks, regions and containers, pristine and after cleaning."""
+    """Reads of the last backup of every dataset: chunks, regions and containers, pristine and after cleaning."""
     t = series_trace(spark, d)
     packed = t.groupBy("fp").agg(F.first("size").alias("size"), F.min("seq").alias("slot"), F.first("container_id").alias("container_id"), F.first("region_id").alias("region_id"))
     cleaned = layout.from_snapshot(t, written(layout.after_gc(packed, t.where("interval >= 3"), 0.9, CONTAINER, REGION), "layout")).where("interval >= 3")
-    parts = [cache.read_lru(t, UNITS, "one").withColumn("unit", F.lit("chunk")).withColumn("layout", F.lit("any"))]
+    parts = [cache.read_lru(t, UNITS).withColumn("unit", F.lit("chunk")).withColumn("layout", F.lit("any"))]
     for name, rows in (("pristine", t), ("cleaned", cleaned)):
-        parts += [cache.read_locality(rows, UNITS, "one", u).withColumn("unit", F.lit(u.removesuffix("_id"))).withColumn("layout", F.lit(name)) for u in ("region_id", "container_id")]
-    sizes = F.when(F.col("unit") == "chunk", NATIVE).when(F.col("unit") == "region", REGION).otherwise(CONTAINER)
-    return reduce(DataFrame.unionByName, parts).withColumn("cache_bytes", F.col("cache_units") * sizes)
+        parts += [cache.read_locality(rows, UNITS, "dataset", u).withColumn("unit", F.lit(u.removesuffix("_id"))).withColumn("layout", F.lit(name)) for u in ("region_id", "container_id")]
+    return with_bytes(reduce(DataFrame.unionByName, parts), "read")
+
+
+def gap(curves: DataFrame, small: str, large: str) -> DataFrame:
+    """Per dataset: cache bytes of two units for 90 percent of the dataset's best ratio, and their distance in orders of magnitude (null: never reached)."""
+    best = curves.groupBy("stream").agg(F.max("hit_ratio").alias("best"))
+    enough = curves.join(best, "stream").where(F.col("hit_ratio") >= F.col("best") * 0.9)
+    need = best.select("stream", "best")
+    for u in (small, large):
+        need = need.join(enough.where(F.col("unit") == u).groupBy("stream").agg(F.min("cache_bytes").alias(f"{u}_bytes")), "stream", "left")
+    return need.withColumn("orders", F.round(F.log10(F.col(f"{large}_bytes") / F.col(f"{small}_bytes")), 6))
+
+
+@query("w16_gap")
+def w16_gap(spark, d):
+    return gap(written(w16(spark, d), "curves"), "container", "chunk")
+
+
+@query("w17_gap")
+def w17_gap(spark, d):
+    return gap(written(w17(spark, d).where("layout in ('any', 'pristine')"), "curves"), "container", "chunk")
 
 
 @query("w18_sampling")
 def w18(spark, d):
+    """Curves of one unit in k against all, per dataset."""
     t = series_trace(spark, d)
-    exact = cache.read_lru(t, UNITS, "one")
-    parts = [accuracy.sampling(exact, cache.read_lru(t, UNITS, "one", k=k)).withColumn("k", F.lit(k)) for k in (1, 2, 4, 8, 16)]
+    exact = written(cache.read_lru(t, UNITS), "exact")
+    parts = [accuracy.sampling(exact, cache.read_lru(t, UNITS, k=k)).withColumn("k", F.lit(k)) for k in (1, 2, 4, 8, 16)]
     return reduce(DataFrame.unionByName, parts)
 
 
-@query("b17_snapshot_vs_packed")
+def _fragments_sql(source: str, layout_name: str, trace_name: str) -> str:
+    return f"select dataset, count(*) as refs, round(count(distinct container_id) / (sum(size) / 1048576), 6) as units_per_mb, round(count(*) / sum((b is null or b <> container_id)::int), 6) as run_length, round(count(*) filter (abs(container_id - b) <= 1) / nullif(count(b), 0), 6) as locality, '{layout_name}' as layout from (select t.dataset, l.container_id, t.size, lag(l.container_id) over (partition by t.dataset order by t.seq) as b from {trace_name} t left join {source} l using (fp)) group by 1"
+
+
+@query("b17_snapshot_vs_packed", PACKED + " " + _fragments_sql("chunks", "snapshot", "cut") + " union all " + _fragments_sql("packed", "packed", "cut"))
 def b17(spark, d):
     t = located(spark, d)
     packed = layout.from_snapshot(t, layout.pristine(t, CONTAINER * 4, REGION * 4))
@@ -386,7 +478,7 @@ def b17(spark, d):
     return part(t, "snapshot").unionByName(part(packed, "packed"))
 
 
-@query("b10_fragmented")
+@query("b10_fragmented", CLEANED + ', late as (select * from cut where "interval" >= 7) ' + _fragments_sql("packed", "pristine", "late") + " union all " + _fragments_sql("cleaned", "cleaned", "late"))
 def b10(spark, d):
     t = located(spark, d)
     packed = written(layout.pristine(t, CONTAINER * 4, REGION * 4), "layout")
@@ -406,10 +498,73 @@ def w10_all(spark, d):
     return distributions.hist_cdf(reduce(DataFrame.unionByName, parts), "r", by=("grouping",))
 
 
-@query("w12_datasets")
+#: The eight stand-ins as SQL: members (dataset, member, bytes).
+MEMBERS_SQL = """select 'homedirs' as dataset, 'd' || doc_id as member, strlen(coalesce(text, '')) as bytes from documents where source in ('src0', 'src1', 'src2', 'src3')
+ union all select 'database1', 'o' || o_orderkey, 40 + o_orderkey % 25 from orders where o_custkey % 5 = 0
+ union all select 'email', 'c' || conv_id, sum(strlen(coalesce(text, ''))) from conversations group by conv_id
+ union all select 'fileservers', 'p' || page_id, strlen(coalesce(html, '')) from pages
+ union all select 'mixed1', 'd' || doc_id, strlen(coalesce(text, '')) from documents where source in ('src4', 'src5', 'src6', 'src7')
+ union all select 'mixed1', 'c' || conv_id, sum(strlen(coalesce(text, ''))) from conversations group by conv_id
+ union all select 'mixed2', 'd' || doc_id, strlen(coalesce(text, '')) from documents where source in ('src8', 'src9', 'src10', 'src11', 'src12', 'src13')
+ union all select 'workstations', 'd' || doc_id, strlen(coalesce(text, '')) from documents where source in ('src14', 'src15', 'src16', 'src17', 'src18', 'src19')
+ union all select 'database2', 's' || s_suppkey, 60 + s_suppkey % 30 from supplier"""
+
+#: The retained references of every dataset, as SQL: what ``backups.retained`` does.
+RETAINED_SQL = "with members as (" + MEMBERS_SQL + "), sets as (select * from (values " + ", ".join(f"('{x.name}', {x.full_days}, {x.between}, {x.full_kept}, {x.between_kept}, {x.edit_pct})" for x in backups.DATASETS) + f""") t(dataset, full_days, between_kind, full_kept, between_kept, edit_pct)
+), days as (select members.*, full_days, between_kind, full_kept, between_kept, day, day > 0 and ('0x' || md5(member || '-' || day)[1:8])::bigint % 1000 < edit_pct as edited from members join sets using (dataset), (select unnest(range(0, {backups.HORIZON})) as day)
+), versions as (select *, coalesce(max(case when edited then day end) over (partition by dataset, member order by day rows unbounded preceding), 0) as version from days
+), kept as (select *, day % full_days = 0 as is_full from versions where (day % full_days = 0 and day >= {backups.HORIZON} - full_kept) or (day % full_days <> 0 and between_kind > 0 and day >= {backups.HORIZON} - between_kept and (between_kind = 2 or edited))
+), refs as (select dataset, day, member, md5(dataset || '/' || member || '/' || version) as fp, bytes + version as size, date '2024-01-01' + day::int as mtime from kept)
+"""
+
+
+def dataset_members(spark, d) -> DataFrame:
+    """The eight stand-ins' members: (dataset, member, bytes)."""
+    bytes_of = lambda c: F.octet_length(F.coalesce(c, F.lit(""))).cast("long")
+    docs = T.table(spark, d, "documents").select("source", F.concat(F.lit("d"), "doc_id").alias("member"), bytes_of(F.col("text")).alias("bytes"))
+    talks = T.table(spark, d, "conversations").groupBy(F.concat(F.lit("c"), "conv_id").alias("member")).agg(F.sum(bytes_of(F.col("text"))).alias("bytes"))
+    name = lambda rows, n: rows.select(F.lit(n).alias("dataset"), "member", F.col("bytes").cast("long").alias("bytes"))
+    from_sources = lambda n, low, high: name(docs.where(F.col("source").isin([f"src{i}" for i in range(low, high + 1)])), n)
+    orders = T.table(spark, d, "orders").where("o_custkey % 5 = 0").select(F.concat(F.lit("o"), "o_orderkey").alias("member"), (40 + F.col("o_orderkey") % 25).alias("bytes"))
+    pages = T.table(spark, d, "pages").select(F.concat(F.lit("p"), "page_id").alias("member"), bytes_of(F.col("html")).alias("bytes"))
+    suppliers = T.table(spark, d, "supplier").select(F.concat(F.lit("s"), "s_suppkey").alias("member"), (60 + F.col("s_suppkey") % 30).alias("bytes"))
+    parts = [
+        from_sources("homedirs", 0, 3), name(orders, "database1"), name(talks, "email"), name(pages, "fileservers"), from_sources("mixed1", 4, 7), name(talks, "mixed1"),
+        from_sources("mixed2", 8, 13), from_sources("workstations", 14, 19), name(suppliers, "database2"),
+    ]
+    return reduce(DataFrame.unionByName, parts)
+
+
+_END = f"date '2024-01-01' + {backups.HORIZON}"
+_SUMMARY_SQL = RETAINED_SQL + f""", chunks as (select dataset, fp, count(*) as n, sum(size) as b, min(size) as one, min(mtime) as born from refs group by all
+), weeks as (select dataset, round(avg(b / one), 6) as week_dedup from (select dataset, week, sum(b)::double as b, sum(one)::double as one from (select dataset, date_trunc('week', mtime) as week, fp, sum(size) as b, min(size) as one from refs group by all) group by all) group by 1
+), ages as (select dataset, min(age) as age from (select dataset, age, sum(w) over (partition by dataset order by age) as run, sum(w) over (partition by dataset) as total from (select dataset, date_diff('day', born, {_END}) as age, sum(one) as w from chunks group by all)) where run * 2 >= total group by 1)
+"""
+
+
+@query("w12_datasets", _SUMMARY_SQL + "select c.dataset, size_bytes, dedup, week_dedup, round(age / 7, 6) as median_age_weeks, class, kind as type, schedule, retention from (select dataset, sum(b)::bigint as size_bytes, round(sum(b) / sum(one), 6) as dedup from chunks group by 1) c join weeks using (dataset) join ages using (dataset) join (values " + ", ".join(f"('{x.name}', '{x.kind}', '{x.content}', '{x.schedule}', '{x.retention}')" for x in backups.DATASETS) + ") t(dataset, class, kind, schedule, retention) using (dataset)")
 def w12(spark, d):
-    native, _ = recipes(series(spark, d))
-    return dedup.dataset_summary(native, F.lit("2024-02-05").cast("date"))
+    """Size, dedup, one-week dedup and median age of the eight stand-ins, with their descriptors."""
+    rows = written(backups.retained(dataset_members(spark, d)), "retained")
+    return dedup.dataset_summary(rows, F.date_add(F.lit("2024-01-01").cast("date"), backups.HORIZON), descriptors=backups.descriptors(spark))
+
+
+@query("w12_weekly_churn", RETAINED_SQL + ", w as (select dataset, min(day) // 7 as week, min(size) as one from refs group by dataset, fp), l as (select dataset, day // 7 as week, sum(size) as logical from refs group by all), p as (select dataset, week, sum(one) as physical from w group by all) select dataset, l.week, logical::bigint as logical_bytes, coalesce(physical, 0)::bigint as new_physical_bytes from l left join p using (dataset, week)")
+def w12_churn(spark, d):
+    """Logical bytes written a week, and those new to the store: churn before and after dedup."""
+    rows = written(backups.retained(dataset_members(spark, d)), "retained")
+    week = F.floor(F.col("day") / 7).alias("week")
+    new = rows.groupBy("dataset", "fp").agg(F.min("day").alias("day"), F.first("size").alias("one")).groupBy("dataset", week).agg(F.sum("one").alias("new_physical_bytes"))
+    return rows.groupBy("dataset", week).agg(F.sum("size").alias("logical_bytes")).join(new, ["dataset", "week"], "left").fillna(0, ["new_physical_bytes"])
+
+
+@query("w05_half_retention", "select i::bigint as weeks, (i * 7)::bigint as retention_days, ((i * 7 + 1) // 2)::bigint as median_age_days from range(2, 13) t(i)")
+def w05_half(spark, d):
+    """Series of known retention, equal writes a day: the median age is half the retention."""
+    from stowage.operators.distributions import weighted_quantile
+
+    days = spark.range(2, 13).select(F.col("id").alias("weeks"), (F.col("id") * 7).alias("retention_days")).withColumn("age", F.explode(F.sequence(F.lit(1).cast("long"), F.col("retention_days"))))
+    return weighted_quantile(days.withColumn("size", F.lit(100)), "age", "size", by=("weeks", "retention_days")).select("weeks", "retention_days", F.col("value").cast("long").alias("median_age_days"))
 
 
 @query("w06_series_churn")
