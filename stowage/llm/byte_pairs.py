@@ -27,7 +27,7 @@ from stowage.plans.durable import written
 _WS = r"\t-\r \x85\xA0  -     　"
 JAVA_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{_WS}\p{{L}}\p{{N}}]+|[{_WS}]+(?![^{_WS}])|[{_WS}]+"
 #: Frequent words are dealt to this many maps; words over LONG bytes merge all places of a rank at once.
-WORD_MAPS, LONG, PLACE_BITS = 1 << 17, 64, 7
+WORD_MAPS, LONG, PLACE_BITS = 1 << 18, 64, 7
 #: Bound of the table of frequent words (of LONG bytes at most), which every task holds; it affects the work, not the ids.
 MAX_FREQUENT, STEPS_PER_OCTAVE = 700_000, 8
 
@@ -151,8 +151,8 @@ def frequent_words(texts: DataFrame, table: RankMap, most: int = MAX_FREQUENT) -
 
 
 def word_map(found: DataFrame) -> Column:
-    """An array of maps from words to ids, dealt by the low bits of xxhash64: one value of bounded size."""
-    dealt = found.groupBy(F.xxhash64("word").bitwiseAND(F.lit(WORD_MAPS - 1)).cast("int").alias("k")).agg(F.collect_list(F.struct("word", "ids")).alias("entries"))
+    """An array of maps from words to ids, dealt by the low bits of their hash: one value of bounded size."""
+    dealt = found.groupBy(F.hash("word").bitwiseAND(F.lit(WORD_MAPS - 1)).alias("k")).agg(F.collect_list(F.struct("word", "ids")).alias("entries"))
     every = found.sparkSession.range(0, WORD_MAPS, 1, 1).select(F.col("id").cast("int").alias("k")).join(dealt, "k", "left")
     rows = F.array_sort(F.collect_list(F.struct("k", F.coalesce("entries", F.array().cast(dealt.schema["entries"].dataType)).alias("entries"))))
     return constant(every.agg(F.transform(rows, lambda x: F.map_from_entries(x["entries"])).alias("maps")))
@@ -166,7 +166,7 @@ def encoded(docs: DataFrame, rank_path: str, most: int = MAX_FREQUENT, text: str
 
     def ids(of_byte: Column, rank) -> Column:
         def of_word(word: Column, maps: Column) -> Column:
-            known = F.try_element_at(F.get(maps, F.xxhash64(word).bitwiseAND(F.lit(WORD_MAPS - 1)).cast("int")), word)
+            known = F.try_element_at(F.get(maps, F.hash(word).bitwiseAND(F.lit(WORD_MAPS - 1))), word)
             return F.coalesce(known, fold(word, of_byte, rank))
 
         return _let(word_map(frequent), lambda maps: F.flatten(F.transform(words(F.col(f"`{text}`")), lambda w: of_word(w, maps))))
