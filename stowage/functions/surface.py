@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import DoubleType, LongType
+from pyspark.sql.types import BinaryType, DoubleType, LongType
 
 from stowage.operators import chunking
 
@@ -34,6 +35,12 @@ def weighted_median(values: pd.Series, weights: pd.Series) -> float:
     return float(rows["v"][rows["w"].cumsum() * 2 >= rows["w"].sum()].iloc[0])
 
 
+@F.pandas_udf(BinaryType())
+def float_bytes(vectors: pd.Series) -> pd.Series:
+    """Vectors as their little-endian 32-bit floats; null for null."""
+    return vectors.map(lambda v: None if v is None else np.asarray(v, "<f4").tobytes())
+
+
 class SweepSizes:
     """Cache sizes from ``low`` to ``high`` in powers of two."""
 

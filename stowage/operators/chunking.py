@@ -49,8 +49,8 @@ def cuts(data: bytes, avg: int, low: int | None = None, high: int | None = None)
 def content_defined(files: DataFrame, content: str, avg: int, low: int | None = None, high: int | None = None, sub_avg: int | None = None) -> DataFrame:
     """RECIPE rows of each file: file columns, pos, offset, size, fp, and sub-chunks as (fp, size) inside each chunk.
 
-    Null content is an empty file, without rows. Files of hundreds of GB arrive
-    as parts of bounded size, each a row with its own file offset column.
+    Null content is an empty file, without rows. A file is one cell, so of 2 GB
+    at most; cuts don't run on from one row to the next.
     """
     keys = [c for c in files.columns if c != content]
 
@@ -93,12 +93,6 @@ def collect(files: DataFrame, content: str, avg: int, sub_avg: int) -> tuple[Dat
     return recipe, chunks.drop("subs"), subs
 
 
-def sub_recipe(recipe: DataFrame, subs: DataFrame) -> DataFrame:
-    """Sub-chunk references in file order, from the recipe and the sub-chunks of unique chunks."""
-    joined = recipe.withColumnRenamed("fp", "parent_fp").drop("size").join(subs, "parent_fp")
-    return joined.withColumn("pos", F.col("pos") * 1_000_000 + F.col("sub_pos")).drop("sub_pos")
-
-
 def fixed(files: DataFrame, content: str, size: int) -> DataFrame:
     """Chunks of one size (the last shorter), in DataFrame functions."""
     data = F.coalesce(F.col(content).cast("binary"), F.lit(b""))

@@ -3,18 +3,22 @@
 The cut that follows a start depends on that start only: it is the highest
 fingerprint among the base chunks that end in [start + min, start + max].
 A range-frame window finds it for every possible start at once; what remains is
-to follow the pointers from each file's head, segment by segment.
+to follow the pointers from each file's head, segment by segment. No window holds
+a whole file: all are cut by segments of bytes, with the rows that a segment's
+starts can reach beyond its end.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 SEGMENT = 1 << 26  # bytes of a file that one task follows
+POSITIONS = 1 << 22  # positions of a recipe without offsets that one task sums
 KEYS = ("dataset", "file_id")
 
 
@@ -26,8 +30,14 @@ def plan_unit(target: int, sub: int = 1024, native: int = 8192) -> str:
 
 
 def offsets(recipe: DataFrame) -> DataFrame:
-    """Adds end, the offset after each base chunk of its file."""
-    return recipe.withColumn("end", F.sum("size").over(Window.partitionBy(*KEYS).orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)))
+    """Adds end, the offset after each base chunk of its file: from the chunk's offset, or by sums over blocks of positions."""
+    if "offset" in recipe.columns:
+        return recipe.withColumn("end", (F.col("offset") + F.col("size")).cast("long"))
+    rows = recipe.withColumn("_b", F.floor(F.col("pos") / POSITIONS))
+    before = Window.partitionBy(*KEYS).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
+    blocks = rows.groupBy(*KEYS, "_b").agg(F.sum("size").alias("_s")).select(*KEYS, "_b", F.coalesce(F.sum("_s").over(before), F.lit(0)).alias("_o"))
+    inside = F.sum("size").over(Window.partitionBy(*KEYS, "_b").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0))
+    return rows.withColumn("_i", inside).join(blocks, [*KEYS, "_b"]).withColumn("end", (F.col("_o") + F.col("_i")).cast("long")).drop("_b", "_i", "_o")
 
 
 def _preference(select: str, fp: Column, end: Column, target: int, start: Column) -> Column:
@@ -41,62 +51,65 @@ def _preference(select: str, fp: Column, end: Column, target: int, start: Column
     raise ValueError(select)
 
 
-def next_pointer(recipe: DataFrame, target: int, low: int | None = None, high: int | None = None, candidates: str = "inclusive", select: str = "max_fp", within_parent: bool = False) -> DataFrame:
+def next_pointer(recipe: DataFrame, target: int, low: int | None = None, high: int | None = None, candidates: str = "inclusive", select: str = "max_fp", segment: int = SEGMENT) -> DataFrame:
     """(file, at, next) for every possible start ``at``: 0 and each base end but the last."""
     low, high = low or target // 2, high or target + target // 2
-    keys = (*KEYS, "parent_fp") if within_parent else KEYS
-    rows = offsets(recipe).select(*{k: None for k in keys}, "fp", "end", F.lit(False).alias("head"))
-    starts = rows.select(*keys).distinct() if not within_parent else None
-    if within_parent:
-        raise ValueError("group by the parent as file_id instead: see merge")
-    heads = starts.withColumn("fp", F.lit(None).cast("string")).withColumn("end", F.lit(0).cast("long")).withColumn("head", F.lit(True))
-    both = rows.unionByName(heads)
-    w = Window.partitionBy(*keys).orderBy("end")
+    rows = offsets(recipe).select(*KEYS, "fp", "size", "end", F.lit(True).alias("chunk"))
+    heads = rows.select(*KEYS).distinct().select(*KEYS, F.lit(None).cast("string").alias("fp"), F.lit(0).cast("long").alias("size"), F.lit(0).cast("long").alias("end"), F.lit(False).alias("chunk"))
+    # A chunk is copied to every segment with starts that it can end: those high bytes before, or a whole large chunk before.
+    own = F.floor(F.col("end") / segment)
+    reach = F.least(F.col("end") - high, F.col("end") - F.col("size") - low)
+    first = F.when(F.col("chunk"), F.floor(F.greatest(reach, F.lit(0)) / segment)).otherwise(own)
+    both = rows.unionByName(heads).withColumn("_own", own).withColumn("seg", F.explode(F.sequence(F.least(first, own), own)))
+    w = Window.partitionBy(*KEYS, "seg").orderBy("end")
     frame = w.rangeBetween(low, high)
+    of_chunks = lambda c: F.when(F.col("chunk"), c)
     if select == "min_fp":
-        best = F.min(F.struct(F.col("fp").alias("k"), F.col("end").alias("e"))).over(frame)["e"]
+        best = F.min(of_chunks(F.struct(F.col("fp").alias("k"), F.col("end").alias("e")))).over(frame)["e"]
     elif select == "closest_to_target":
-        inner, outer = F.max("end").over(w.rangeBetween(low, target)), F.min("end").over(w.rangeBetween(target, high))
+        inner, outer = F.max(of_chunks(F.col("end"))).over(w.rangeBetween(low, target)), F.min(of_chunks(F.col("end"))).over(w.rangeBetween(target, high))
         best = F.when(outer.isNull() | (F.col("end") + target - inner <= outer - F.col("end") - target), inner).otherwise(outer)
     else:
-        best = -F.max(_preference(select, F.col("fp"), F.col("end"), target, F.col("end"))).over(frame)["e"]
-    beyond = F.min("end").over(w.rangeBetween(low, Window.unboundedFollowing))
-    last = F.max("end").over(Window.partitionBy(*keys))
+        best = -F.max(of_chunks(_preference(select, F.col("fp"), F.col("end"), target, F.col("end")))).over(frame)["e"]
+    beyond = F.min(of_chunks(F.col("end"))).over(w.rangeBetween(low, Window.unboundedFollowing))
+    found = both.withColumns({"best": best, "reach": beyond}).where(F.col("seg") == F.col("_own")).select(*KEYS, F.col("end").alias("at"), "seg", "best", "reach")
     if candidates == "exclusive":  # the chunk that reaches the minimum is no candidate unless it is the only one
-        return _exclusive(both, keys, low, high, beyond, last)
-    # A file's end takes what is below the minimum; a chunk beyond the maximum is taken whole.
-    target_end = F.when(last - F.col("end") <= high, F.when(last - F.col("end") < low, last).otherwise(F.coalesce(best, last))).otherwise(F.coalesce(best, beyond, last))
-    return both.select(*keys, F.col("end").alias("at"), target_end.alias("next"), last.alias("last")).where("at < last").drop("last")
+        found = _exclusive(found.drop("best"), rows, high)
+    pointed = found.select(*KEYS, "at", F.coalesce("best", "reach").alias("next"))
+    # Nothing ends the minimum or more after a start: what is left of the file is its last unit.
+    lasts = rows.groupBy(*KEYS).agg(F.max("end").alias("last"))
+    tails = pointed.where("next is null").join(lasts, list(KEYS)).where("at < last").select(*KEYS, "at", F.col("last").alias("next"))
+    return pointed.where("next is not null").unionByName(tails)
 
 
-def _exclusive(both: DataFrame, keys, low: int, high: int, beyond: Column, last: Column) -> DataFrame:
-    reached = both.withColumn("reach", beyond).withColumn("last", last)
-    points = both.where("not head").select(*keys, F.col("end").alias("e"), "fp")
-    near = reached.select(*keys, F.col("end").alias("at"), "reach", "last")
-    # An interval join inside each file: bucketed by the span of the maximum.
-    left = near.withColumn("b", F.explode(F.array(F.floor(F.col("at") / high), F.floor(F.col("at") / high) + 1)))
-    joined = left.join(points.withColumn("b", F.floor(F.col("e") / high)), [*keys, "b"]).where((F.col("e") > F.col("reach")) & (F.col("e") <= F.col("at") + high))
-    best = joined.groupBy(*keys, "at").agg((-F.max(F.struct(F.col("fp").alias("k"), (-F.col("e")).alias("e")))["e"]).alias("best"))
-    return near.join(best, [*keys, "at"], "left").where("at < last").select(*keys, "at", F.coalesce("best", "reach", "last").alias("next"))
+def _exclusive(starts: DataFrame, rows: DataFrame, high: int) -> DataFrame:
+    """Starts with the best end after their reach: an interval join inside each file, bucketed by the span of the maximum."""
+    points = rows.select(*KEYS, F.col("end").alias("e"), "fp").withColumn("b", F.floor(F.col("e") / high))
+    near = starts.withColumn("b", F.explode(F.array(F.floor(F.col("at") / high), F.floor(F.col("at") / high) + 1)))
+    joined = near.join(points, [*KEYS, "b"]).where((F.col("e") > F.col("reach")) & (F.col("e") <= F.col("at") + high))
+    best = joined.groupBy(*KEYS, "at").agg((-F.max(F.struct(F.col("fp").alias("k"), (-F.col("e")).alias("e")))["e"]).alias("best"))
+    return starts.join(best, [*KEYS, "at"], "left")
 
 
-def walk(pointers: DataFrame, high: int, segment: int = SEGMENT) -> DataFrame:
+def walk(pointers: DataFrame, segment: int = SEGMENT) -> DataFrame:
     """The cuts (file, start, end) reached from each file's head.
 
-    Files are cut into segments. Each segment maps its possible entries (the
-    starts within ``high`` bytes of its begin) to exits; the maps of a file are
+    Files are cut into segments. Each segment maps its possible entries (the ends
+    of pointers that begin in an earlier one) to exits; the maps of a file are
     composed, then each segment is followed once from its true entry.
     """
     keyed = pointers.withColumn("seg", F.floor(F.col("at") / segment))
     kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in pointers.schema if f.name in KEYS)
 
     def exits(pdf: pd.DataFrame) -> pd.DataFrame:
-        begin = int(pdf["seg"].iloc[0]) * segment
+        end = (int(pdf["seg"].iloc[0]) + 1) * segment
+        pdf = pdf.sort_values("at", ascending=False)
         to: dict[int, int] = {}
-        for at, nxt in sorted(zip(pdf["at"], pdf["next"]), reverse=True):
-            to[at] = to.get(nxt, nxt) if nxt < begin + segment else nxt
-        reach = begin + max(high, 1)
-        rows = [(a, e) for a, e in to.items() if a <= reach or begin == 0 and a == 0]
+        rows = []
+        for at, nxt, entered in zip(pdf["at"], pdf["next"], pdf["entered"]):
+            to[at] = to.get(nxt, nxt) if nxt < end else nxt
+            if entered or at == 0:
+                rows.append((at, to[at]))
         first = pdf.iloc[0]
         return pd.DataFrame({"dataset": first["dataset"], "file_id": first["file_id"], "at": [r[0] for r in rows], "exit": [r[1] for r in rows]})
 
@@ -109,48 +122,65 @@ def walk(pointers: DataFrame, high: int, segment: int = SEGMENT) -> DataFrame:
 
     # Only files of several segments need maps: every file's first segment is entered at 0.
     long = keyed.where("seg > 0").select(*KEYS).distinct()
-    maps = keyed.join(long, list(KEYS), "left_semi").groupBy(*KEYS, "seg").applyInPandas(exits, f"{kinds}, at long, exit long")
+    over = keyed.join(long, list(KEYS), "left_semi")
+    entered = over.select(*KEYS, F.floor(F.col("next") / segment).alias("to"), F.col("next").alias("at"), "seg").where("to > seg").select(*KEYS, F.col("to").alias("seg"), "at", F.lit(True).alias("entered")).distinct()
+    over = over.join(entered, [*KEYS, "seg", "at"], "left").withColumn("entered", F.coalesce("entered", F.lit(False)))
+    maps = over.groupBy(*KEYS, "seg").applyInPandas(exits, f"{kinds}, at long, exit long")
     starts = maps.groupBy(*KEYS).applyInPandas(entries, f"{kinds}, entry long").withColumn("seg", F.floor(F.col("entry") / segment)).where("seg > 0")
 
     def follow(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        # Rows come in the order of their offsets, so following pointers is one scan with one number of state.
+        # Rows come in the order of their offsets: each unit is one search, and the state one number.
         key, cur = None, 0
         for pdf in parts:
+            if not len(pdf):
+                continue
+            at, to = pdf["at"].to_numpy(), pdf["next"].to_numpy()
+            names = pdf[["dataset", "file_id", "seg"]]
+            begins = np.flatnonzero(np.r_[True, (names.iloc[1:].to_numpy() != names.iloc[:-1].to_numpy()).any(axis=1)])
             keep = []
-            for row in zip(pdf["dataset"], pdf["file_id"], pdf["seg"], pdf["at"], pdf["next"], pdf["entry"]):
-                if row[:3] != key:
-                    key, cur = row[:3], row[5]
-                keep.append(row[3] == cur)
-                if keep[-1]:
-                    cur = row[4]
-            yield pdf.loc[keep, ["dataset", "file_id", "at", "next"]].rename(columns={"at": "start", "next": "end"})
+            for begin, end in zip(begins, np.r_[begins[1:], len(pdf)]):
+                mine = tuple(names.iloc[begin])
+                if mine != key:
+                    key, cur = mine, pdf["entry"].iloc[begin]
+                i = begin + int(np.searchsorted(at[begin:end], cur))
+                while i < end and at[i] == cur:
+                    keep.append(i)
+                    cur = to[i]
+                    i += int(np.searchsorted(at[i:end], cur))
+            yield pdf.iloc[keep][["dataset", "file_id", "at", "next"]].rename(columns={"at": "start", "next": "end"})
 
     entered = keyed.join(starts, [*KEYS, "seg"], "left").withColumn("entry", F.when(F.col("seg") == 0, 0).otherwise(F.col("entry"))).where("entry is not null")
     ordered = entered.repartition(*KEYS, "seg").sortWithinPartitions(*KEYS, "seg", "at").select("dataset", "file_id", "seg", "at", "next", "entry")
     return ordered.mapInPandas(follow, f"{kinds}, start long, end long")
 
 
-def emit(recipe: DataFrame, cuts: DataFrame) -> DataFrame:
-    """MCHUNK rows: each unit's bounds, members, and SHA-1 over its members' fingerprints in order."""
-    base = offsets(recipe)
-    marks = base.join(cuts.select(*KEYS, "end", F.lit(1).alias("cut")), [*KEYS, "end"], "left")
-    before = Window.partitionBy(*KEYS).orderBy("end").rowsBetween(Window.unboundedPreceding, -1)
-    unit = marks.withColumn("mpos", F.coalesce(F.sum("cut").over(before), F.lit(0)))
+def emit(recipe: DataFrame, cuts: DataFrame, segment: int = SEGMENT) -> DataFrame:
+    """MCHUNK rows: each unit's bounds, members, and SHA-1 over its members' fingerprints in order; pos is the unit's start."""
+    marks = offsets(recipe).join(cuts.select(*KEYS, "end", F.lit(True).alias("cut")), [*KEYS, "end"], "left").withColumn("seg", F.floor(F.col("end") / segment))
+    at_cut = F.when(F.col("cut"), F.col("end"))
+    # The unit's end is the next cut: in the chunk's segment, or the first of a later one.
+    ahead = Window.partitionBy(*KEYS).orderBy("seg").rowsBetween(1, Window.unboundedFollowing)
+    later = marks.groupBy(*KEYS, "seg").agg(F.min(at_cut).alias("_f")).select(*KEYS, "seg", F.min("_f").over(ahead).alias("_later"))
+    here = F.min(at_cut).over(Window.partitionBy(*KEYS, "seg").orderBy("end").rowsBetween(0, Window.unboundedFollowing))
+    unit = marks.withColumn("_here", here).join(later, [*KEYS, "seg"]).withColumn("unit", F.coalesce("_here", "_later"))
     members = F.transform(F.array_sort(F.collect_list(F.struct("end", "fp"))), lambda x: x["fp"])
-    rows = unit.groupBy(*KEYS, "mpos").agg(F.max("end").alias("end"), F.sum("size").alias("size"), F.count("*").alias("n_members"), F.sha1(F.array_join(members, "")).alias("fp"))
-    return rows.select(*KEYS, F.col("mpos").alias("pos"), (F.col("end") - F.col("size")).alias("start"), "end", "size", "n_members", "fp")
+    rows = unit.groupBy(*KEYS, F.col("unit").alias("end")).agg(F.sum("size").alias("size"), F.count("*").alias("n_members"), F.sha1(F.array_join(members, "")).alias("fp"))
+    start = F.col("end") - F.col("size")
+    return rows.select(*KEYS, start.alias("pos"), start.alias("start"), "end", "size", "n_members", "fp")
 
 
 def merge(recipe: DataFrame, target: int, low: int | None = None, high: int | None = None, candidates: str = "inclusive", select: str = "max_fp", within_parent: bool = False, segment: int = SEGMENT) -> DataFrame:
-    """Units of about ``target`` bytes from base chunks (dataset, file_id, pos, size, fp).
+    """Units of about ``target`` bytes from base chunks (dataset, file_id, pos, size, fp, and offset where known).
 
     ``within_parent`` keeps units inside native chunks: it needs parent_pos.
     """
-    rows = recipe.select(*KEYS, "pos", F.col("size").cast("long").alias("size"), "fp") if not within_parent else recipe.select(
-        "dataset", F.concat_ws("/", "file_id", "parent_pos").alias("file_id"), "pos", F.col("size").cast("long").alias("size"), "fp"
-    )
-    pointers = next_pointer(rows, target, low, high, candidates, select)
-    return emit(rows, walk(pointers, high or target + target // 2, segment))
+    size = F.col("size").cast("long").alias("size")
+    if within_parent:
+        rows = recipe.select("dataset", F.concat_ws("/", "file_id", "parent_pos").alias("file_id"), "pos", size, "fp")
+    else:
+        rows = recipe.select(*KEYS, "pos", size, "fp", *[c for c in recipe.columns if c == "offset"])
+    pointers = next_pointer(rows, target, low, high, candidates, select, segment)
+    return emit(rows, walk(pointers, segment), segment)
 
 
 def merge_fixed_count(recipe: DataFrame, k: int) -> DataFrame:
@@ -160,18 +190,25 @@ def merge_fixed_count(recipe: DataFrame, k: int) -> DataFrame:
     return unit.groupBy(*KEYS, "mpos").agg(F.sum("size").cast("long").alias("size"), F.count("*").alias("n_members"), F.sha1(F.array_join(members, "")).alias("fp")).withColumnRenamed("mpos", "pos")
 
 
-def adaptive(recipe: DataFrame, small: DataFrame, large: DataFrame) -> DataFrame:
+def adaptive(recipe: DataFrame, small: DataFrame, large: DataFrame, bucket: int = 1 << 20) -> DataFrame:
     """Large units, but small ones inside large units that border a change between new and repeated data.
 
-    ``small`` and ``large`` are MCHUNK rows of the same files, with seq for the global order.
+    ``small`` and ``large`` are MCHUNK rows of the same files, with seq for the
+    global order. Overlaps are found by buckets of bytes, neighbours by their bounds.
     """
     first = large.groupBy("fp").agg(F.min("seq").alias("first_seq"))
     marked = large.join(first, "fp").withColumn("new", F.col("seq") == F.col("first_seq"))
-    w = Window.partitionBy(*KEYS).orderBy("pos")
-    edge = F.col("new") & (F.coalesce(~F.lag("new").over(w), F.lit(False)) | F.coalesce(~F.lead("new").over(w), F.lit(False)))
-    marked = marked.withColumn("edge", edge)
+    before = marked.select(*KEYS, F.col("end").alias("start"), F.col("new").alias("_before"))
+    after = marked.select(*KEYS, F.col("start").alias("end"), F.col("new").alias("_after"))
+    sides = marked.join(before, [*KEYS, "start"], "left").join(after, [*KEYS, "end"], "left")
+    edge = F.col("new") & (F.coalesce(~F.col("_before"), F.lit(False)) | F.coalesce(~F.col("_after"), F.lit(False)))
+    marked = sides.withColumn("edge", edge)
     kept = marked.where("not edge").select(*KEYS, "start", "end", "size", "fp")
-    inside = small.alias("s").join(marked.where("edge").alias("l"), [*KEYS]).where("s.start < l.end and s.end > l.start")
-    # Small units that overlap an edge unit; bytes outside it are counted by neither twice nor lost: they are clipped.
-    clip = F.least("s.end", "l.end") - F.greatest("s.start", "l.start")
-    return kept.unionByName(inside.select(*KEYS, F.greatest("s.start", "l.start").alias("start"), F.least("s.end", "l.end").alias("end"), clip.alias("size"), F.when(clip == F.col("s.size"), F.col("s.fp")).otherwise(F.sha1(F.concat_ws("-", F.col("s.fp"), clip))).alias("fp")))
+    in_buckets = lambda rows: rows.withColumn("_b", F.explode(F.sequence(F.floor(F.col("start") / bucket), F.floor((F.col("end") - 1) / bucket))))
+    s, e = in_buckets(small.where("size > 0")).alias("s"), in_buckets(marked.where("edge and size > 0")).alias("l")
+    low, high = F.greatest("s.start", "l.start"), F.least("s.end", "l.end")
+    # A pair that shares several buckets counts in the one where its overlap begins.
+    inside = s.join(e, [*KEYS, "_b"]).where((low < high) & (F.floor(low / bucket) == F.col("_b")))
+    # Small units that overlap an edge unit are clipped: no byte counts twice or gets lost.
+    clip = high - low
+    return kept.unionByName(inside.select(*KEYS, low.alias("start"), high.alias("end"), clip.alias("size"), F.when(clip == F.col("s.size"), F.col("s.fp")).otherwise(F.sha1(F.concat_ws("-", F.col("s.fp"), clip))).alias("fp")))

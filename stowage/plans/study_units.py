@@ -7,9 +7,11 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from stowage.functions import surface
 from stowage.operators import accuracy, backups, cache, chunking, compress, dedup, distributions, fleet, layout, mchunk, overhead, traces
 from stowage.plans.durable import written
 from stowage.plans.registry import query
+from stowage.plans.rules import BROADCAST_BYTES, choose_join, plan_bytes
 from stowage.plans.study_fleet import INTERVALS, trace
 from stowage.sources import tables as T
 from stowage.sources.tables import SQL
@@ -88,7 +90,7 @@ def m39(spark, d):
 
 def database_sweep(spark, d) -> DataFrame:
     """The order lines at every power of two from 1 KB to 1 MB; they have no sub-chunks, so units below 8 KB only join smaller chunks."""
-    base = written(T.recipe_lines(spark, d).select("dataset", "file_id", "pos", "size", "fp"), "recipe")
+    base = written(T.recipe_lines(spark, d).select("dataset", "file_id", "pos", "offset", "size", "fp"), "recipe")
     return accuracy.unit_sweep(base, base, [1024 << i for i in range(11)], 8192, 8192)
 
 
@@ -333,8 +335,10 @@ def series(spark, d, generations: int = 5, edit_pct: int = 10) -> DataFrame:
 def recipes(files: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Native and sub-chunk recipes of backup files, in file order."""
     rows = written(chunking.content_defined(files, "content", NATIVE, sub_avg=SUB), "recipe")
-    subs = rows.select("dataset", "file_id", "mtime", F.col("pos").alias("parent_pos"), F.posexplode("subs").alias("sub", "s"))
-    subs = subs.select("dataset", "file_id", "mtime", (F.col("parent_pos") * 1_000_000 + F.col("sub")).alias("pos"), "parent_pos", F.col("s.size").alias("size"), F.col("s.fp").alias("fp"))
+    # Offsets of sub-chunks: their parent's, and the sizes before them inside it (a handful).
+    before = F.aggregate(F.slice("subs", 1, F.col("sub")), F.lit(0).cast("long"), lambda a, x: a + x["size"])
+    subs = rows.select("dataset", "file_id", "mtime", F.col("pos").alias("parent_pos"), F.col("offset").alias("parent_offset"), "subs", F.posexplode("subs").alias("sub", "s"))
+    subs = subs.select("dataset", "file_id", "mtime", (F.col("parent_pos") * 1_000_000 + F.col("sub")).alias("pos"), "parent_pos", (F.col("parent_offset") + before).alias("offset"), F.col("s.size").alias("size"), F.col("s.fp").alias("fp"))
     return rows.drop("subs"), subs
 
 
@@ -583,7 +587,7 @@ def contents(spark, d) -> DataFrame:
     docs = T.table(spark, d, "documents").select(F.lit("documents").alias("dataset"), F.col("doc_id").alias("at"), F.col("text").cast("binary").alias("content"))
     pages = T.table(spark, d, "pages").select(F.lit("pages").alias("dataset"), F.col("page_id").alias("at"), F.col("html").cast("binary").alias("content"))
     talk = T.table(spark, d, "conversations").select(F.lit("conversations").alias("dataset"), (F.col("conv_id") * 1000 + F.col("turn")).alias("at"), F.col("text").cast("binary").alias("content"))
-    packed = F.unhex(F.array_join(F.transform("embedding", lambda x: F.lpad(F.hex((x * 1e9).cast("long") % 2147483648), 8, "0")), ""))
+    packed = surface.float_bytes("embedding")
     vectors = T.table(spark, d, "embeddings").select(F.lit("embeddings").alias("dataset"), F.col("vec_id").alias("at"), packed.alias("content"))
     rows = docs.unionByName(pages).unionByName(talk).unionByName(vectors).where("content is not null")
     return rows.groupBy("dataset", F.sha1("content").alias("fp")).agg(F.min("at").alias("at"), F.first("content").alias("content")).withColumn("size", F.octet_length("content").cast("long"))
@@ -608,10 +612,17 @@ def w11(spark, d):
 @query("w21_planted", "with p as (select item_id, text from benchmark where length(text) > 0) select coalesce(quality, -1)::int as quality, count(*) as documents, count(*) filter (hit) as planted from (select d.doc_id, quality, exists (select 1 from p where contains(d.text, p.text)) as hit from documents d left join (select doc_id, max(quality) as quality from labels group by 1) using (doc_id)) group by 1")
 def w21(spark, d):
     """Documents that hold a benchmark passage whole, by quality label."""
-    passages = T.table(spark, d, "benchmark").where(F.length("text") > 0).select("item_id", "text")
+    passages = T.table(spark, d, "benchmark").where(F.length("text") > 0).select("item_id", F.col("text").alias("p"))
     docs = T.table(spark, d, "documents").select("doc_id", F.col("text").alias("t"))
-    # The benchmark is a fixed list of passages; one row carries it to all tasks.
-    grams = docs.crossJoin(F.broadcast(passages.agg(F.collect_list("text").alias("all"))))
-    hit = grams.select("doc_id", F.exists("all", lambda p: F.contains(F.col("t"), p)).alias("hit"))
+    # A document that holds a passage holds all its words but the outer two whole: the longest is the join's key.
+    inner = F.slice(F.split("p", " "), 2, F.greatest(F.size(F.split("p", " ")) - 2, F.lit(0)))
+    anchored = passages.withColumn("word", F.array_max(F.transform(inner, lambda x: F.struct(F.length(x).alias("n"), x.alias("w"))))["w"])
+    holding = docs.select("*", F.explode(F.array_distinct(F.split("t", " "))).alias("word"))
+    found = choose_join(holding, anchored.where("word <> ''"), "word").where(F.contains("t", "p")).select("doc_id")
+    # Passages of one or two words have no inner word; each is looked for in every text.
+    short = anchored.where("word is null or word = ''").select("p")
+    if not short.isEmpty():
+        found = found.unionByName(docs.join(F.broadcast(short) if plan_bytes(short) <= BROADCAST_BYTES else short, F.contains("t", "p")).select("doc_id"))
+    hit = docs.select("doc_id").join(found.distinct().withColumn("hit", F.lit(True)), "doc_id", "left").withColumn("hit", F.coalesce("hit", F.lit(False)))
     labels = T.table(spark, d, "labels").groupBy("doc_id").agg(F.max("quality").alias("quality"))
     return hit.join(labels, "doc_id", "left").groupBy(F.coalesce("quality", F.lit(-1)).cast("int").alias("quality")).agg(F.count("*").alias("documents"), F.count_if("hit").alias("planted"))
