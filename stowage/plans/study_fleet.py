@@ -128,7 +128,10 @@ def m12(spark, d):
     return distributions.weighted_quantile(T.fleet_files(spark, d), "size_bytes", "size_bytes", by=("dir",))
 
 
-@query("m12_weighted_quantile_approx")
+_BUCKETS = "select dir, case when floor(size_bytes) < 1 then -1 else length(bin(size_bytes)) - 1 end as b, sum(size_bytes) as w, min(size_bytes) as lo, max(size_bytes) as hi from files where size_bytes > 0 group by all"
+
+
+@query("m12_weighted_quantile_approx", SQL + "select dir, arg_min(lo + (hi - lo) * (total * 0.5::double - run + w) / w, b)::double as value from (select *, sum(w) over (partition by dir order by b) as run, sum(w) over (partition by dir) as total from (" + _BUCKETS + ")) where run >= total * 0.5 group by 1")
 def m12a(spark, d):
     return distributions.weighted_quantile(T.fleet_files(spark, d), "size_bytes", "size_bytes", by=("dir",), exact=False)
 
@@ -257,6 +260,14 @@ def m27h(spark, d):
     return dedup.ratio_approx(T.recipe_lines(spark, d))
 
 
+@query("m27a_hll_error", SQL + "select count(*) as refs, count(distinct fp) as uniques, true as within_3_percent from recipe_part")
+def m27e(spark, d):
+    """The sketch's count against the exact one."""
+    exact = dedup.ratio(T.recipe_lines(spark, d)).select("refs", F.col("uniques").alias("exact"))
+    near = F.abs(F.col("uniques") / F.col("exact") - 1) <= 0.03
+    return dedup.ratio_approx(T.recipe_lines(spark, d)).join(exact, "refs").select("refs", F.col("exact").alias("uniques"), near.alias("within_3_percent"))
+
+
 @query("m27a_ratio_sample", ratio_sql(source="(select * from recipe_part where ('0x' || md5(fp)[1:8])::bigint % 8 = 0)"))
 def m27s(spark, d):
     return dedup.ratio_approx(T.recipe_lines(spark, d), "sample")

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from stowage.functions import surface
@@ -318,12 +318,21 @@ def m03(spark, d):
     return count(recipe, "recipe").unionByName(count(chunks, "chunks")).unionByName(count(subs, "subs"))
 
 
-@query("m37_subchunks")
+@query("m37_subchunks", "select doc_id as file_id, strlen(text)::bigint as bytes, strlen(text)::bigint as sub_bytes, true as inside from documents where strlen(text) > 0")
 def m37(spark, d):
-    """Sub-chunk bytes against their parents': the two must agree."""
-    _, chunks, subs = chunking.collect(document_files(spark, d), "content", NATIVE, SUB)
-    sums = subs.groupBy(F.col("parent_fp").alias("fp")).agg(F.sum("size").alias("sub_bytes"), F.count("*").alias("n"))
-    return chunks.join(sums, "fp").agg(F.count("*").alias("chunks"), F.sum("n").alias("subs"), F.sum("size").alias("bytes"), F.sum("sub_bytes").alias("sub_bytes"))
+    """Per file: bytes of its chunks and of their sub-chunks, which stay inside them."""
+    rows = chunking.content_defined(document_files(spark, d).drop("dataset"), "content", NATIVE, sub_avg=SUB)
+    inside = F.aggregate("subs", F.lit(0).cast("long"), lambda a, x: a + x["size"])
+    return rows.groupBy("file_id").agg(F.sum("size").alias("bytes"), F.sum(inside).alias("sub_bytes"), F.bool_and(inside == F.col("size")).alias("inside"))
+
+
+@query("m36_chunks_cover", f"select doc_id as file_id, strlen(text)::bigint as bytes, true as bounded from documents where strlen(text) > 0")
+def m36c(spark, d):
+    """Per file: chunks are consecutive, and all but the last between half and one and a half of the target."""
+    rows = chunking.content_defined(document_files(spark, d).drop("dataset"), "content", NATIVE)
+    sound = (F.col("size") <= NATIVE + NATIVE // 2) & ((F.col("size") >= NATIVE // 2) | (F.col("offset") + F.col("size") == F.col("total")))
+    total = rows.groupBy("file_id").agg(F.sum("size").alias("total"))
+    return rows.join(total, "file_id").groupBy("file_id").agg(F.sum("size").alias("bytes"), F.bool_and(sound).alias("bounded"))
 
 
 def series(spark, d, generations: int = 5, edit_pct: int = 10) -> DataFrame:
@@ -571,14 +580,15 @@ def w05_half(spark, d):
     return weighted_quantile(days.withColumn("size", F.lit(100)), "age", "size", by=("weeks", "retention_days")).select("weeks", "retention_days", F.col("value").cast("long").alias("median_age_days"))
 
 
-@query("w06_series_churn")
+_EDITED = "('0x' || md5(member || '-' || g)[1:8])::bigint % 100 < 10"
+
+
+@query("w06_series_churn", "with members as (select source as dataset, doc_id as member, strlen(coalesce(text, '')) as bytes from documents union all select 'email', conv_id, strlen(string_agg(text, chr(10) order by turn, text)) from conversations group by conv_id), " + f"gens as (select *, case when g > 0 and {_EDITED} then length('<' || member || '.' || g || '>') else 0 end as more from members, (select unnest(range(0, 5)) as g)), grown as (select dataset, g, bytes + sum(more) over (partition by dataset, member order by g) as size from gens), w as (select dataset, g as gen, sum(size)::bigint as written from grown group by all), f as (select w.*, coalesce(p.written, 0)::bigint as freed from w left join w p on p.dataset = w.dataset and p.gen = w.gen - 3), s as (select *, sum(written) over (partition by dataset order by gen rows between unbounded preceding and 1 preceding) - coalesce(sum(freed) over (partition by dataset order by gen rows between unbounded preceding and 1 preceding), 0) as stock from f) select dataset, gen, written, freed, round(freed / nullif(stock::double, 0.0), 6) as churn from s")
 def w06s(spark, d):
     """Freed share per generation of a series kept three generations, logical bytes."""
     e = backups.expire(series(spark, d), 3)
-    from pyspark.sql import Window
-
-    w = Window.partitionBy("dataset").orderBy("gen")
-    stock = F.sum("written").over(w.rowsBetween(Window.unboundedPreceding, -1)) - F.coalesce(F.sum("freed").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    w = Window.partitionBy("dataset").orderBy("gen").rowsBetween(Window.unboundedPreceding, -1)
+    stock = F.sum("written").over(w) - F.coalesce(F.sum("freed").over(w), F.lit(0))
     return e.withColumn("stock", stock).select("dataset", "gen", "written", "freed", fleet.share(F.col("freed"), F.col("stock")).alias("churn"))
 
 
