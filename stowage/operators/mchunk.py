@@ -52,55 +52,92 @@ def _preference(select: str, fp: Column, end: Column, target: int, start: Column
 
 
 def next_pointer(recipe: DataFrame, target: int, low: int | None = None, high: int | None = None, candidates: str = "inclusive", select: str = "max_fp", segment: int = SEGMENT) -> DataFrame:
-    """(file, at, next) for every possible start ``at``: 0 and each base end but the last."""
+    """(file, seg, at, next, size, fp) for every possible start ``at``: 0, and each base end with its chunk.
+
+    ``next`` is -1 where nothing ends the minimum or more after a start: what is
+    left of the file is its last unit. One shuffle, by (file, segment).
+    """
     low, high = low or target // 2, high or target + target // 2
-    rows = offsets(recipe).select(*KEYS, "fp", "size", "end", F.lit(True).alias("chunk"))
-    heads = rows.select(*KEYS).distinct().select(*KEYS, F.lit(None).cast("string").alias("fp"), F.lit(0).cast("long").alias("size"), F.lit(0).cast("long").alias("end"), F.lit(False).alias("chunk"))
+    rows = offsets(recipe).select(*KEYS, "fp", F.col("size").cast("long").alias("size"), "end")
     # A chunk is copied to every segment with starts that it can end: those high bytes before, or a whole large chunk before.
     own = F.floor(F.col("end") / segment)
-    reach = F.least(F.col("end") - high, F.col("end") - F.col("size") - low)
-    first = F.when(F.col("chunk"), F.floor(F.greatest(reach, F.lit(0)) / segment)).otherwise(own)
-    both = rows.unionByName(heads).withColumn("_own", own).withColumn("seg", F.explode(F.sequence(F.least(first, own), own)))
-    w = Window.partitionBy(*KEYS, "seg").orderBy("end")
+    reach = F.greatest(F.least(F.col("end") - high, F.col("end") - F.col("size") - low), F.lit(0))
+    first = F.least(F.floor(reach / segment), own)
+    place = lambda seg, end, chunk: F.struct(seg.alias("seg"), end.alias("at"), chunk.alias("chunk"))
+    copies = F.transform(F.sequence(first, own), lambda x: place(x, F.col("end"), F.lit(True)))
+    head = F.array(place(F.lit(0).cast("long"), F.lit(0).cast("long"), F.lit(False)))  # of the file's first bytes
+    is_first = (F.col("end") == F.col("size")) & (F.col("size") > 0)
+    both = rows.select(*KEYS, "fp", "size", own.alias("_own"), F.explode(F.when(is_first, F.concat(head, copies)).otherwise(copies)).alias("c")).select(*KEYS, "fp", "size", "_own", "c.*")
+    w = Window.partitionBy(*KEYS, "seg").orderBy("at")
     frame = w.rangeBetween(low, high)
     of_chunks = lambda c: F.when(F.col("chunk"), c)
     if select == "min_fp":
-        best = F.min(of_chunks(F.struct(F.col("fp").alias("k"), F.col("end").alias("e")))).over(frame)["e"]
+        best = F.min(of_chunks(F.struct(F.col("fp").alias("k"), F.col("at").alias("e")))).over(frame)["e"]
     elif select == "closest_to_target":
-        inner, outer = F.max(of_chunks(F.col("end"))).over(w.rangeBetween(low, target)), F.min(of_chunks(F.col("end"))).over(w.rangeBetween(target, high))
-        best = F.when(outer.isNull() | (F.col("end") + target - inner <= outer - F.col("end") - target), inner).otherwise(outer)
+        inner, outer = F.max(of_chunks(F.col("at"))).over(w.rangeBetween(low, target)), F.min(of_chunks(F.col("at"))).over(w.rangeBetween(target, high))
+        best = F.when(outer.isNull() | (F.col("at") + target - inner <= outer - F.col("at") - target), inner).otherwise(outer)
     else:
-        best = -F.max(of_chunks(_preference(select, F.col("fp"), F.col("end"), target, F.col("end")))).over(frame)["e"]
-    beyond = F.min(of_chunks(F.col("end"))).over(w.rangeBetween(low, Window.unboundedFollowing))
-    found = both.withColumns({"best": best, "reach": beyond}).where(F.col("seg") == F.col("_own")).select(*KEYS, F.col("end").alias("at"), "seg", "best", "reach")
+        best = -F.max(of_chunks(_preference(select, F.col("fp"), F.col("at"), target, F.col("at")))).over(frame)["e"]
+    beyond = F.min(of_chunks(F.col("at"))).over(w.rangeBetween(low, Window.unboundedFollowing))
+    found = both.withColumns({"best": best, "reach": beyond}).where(~F.col("chunk") | (F.col("seg") == F.col("_own")))
     if candidates == "exclusive":  # the chunk that reaches the minimum is no candidate unless it is the only one
         found = _exclusive(found.drop("best"), rows, high)
-    pointed = found.select(*KEYS, "at", F.coalesce("best", "reach").alias("next"))
-    # Nothing ends the minimum or more after a start: what is left of the file is its last unit.
-    lasts = rows.groupBy(*KEYS).agg(F.max("end").alias("last"))
-    tails = pointed.where("next is null").join(lasts, list(KEYS)).where("at < last").select(*KEYS, "at", F.col("last").alias("next"))
-    return pointed.where("next is not null").unionByName(tails)
+    return found.select(*KEYS, "seg", "at", F.coalesce("best", "reach", F.lit(-1).cast("long")).alias("next"), of_chunks(F.col("size")).alias("size"), of_chunks(F.col("fp")).alias("fp"))
 
 
 def _exclusive(starts: DataFrame, rows: DataFrame, high: int) -> DataFrame:
     """Starts with the best end after their reach: an interval join inside each file, bucketed by the span of the maximum."""
-    points = rows.select(*KEYS, F.col("end").alias("e"), "fp").withColumn("b", F.floor(F.col("e") / high))
-    near = starts.withColumn("b", F.explode(F.array(F.floor(F.col("at") / high), F.floor(F.col("at") / high) + 1)))
+    points = rows.select(*KEYS, F.col("end").alias("e"), F.col("fp").alias("k")).withColumn("b", F.floor(F.col("e") / high))
+    near = starts.select(*KEYS, "at", "reach").withColumn("b", F.explode(F.array(F.floor(F.col("at") / high), F.floor(F.col("at") / high) + 1)))
     joined = near.join(points, [*KEYS, "b"]).where((F.col("e") > F.col("reach")) & (F.col("e") <= F.col("at") + high))
-    best = joined.groupBy(*KEYS, "at").agg((-F.max(F.struct(F.col("fp").alias("k"), (-F.col("e")).alias("e")))["e"]).alias("best"))
+    best = joined.groupBy(*KEYS, "at").agg((-F.max(F.struct("k", (-F.col("e")).alias("e")))["e"]).alias("best"))
     return starts.join(best, [*KEYS, "at"], "left")
 
 
-def walk(pointers: DataFrame, segment: int = SEGMENT) -> DataFrame:
-    """The cuts (file, start, end) reached from each file's head.
+def walk(pointers: DataFrame, segment: int = SEGMENT, long_files: bool = True) -> DataFrame:
+    """Base chunks (file, end, size, fp) with the end of the unit that holds them, -1 for a file's last.
 
     Files are cut into segments. Each segment maps its possible entries (the ends
     of pointers that begin in an earlier one) to exits; the maps of a file are
-    composed, then each segment is followed once from its true entry.
+    composed, then each segment is followed once from its true entry. Without
+    files of several segments, all are entered at 0.
     """
-    keyed = pointers.withColumn("seg", F.floor(F.col("at") / segment))
     kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in pointers.schema if f.name in KEYS)
 
+    def follow(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        # Rows come in the order of their offsets. A unit is one search, and the state one number: where the open unit ends.
+        key, cur = None, 0
+        for pdf in parts:
+            if not len(pdf):
+                continue
+            at, to, entry = (pdf[c].to_numpy() for c in ("at", "next", "entry"))
+            change = np.zeros(len(pdf), bool)
+            for c in ("dataset", "file_id", "seg"):
+                x = pdf[c].to_numpy()
+                change[1:] |= x[1:] != x[:-1]
+            begins = np.flatnonzero(np.r_[True, change[1:]])
+            unit = np.empty(len(pdf), np.int64)
+            for begin, end in zip(begins, np.r_[begins[1:], len(pdf)]):
+                mine = (pdf["dataset"].iat[begin], pdf["file_id"].iat[begin], pdf["seg"].iat[begin])
+                if mine != key:
+                    key, cur = mine, entry[begin]
+                i = begin
+                while cur >= 0:
+                    j = i + int(np.searchsorted(at[i:end], cur, side="right"))
+                    unit[i:j] = cur  # chunks that end up to there
+                    if j == i or at[j - 1] != cur:
+                        i = j
+                        break
+                    i, cur = j, to[j - 1]
+                unit[i:end] = cur
+            yield pd.DataFrame({"dataset": pdf["dataset"], "file_id": pdf["file_id"], "end": at, "size": pdf["size"], "fp": pdf["fp"], "unit": unit})[pdf["fp"].notna().to_numpy()]
+
+    out = f"{kinds}, end long, size long, fp string, unit long"
+    order = (*KEYS, "seg", "at")
+    if not long_files:
+        ready = pointers.withColumn("entry", F.lit(0).cast("long"))
+        return ready.repartition(*KEYS, "seg").sortWithinPartitions(*order).select("dataset", "file_id", "seg", "at", "next", "entry", "size", "fp").mapInPandas(follow, out)
+
     def exits(pdf: pd.DataFrame) -> pd.DataFrame:
         end = (int(pdf["seg"].iloc[0]) + 1) * segment
         pdf = pdf.sort_values("at", ascending=False)
@@ -121,50 +158,23 @@ def walk(pointers: DataFrame, segment: int = SEGMENT) -> DataFrame:
         return pd.DataFrame({"dataset": pdf["dataset"].iloc[0], "file_id": pdf["file_id"].iloc[0], "entry": found})
 
     # Only files of several segments need maps: every file's first segment is entered at 0.
-    long = keyed.where("seg > 0").select(*KEYS).distinct()
-    over = keyed.join(long, list(KEYS), "left_semi")
+    long = pointers.where("seg > 0").select(*KEYS).distinct()
+    over = pointers.select(*KEYS, "seg", "at", "next").join(long, list(KEYS), "left_semi")
     entered = over.select(*KEYS, F.floor(F.col("next") / segment).alias("to"), F.col("next").alias("at"), "seg").where("to > seg").select(*KEYS, F.col("to").alias("seg"), "at", F.lit(True).alias("entered")).distinct()
-    over = over.join(entered, [*KEYS, "seg", "at"], "left").withColumn("entered", F.coalesce("entered", F.lit(False)))
-    maps = over.groupBy(*KEYS, "seg").applyInPandas(exits, f"{kinds}, at long, exit long")
-    starts = maps.groupBy(*KEYS).applyInPandas(entries, f"{kinds}, entry long").withColumn("seg", F.floor(F.col("entry") / segment)).where("seg > 0")
-
-    def follow(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        # Rows come in the order of their offsets: each unit is one search, and the state one number.
-        key, cur = None, 0
-        for pdf in parts:
-            if not len(pdf):
-                continue
-            at, to = pdf["at"].to_numpy(), pdf["next"].to_numpy()
-            names = pdf[["dataset", "file_id", "seg"]]
-            begins = np.flatnonzero(np.r_[True, (names.iloc[1:].to_numpy() != names.iloc[:-1].to_numpy()).any(axis=1)])
-            keep = []
-            for begin, end in zip(begins, np.r_[begins[1:], len(pdf)]):
-                mine = tuple(names.iloc[begin])
-                if mine != key:
-                    key, cur = mine, pdf["entry"].iloc[begin]
-                i = begin + int(np.searchsorted(at[begin:end], cur))
-                while i < end and at[i] == cur:
-                    keep.append(i)
-                    cur = to[i]
-                    i += int(np.searchsorted(at[i:end], cur))
-            yield pdf.iloc[keep][["dataset", "file_id", "at", "next"]].rename(columns={"at": "start", "next": "end"})
-
-    entered = keyed.join(starts, [*KEYS, "seg"], "left").withColumn("entry", F.when(F.col("seg") == 0, 0).otherwise(F.col("entry"))).where("entry is not null")
-    ordered = entered.repartition(*KEYS, "seg").sortWithinPartitions(*KEYS, "seg", "at").select("dataset", "file_id", "seg", "at", "next", "entry")
-    return ordered.mapInPandas(follow, f"{kinds}, start long, end long")
+    marked = over.join(entered, [*KEYS, "seg", "at"], "left").withColumn("entered", F.coalesce("entered", F.lit(False)))
+    maps = marked.groupBy(*KEYS, "seg").applyInPandas(exits, f"{kinds}, at long, exit long")
+    starts = maps.groupBy(*KEYS).applyInPandas(entries, f"{kinds}, entry long").withColumn("seg", F.floor(F.col("entry") / segment))
+    # A segment that no unit begins in lies inside one: it has the next entry's end. One row per segment of long files.
+    ahead = Window.partitionBy(*KEYS).orderBy("seg").rowsBetween(0, Window.unboundedFollowing)
+    segments = over.select(*KEYS, "seg").distinct().join(starts, [*KEYS, "seg"], "left").select(*KEYS, "seg", F.coalesce(F.min("entry").over(ahead), F.lit(-1).cast("long")).alias("entry"))
+    ready = pointers.join(segments, [*KEYS, "seg"], "left").withColumn("entry", F.coalesce("entry", F.lit(0).cast("long")))
+    return ready.repartition(*KEYS, "seg").sortWithinPartitions(*order).select("dataset", "file_id", "seg", "at", "next", "entry", "size", "fp").mapInPandas(follow, out)
 
 
-def emit(recipe: DataFrame, cuts: DataFrame, segment: int = SEGMENT) -> DataFrame:
+def emit(chunks: DataFrame) -> DataFrame:
     """MCHUNK rows: each unit's bounds, members, and SHA-1 over its members' fingerprints in order; pos is the unit's start."""
-    marks = offsets(recipe).join(cuts.select(*KEYS, "end", F.lit(True).alias("cut")), [*KEYS, "end"], "left").withColumn("seg", F.floor(F.col("end") / segment))
-    at_cut = F.when(F.col("cut"), F.col("end"))
-    # The unit's end is the next cut: in the chunk's segment, or the first of a later one.
-    ahead = Window.partitionBy(*KEYS).orderBy("seg").rowsBetween(1, Window.unboundedFollowing)
-    later = marks.groupBy(*KEYS, "seg").agg(F.min(at_cut).alias("_f")).select(*KEYS, "seg", F.min("_f").over(ahead).alias("_later"))
-    here = F.min(at_cut).over(Window.partitionBy(*KEYS, "seg").orderBy("end").rowsBetween(0, Window.unboundedFollowing))
-    unit = marks.withColumn("_here", here).join(later, [*KEYS, "seg"]).withColumn("unit", F.coalesce("_here", "_later"))
     members = F.transform(F.array_sort(F.collect_list(F.struct("end", "fp"))), lambda x: x["fp"])
-    rows = unit.groupBy(*KEYS, F.col("unit").alias("end")).agg(F.sum("size").alias("size"), F.count("*").alias("n_members"), F.sha1(F.array_join(members, "")).alias("fp"))
+    rows = chunks.groupBy(*KEYS, "unit").agg(F.max("end").alias("end"), F.sum("size").alias("size"), F.count("*").alias("n_members"), F.sha1(F.array_join(members, "")).alias("fp"))
     start = F.col("end") - F.col("size")
     return rows.select(*KEYS, start.alias("pos"), start.alias("start"), "end", "size", "n_members", "fp")
 
@@ -173,14 +183,18 @@ def merge(recipe: DataFrame, target: int, low: int | None = None, high: int | No
     """Units of about ``target`` bytes from base chunks (dataset, file_id, pos, size, fp, and offset where known).
 
     ``within_parent`` keeps units inside native chunks: it needs parent_pos.
+    Chunks without fingerprint are left out.
     """
     size = F.col("size").cast("long").alias("size")
     if within_parent:
         rows = recipe.select("dataset", F.concat_ws("/", "file_id", "parent_pos").alias("file_id"), "pos", size, "fp")
     else:
         rows = recipe.select(*KEYS, "pos", size, "fp", *[c for c in recipe.columns if c == "offset"])
-    pointers = next_pointer(rows, target, low, high, candidates, select, segment)
-    return emit(rows, walk(pointers, segment), segment)
+    # Whether any file is longer than a segment decides the plan: one sum per file, or the largest offset.
+    longest = F.max(F.col("offset") + F.col("size")) if "offset" in rows.columns else F.max("_s")
+    sizes = rows if "offset" in rows.columns else rows.groupBy(*KEYS).agg(F.sum("size").alias("_s"))
+    long_files = (sizes.agg(longest).first()[0] or 0) >= segment
+    return emit(walk(next_pointer(rows, target, low, high, candidates, select, segment), segment, long_files))
 
 
 def merge_fixed_count(recipe: DataFrame, k: int) -> DataFrame:
