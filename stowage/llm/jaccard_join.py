@@ -3,15 +3,17 @@
 Two documents of J >= t share a token among the first n - ceil(t n) + 1 of each
 under *every* global order, and one more for each token that a prefix is longer.
 Candidates must do so under three: all orders put tokens that are frequent by a
-fixed-size count sketch last and differ in the hash that breaks ties. What passes is verified exactly on 64-bit shingle
-hashes.
+fixed-size count sketch last and differ in the hash that breaks ties. What passes is verified
+exactly on 64-bit shingle hashes.
 
 Copies (equal sets) become one node first. Within a block of candidates, links
 to one leader are tried before links between different components, so a large
 group of near copies is joined in about as many comparisons as it has members;
 all remaining pairs of different components are then verified, so components
 are exact. Null and empty texts have no shingles and stay alone. Repeated
-doc_id rows are judged by their own text.
+doc_id rows are judged by their own text. Rows without doc_id link like others
+but name no component; one of such rows alone has a null id. An empty table
+gives none; other columns are left out.
 """
 
 from __future__ import annotations
@@ -135,7 +137,8 @@ def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """Rows of ``docs`` that may be in ``ids``: through a bitmap of fixed size while that is sparse, else by a semi join."""
     slot = lambda c: F.pmod(F.xxhash64(c), F.lit(BITMAP_BITS)) + 1
     if ids.count() > BITMAP_BITS // 8:
-        return docs.join(ids, "doc_id", "left_semi")
+        wanted = ids.select(F.col("doc_id").alias("_id"))
+        return docs.join(wanted, docs["doc_id"].eqNullSafe(wanted["_id"]), "left_semi")
     rows = ids.select(slot("doc_id").alias("s")).groupBy(F.bitmap_bucket_number("s").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("bits")).collect()
     bits = np.zeros(BITMAP_BITS // 8 + 4096, np.uint8)
     for r in rows:
@@ -196,24 +199,16 @@ def _verify(pairs: DataFrame, sets: DataFrame, texts: DataFrame, reps: DataFrame
         words = _Words()
         for pdf in _slices(parts):
             found = [shingles(t, n, words) for t in pdf["text"]]
-            yield pd.DataFrame({"node": [_node(x) for x in found], "tokens": [x.tobytes() for x in found]})
+            yield pd.DataFrame({"node": [_node(x) for x in found], "tokens": [x.view(np.int64) for x in found]})
 
     ids = reps.join(needed, "node", "left_semi").select(F.col("rep").alias("doc_id"))
-    arrays = _only(texts, ids).where("length(text) > 0").mapInPandas(tokens, "node long, tokens binary")
+    arrays = _only(texts, ids).where("length(text) > 0").mapInPandas(tokens, "node long, tokens array<long>")
     arrays = written(arrays.join(needed, "node", "left_semi").dropDuplicates(["node"]), "arrays")
     full = close.join(arrays.select(F.col("node").alias("b"), F.col("tokens").alias("tb")), "b").join(arrays.select(F.col("node").alias("a"), F.col("tokens").alias("ta")), "a")
 
-    def exact(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in parts:
-            keep = []
-            for x, y in zip(pdf["ta"], pdf["tb"]):
-                both = np.concatenate((np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)))
-                both.sort(kind="stable")
-                common = int((both[1:] == both[:-1]).sum())
-                keep.append(100 * common >= percent * (len(both) - common))
-            yield pdf.loc[np.array(keep, bool), ["a", "b"]]
-
-    return full.select("a", "b", "ta", "tb").mapInPandas(exact, "a long, b long")
+    # Decided in the JVM, pair by pair: batches of pairs of large sets would not fit a Python worker.
+    common = F.size(F.array_intersect("ta", "tb")).cast("long")
+    return full.withColumn("common", common).where(F.col("common") * 100 >= (F.size("ta") + F.size("tb") - F.col("common")) * percent).select("a", "b")
 
 
 def link(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
