@@ -26,9 +26,23 @@ def uri(spark: SparkSession, path: str) -> str:
     return f"{whole.getScheme()}://{whole.getAuthority() or ''}{whole.getPath()}"
 
 
+#: Paths of the tables that this process wrote.
+_WRITTEN: list[str] = []
+
+
+def clear(spark: SparkSession) -> int:
+    """Deletes the tables that this process wrote, and says how many; call it when no result that reads them is needed any more."""
+    context, n = spark.sparkContext, 0
+    while _WRITTEN:
+        path = context._jvm.org.apache.hadoop.fs.Path(_WRITTEN.pop())
+        n += bool(path.getFileSystem(context._jsc.hadoopConfiguration()).delete(path, True))
+    return n
+
+
 def written(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
     """Writes ``df`` once as Parquet below the shared folder and reads it back with its schema."""
     spark = df.sparkSession
     path = f"{folder(spark)}/{name}-{uuid.uuid4().hex}"
+    _WRITTEN.append(path)
     df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)

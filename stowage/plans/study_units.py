@@ -438,6 +438,12 @@ def w16(spark, d):
     return with_bytes(both, "write")
 
 
+@query("w16_common_sizes")
+def w16_common(spark, d):
+    """The write curves over the cache sizes in bytes that both kinds of unit span."""
+    return cropped(written(w16(spark, d), "curves"))
+
+
 @query("w17_read_cache")
 def w17(spark, d):
     """Reads of the last backup of every dataset: chunks, regions and containers, pristine and after cleaning."""

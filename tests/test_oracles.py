@@ -9,7 +9,9 @@ from stowage.plans import registry
 
 DIR = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-KEYS = ["m05_concat", "m13_summary", "m19_churn", "m24_dedup_distribution", "m33_net_inside", "m38_mchunk", "m41_pristine_cut", "m45_write_locality", "w20_region_rollup", "b05_outside_measured", "o_x01_sql_functions", "o_x03_chunk_text", "o_s02_csv"]
+KEYS = ["m05_concat", "m13_summary", "m19_churn", "m24_dedup_distribution", "m33_net_inside", "m38_mchunk", "m41_pristine_cut", "m45_write_locality", "w20_region_rollup", "b05_outside_measured", "o_x01_sql_functions", "o_x03_chunk_text", "o_s02_csv",
+        "m08_by_dedup", "m35_compare_units", "m38a_exclusive", "m38a_closest", "m43_after_gc", "m50_sampled", "b06_chunk_lru", "b10_fragmented", "b11_sampled_vs_all", "w12_datasets", "w06_series_churn", "w21_planted",
+        "o_s01_trace_files", "o_st02_sessions", "o_st06_late_rows", "o_x04_cogroup", "o_w03_frames", "o_a05_moments"]
 pytestmark = pytest.mark.skipif(not os.path.isdir(DIR), reason="no tables")
 
 
@@ -33,6 +35,36 @@ def test_query(spark, con, key):
     assert plain([tuple(r[n] for n in names) for r in df.collect()]) == plain(want)
 
 
+def test_written_tables_can_be_cleared(spark):
+    from stowage.plans import durable
+
+    durable.clear(spark)
+    kept = durable.written(spark.range(5), "test")
+    assert kept.count() == 5 and durable.clear(spark) == 1 and durable.clear(spark) == 0
+
+
+def test_quantiles_by_windows_and_by_ranges(spark, monkeypatch):
+    """Both ways to sum, negative values, zero weights and empty groups."""
+    from stowage.operators import distributions
+
+    rows = [(g, (i * 37) % 101 - 20 + i / 7, i % 5) for g in "ab" for i in range(200)] + [("c", 1.0, 0)]
+    df = spark.createDataFrame(rows, "g string, v double, w int")
+    want = {}
+    for g in "ab":
+        mine = sorted((v, w) for x, v, w in rows if x == g and w)
+        total, run = sum(w for _, w in mine), 0
+        for v, w in mine:
+            run += w
+            if run >= total * 0.3:
+                want[g] = v
+                break
+    for limit in (1 << 60, 0):
+        monkeypatch.setattr(distributions, "WINDOW_BYTES", limit)
+        assert {r["g"]: r["value"] for r in distributions.weighted_quantile(df, "v", "w", 0.3, ("g",)).collect()} == want
+        one = distributions.weighted_quantile(df.where("g = 'a'"), "v", "w", 0.3).collect()
+        assert [r["value"] for r in one] == [want["a"]]
+
+
 def test_no_wide_window_or_product(spark):
     plan = registry.queries()["m27_dedup_ratio"](spark, DIR)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "ReadSchema" in plan

@@ -39,6 +39,13 @@ def test_locality_needs_less_memory(spark):
         assert rows and sum(r["orders"] is None or r["orders"] > 0 for r in rows) >= 0.8 * len(rows), rows
 
 
+def test_common_sizes(spark):
+    rows = run(spark, "w16_common_sizes")
+    for stream in {r["stream"] for r in rows}:
+        spans = {u: [r["cache_bytes"] for r in rows if r["stream"] == stream and r["unit"] == u] for u in ("chunk", "container")}
+        assert min(spans["chunk"]) >= min(spans["container"]) and max(spans["container"]) <= 4096 * 30
+
+
 def test_sampling_error(spark):
     """One unit in one is exact; errors stay small on average while enough units are left."""
     rows = run(spark, "w18_sampling")
