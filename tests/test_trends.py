@@ -10,8 +10,12 @@ DIR = "/root/testdata/sf0.01"
 pytestmark = pytest.mark.skipif(not os.path.isdir(DIR), reason="no tables")
 
 
-def run(spark, key):
-    return [r.asDict() for r in registry.queries()[key](spark, DIR).collect()]
+#: The smallest tables on which a dataset's chunks outgrow the smaller caches.
+LARGE = "/root/testdata/sf0.1"
+
+
+def run(spark, key, folder=DIR):
+    return [r.asDict() for r in registry.queries()[key](spark, folder).collect()]
 
 
 def test_reconstruction_bands(spark):
@@ -22,21 +26,24 @@ def test_reconstruction_bands(spark):
 
 
 def test_units_and_gains(spark):
-    """Raw dedup falls as units grow, net dedup gains less than raw at the smallest unit, and the largest units find next to nothing."""
+    """Raw dedup of the series falls as units grow, and net dedup gains less than raw at the smallest unit. Order lines have no units below their chunks."""
     by = {}
     for r in run(spark, "w15_unit_sweep"):
         by.setdefault(r["dataset"], []).append(r)
+    assert len(by) > 4
     for name, rows in by.items():
         rows.sort(key=lambda r: r["target_bytes"])
+        if name == "database":
+            continue
         assert all(a["raw"] >= b["raw"] * 0.93 for a, b in zip(rows, rows[1:])), name
         assert rows[0]["gain_net"] <= rows[0]["gain_raw"] and all(r["net"] <= r["raw"] for r in rows)
 
 
 def test_locality_needs_less_memory(spark):
-    """Containers reach 90 percent of the best write ratio with less memory than chunks, or chunks never do; reads by a wider gap."""
+    """Containers reach 90 percent of the best ratio with several times less memory than chunks, on writes and reads."""
     for key in ("w16_gap", "w17_gap"):
-        rows = run(spark, key)
-        assert rows and sum(r["orders"] is None or r["orders"] > 0 for r in rows) >= 0.8 * len(rows), rows
+        rows = run(spark, key, LARGE)
+        assert rows and all(r["orders"] is None or r["orders"] > 0.5 for r in rows), rows
 
 
 def test_common_sizes(spark):
