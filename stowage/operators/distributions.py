@@ -6,10 +6,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from stowage.operators.traces import number
-from stowage.plans.rules import plan_bytes
+from stowage.plans.durable import written
 
-#: Inputs up to this estimate are summed by windows, larger ones by range partitions.
-WINDOW_BYTES = 64 << 30
+#: Distinct values up to this many are summed by one window a group, more by range partitions.
+WINDOW_ROWS = 1 << 20
 
 
 def log2_bucket(value: Column) -> Column:
@@ -47,28 +47,26 @@ def hist_cdf(df: DataFrame, value: str, weight: str | None = None, by: tuple[str
 def weighted_quantile(df: DataFrame, value: str, weight: str, q: float = 0.5, by: tuple[str, ...] = (), exact: bool = True) -> DataFrame:
     """The smallest value at which the cumulative weight reaches share ``q``.
 
-    Weights of log buckets tell the bucket that holds it. Exact: then over that
-    bucket's distinct values, whose running sums are windows of the bucket, or of
-    range partitions when the input is large. Otherwise interpolated inside the
-    bucket. Rows without positive weight don't count; negative values are one bucket.
+    Exact: over distinct values, written once; their running sums are windows
+    while the values are few, else sums over range partitions. Otherwise
+    interpolated inside the log bucket that holds it. Rows without positive weight don't count.
     """
-    rows = df.where((F.col(weight) > 0) & F.col(value).isNotNull()).withColumn("_b", F.coalesce(log2_bucket(F.col(value)), F.lit(-2)))
-    in_groups = Window.partitionBy(*by).orderBy("_b").rowsBetween(Window.unboundedPreceding, 0)
-    buckets = rows.groupBy(*by, "_b").agg(F.sum(weight).alias("w"), F.min(value).alias("lo"), F.max(value).alias("hi"))
-    # At most about 60 buckets a group, so these windows are small.
-    at = buckets.withColumn("run", F.sum("w").over(in_groups)).withColumn("total", F.sum("w").over(Window.partitionBy(*by))).where(F.col("run") >= F.col("total") * q)
+    rows = df.where((F.col(weight) > 0) & F.col(value).isNotNull())
     if not exact:
+        in_groups = Window.partitionBy(*by).orderBy("b").rowsBetween(Window.unboundedPreceding, 0)
+        buckets = rows.withColumn("b", log2_bucket(F.col(value))).groupBy(*by, "b").agg(F.sum(weight).alias("w"), F.min(value).alias("lo"), F.max(value).alias("hi"))
+        # At most about 60 buckets a group, so these windows are small.
+        at = buckets.withColumn("run", F.sum("w").over(in_groups)).withColumn("total", F.sum("w").over(Window.partitionBy(*by)))
         inside = F.col("lo") + (F.col("hi") - F.col("lo")) * (F.col("total") * q - F.col("run") + F.col("w")) / F.col("w")
-        return at.groupBy(*by).agg(F.min_by(inside, "_b").alias("value"))
-    cross = at.groupBy(*by).agg(F.min_by(F.struct("_b", (F.col("run") - F.col("w")).alias("below"), "total"), "_b").alias("c")).select(*by, "c.*")
-    held = rows.join(cross, [*by, "_b"]) if by else rows.join(F.broadcast(cross), "_b")
-    counted = held.groupBy(*by, F.col(value).alias("v")).agg(F.sum(weight).alias("w"), F.first("below").alias("below"), F.first("total").alias("total"))
-    if plan_bytes(df) <= WINDOW_BYTES:
-        summed = counted.withColumn("run", F.col("below") + F.sum("w").over(Window.partitionBy(*by).orderBy("v").rowsBetween(Window.unboundedPreceding, 0)))
+        return at.where(F.col("run") >= F.col("total") * q).groupBy(*by).agg(F.min_by(inside, "b").alias("value"))
+    counted = written(rows.groupBy(*by, F.col(value).alias("v")).agg(F.sum(weight).alias("w")), "values")
+    if counted.count() <= WINDOW_ROWS:
+        group = Window.partitionBy(*by)
+        summed = counted.withColumn("run", F.sum("w").over(group.orderBy("v").rowsBetween(Window.unboundedPreceding, 0))).withColumn("total", F.sum("w").over(group))
     else:
         ordered = number(counted, (*by, "v"), "w")
-        starts = ordered.groupBy(*by).agg(F.min(F.col("end_byte") - F.col("w")).alias("start"))
-        summed = (ordered.join(starts, list(by)) if by else ordered.crossJoin(F.broadcast(starts))).withColumn("run", F.col("below") + F.col("end_byte") - F.col("start"))
+        groups = ordered.groupBy(*by).agg(F.min(F.col("end_byte") - F.col("w")).alias("start"), F.sum("w").alias("total"))
+        summed = (ordered.join(groups, list(by)) if by else ordered.crossJoin(F.broadcast(groups))).withColumn("run", F.col("end_byte") - F.col("start"))
     return summed.where(F.col("run") >= F.col("total") * q).groupBy(*by).agg(F.min("v").alias("value"))
 
 

@@ -59,7 +59,7 @@ def test_quantiles_by_windows_and_by_ranges(spark, monkeypatch):
                 want[g] = v
                 break
     for limit in (1 << 60, 0):
-        monkeypatch.setattr(distributions, "WINDOW_BYTES", limit)
+        monkeypatch.setattr(distributions, "WINDOW_ROWS", limit)
         assert {r["g"]: r["value"] for r in distributions.weighted_quantile(df, "v", "w", 0.3, ("g",)).collect()} == want
         one = distributions.weighted_quantile(df.where("g = 'a'"), "v", "w", 0.3).collect()
         assert [r["value"] for r in one] == [want["a"]]
