@@ -36,3 +36,9 @@ def test_weeks_before_the_first_monday(spark, tmp_path):
     same(spark, "o_j08_self_join", tmp_path)
 
 
+def test_sketches_are_not_kept_per_chunk(spark):
+    """No plan holds a count-min sketch beside a distinct count."""
+    plan = registry.queries()["o_a04_approximate"](spark, DIR)._jdf.queryExecution().optimizedPlan().toString()
+    line = next(x for x in plan.splitlines() if "count_min_sketch" in x or "countminsketchagg" in x.lower())
+    assert "count(distinct" not in line.lower()
+    same(spark, "o_a04_approximate", DIR)
