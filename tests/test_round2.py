@@ -48,3 +48,41 @@ def test_sketches_are_not_kept_per_chunk(spark):
     line = next(x for x in plan.splitlines() if "count_min_sketch" in x or "countminsketchagg" in x.lower())
     assert "count(distinct" not in line.lower()
     same(spark, "o_a04_approximate", DIR)
+
+
+def test_files_in_parts_are_cut_as_wholes(spark, monkeypatch):
+    """Chunks run over the edges of parts; no task needs a file in one cell."""
+    import random
+
+    from pyspark.sql import functions as F
+    from stowage.operators import accuracy, backups, chunking
+
+    draw = random.Random(1)
+    texts = [("ab"[i % 2], i, "".join(draw.choices("abcdef \n", k=draw.choice([0, 1, 40, 3000])))) for i in range(60)] + [("c", 1, None), ("a", 7, "x" * 5000)]
+    members = spark.createDataFrame(texts, "dataset string, member long, text string")
+    whole, parts = backups.series(members, 4), backups.parts(members, 4).drop("member")
+    recipe = lambda files, **how: sorted(map(tuple, chunking.content_defined(files.drop("mtime"), "content", **how).select("dataset", "file_id", "pos", "offset", "size", "fp", "subs").collect()))
+    assert "collect_list" not in parts._jdf.queryExecution().optimizedPlan().toString()
+    for held in (chunking.HELD, 1):
+        monkeypatch.setattr(chunking, "HELD", held)
+        for how in ({"avg": 512, "sub_avg": 64}, {"avg": 300, "sub_avg": 20}, {"avg": 40}):
+            assert recipe(parts, group="dataset", **how) == recipe(whole, **how)
+        assert sorted(accuracy.truth(parts, [64, 256], "dataset").collect()) == sorted(accuracy.truth(whole, [64, 256]).collect())
+    for r in whole.collect():
+        assert chunking.cuts(bytes(r["content"]), 512)[-1:] == [x["end"] for x in chunking.content_defined(whole.where((F.col("dataset") == r["dataset"]) & (F.col("file_id") == r["file_id"])), "content", 512).selectExpr("max(offset + size) as end").collect() if x["end"]]
+
+
+def test_sampled_index_streams_its_rows(spark):
+    """A stream goes on over batches; several streams in one task stay apart."""
+    from stowage.operators import cache
+
+    rows = [("ab"[i % 2], i, f"f{i * 7 % 50}", i * 7 % 50 // 5, i < 50) for i in range(600)]
+    df = spark.createDataFrame(rows, "dataset string, seq long, fp string, container_id long, first_ref boolean")
+    want = {tuple(r) for r in cache.sampled_index(df, 2, 4).collect()}
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        out = cache.sampled_index(df.repartition(5), 2, 4)
+        assert {tuple(r) for r in out.collect()} == want and len(want) == 2 and all(r[1] == 300 and 0 < r[3] < r[2] for r in want)
+        assert "FlatMapGroups" not in out._jdf.queryExecution().optimizedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
