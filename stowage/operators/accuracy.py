@@ -10,14 +10,18 @@ from pyspark.sql import functions as F
 from stowage.operators import chunking, dedup, mchunk, overhead
 
 
-def truth(files: DataFrame, units: list[int]) -> DataFrame:
-    """Dedup and mean size after chunking the full content at each unit."""
-    return reduce(DataFrame.unionByName, (_figures(chunking.content_defined(files, "content", u), u) for u in units))
+def truth(files: DataFrame, units: list[int], group: str | None = None) -> DataFrame:
+    """Dedup and mean size after chunking the full content at each unit, all in one pass over it."""
+    return _by_unit(chunking.content_defined(files, "content", units, group=group).drop("subs"))
+
+
+def _by_unit(recipe: DataFrame) -> DataFrame:
+    r = dedup.net_measured(recipe, by=("dataset", "target_bytes"))
+    return r.select("dataset", "target_bytes", F.round(F.col("logical_bytes") / F.col("refs"), 3).alias("avg_size"), F.col("ratio").alias("raw"), "net")
 
 
 def _figures(recipe: DataFrame, unit: int) -> DataFrame:
-    r = dedup.net_measured(recipe, by=("dataset",))
-    return r.select("dataset", F.lit(unit).alias("target_bytes"), F.round(F.col("logical_bytes") / F.col("refs"), 3).alias("avg_size"), F.col("ratio").alias("raw"), "net")
+    return _by_unit(recipe.withColumn("target_bytes", F.lit(unit)))
 
 
 def unit_sweep(native: DataFrame, subs: DataFrame, units: list[int], sub: int, native_size: int) -> DataFrame:
@@ -29,10 +33,10 @@ def unit_sweep(native: DataFrame, subs: DataFrame, units: list[int], sub: int, n
     return dedup.halving_gain(reduce(DataFrame.unionByName, parts))
 
 
-def reconstruction(files: DataFrame, native: DataFrame, subs: DataFrame, units: list[int], sub: int, native_size: int) -> DataFrame:
+def reconstruction(files: DataFrame, native: DataFrame, subs: DataFrame, units: list[int], sub: int, native_size: int, group: str | None = None) -> DataFrame:
     """Merged against rechunked: dedup (net, as overhead counts) and mean size, with relative errors."""
     merged = unit_sweep(native, subs, units, sub, native_size)
-    t = truth(files, units).select("dataset", "target_bytes", F.col("net").alias("truth_dedup"), F.col("avg_size").alias("truth_avg"))
+    t = truth(files, units, group).select("dataset", "target_bytes", F.col("net").alias("truth_dedup"), F.col("avg_size").alias("truth_avg"))
     j = merged.select("dataset", "target_bytes", F.col("net").alias("merged_dedup"), F.col("avg_size").alias("merged_avg")).join(t, ["dataset", "target_bytes"])
     return j.withColumn("d_dedup", F.round(F.col("merged_dedup") / F.col("truth_dedup") - 1, 6)).withColumn("d_avg", F.round(F.col("merged_avg") / F.col("truth_avg") - 1, 6))
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from stowage.sources.tables import table
 
 HORIZON = 56  # days of every series
+DATASET_TASKS = 64  # tasks at least that the datasets of a series are dealt to
 
 
 class Dataset(NamedTuple):
@@ -69,15 +70,20 @@ def bucket(*parts: Column) -> Column:
     return F.pmod(F.conv(F.substring(F.md5(F.concat_ws("-", *parts)), 1, 8), 16, 10).cast("long"), F.lit(100))
 
 
-def series(members: DataFrame, generations: int = 10, edit_pct: int = 10, grow_pct: int = 0, incrementals: bool = False, retention: int = 0) -> DataFrame:
-    """One tar-like file per (dataset, generation) of ``members`` (dataset, member, text).
+def parts(members: DataFrame, generations: int = 10, edit_pct: int = 10, grow_pct: int = 0, incrementals: bool = False, retention: int = 0, ordered: bool = True) -> DataFrame:
+    """Backup files (dataset, file_id: the generation) of ``members`` (dataset, member, text) in parts: content of each member, in a tar's order.
 
-    A member is edited in a generation when its hash says so: a token goes in at
+    ``ordered``: a task holds all members of a dataset, one after the other, each
+    with its generations. Texts are shuffled once, before generations multiply them.
+    Rows of a repeated member follow their texts. A member is edited in a generation when its hash says so: a token goes in at
     a hashed byte; edits stay. ``grow_pct`` of the members appear only in later
     generations. Incrementals hold changed members only (odd generations).
     """
     text = F.encode(F.coalesce("text", F.lit("")), "UTF-8")
     rows = members.select("dataset", "member", text.alias("data"))
+    if ordered:
+        tasks = max(DATASET_TASKS, int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+        rows = rows.repartition(tasks, "dataset").sortWithinPartitions("dataset", "member", "data")
     born = F.when(bucket(F.lit("born"), F.col("member").cast("string")) < grow_pct, 1 + F.pmod(bucket(F.lit("generation"), F.col("member").cast("string")), F.lit(max(1, generations - 1)))).otherwise(0).cast("int")
     rows = rows.withColumn("born", born).withColumn("gen", F.explode(F.sequence(F.lit(0), F.lit(generations - 1)))).where("gen >= born")
 
@@ -94,11 +100,18 @@ def series(members: DataFrame, generations: int = 10, edit_pct: int = 10, grow_p
     rows = rows.withColumn("data", data).withColumn("changed", edited(F.col("gen")) | (F.col("gen") == F.col("born")))
     if incrementals:
         rows = rows.where("gen % 2 = 0 or changed")
-    packed = rows.groupBy("dataset", "gen").agg(F.array_sort(F.collect_list(F.struct("member", "data"))).alias("m"))
-    joined = F.unhex(F.array_join(F.transform("m", lambda x: F.hex(x["data"])), ""))
+    if retention:
+        rows = rows.where(F.col("gen") >= generations - retention)
     day = F.date_add(F.lit("2024-01-01").cast("date"), (F.col("gen") * 7).cast("int"))
-    kept = packed if not retention else packed.where(F.col("gen") >= generations - retention)
-    return kept.select("dataset", F.col("gen").alias("file_id"), joined.alias("content"), day.cast("timestamp").alias("mtime"))
+    return rows.select("dataset", F.col("gen").alias("file_id"), "member", F.col("data").alias("content"), day.cast("timestamp").alias("mtime"))
+
+
+def series(members: DataFrame, generations: int = 10, edit_pct: int = 10, grow_pct: int = 0, incrementals: bool = False, retention: int = 0) -> DataFrame:
+    """The files of ``parts``, each whole in one cell: for small ones."""
+    rows = parts(members, generations, edit_pct, grow_pct, incrementals, retention, ordered=False)
+    packed = rows.groupBy("dataset", "file_id", "mtime").agg(F.array_sort(F.collect_list(F.struct("member", "content"))).alias("m"))
+    joined = F.unhex(F.array_join(F.transform("m", lambda x: F.hex(x["content"])), ""))
+    return packed.select("dataset", "file_id", joined.alias("content"), "mtime")
 
 
 def conversation_members(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -107,7 +120,7 @@ def conversation_members(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def expire(files: DataFrame, retention: int) -> DataFrame:
-    """Per dataset and generation: logical bytes written, freed by retention, and stored after."""
-    sizes = files.select("dataset", F.col("file_id").alias("gen"), F.octet_length("content").cast("long").alias("written"))
+    """Per dataset and generation: logical bytes written, and freed by retention. Files are whole or in parts."""
+    sizes = files.groupBy("dataset", F.col("file_id").alias("gen")).agg(F.sum(F.octet_length("content").cast("long")).alias("written"))
     freed = sizes.select("dataset", (F.col("gen") + retention).alias("gen"), F.col("written").alias("freed"))
     return sizes.join(freed, ["dataset", "gen"], "left").fillna(0, ["freed"])
