@@ -92,7 +92,7 @@ def test_merging_scans_no_file_per_row(spark):
     """A frame to the end of the file costs the square of its chunks."""
     from stowage.operators import mchunk
 
-    rows = spark.range(50).selectExpr("'a' as dataset, 1L as file_id, id as pos, id * 100 as offset, 100 as size, sha1(string(id)) as fp")
+    rows = spark.range(50).selectExpr("'a' as dataset", "1L as file_id", "id as pos", "id * 100 as offset", "100 as size", "sha1(string(id)) as fp")
     plan = mchunk.next_pointer(rows, 400)._jdf.queryExecution().optimizedPlan().toString().lower()
     assert "window" in plan and "unboundedfollowing" not in plan
     assert sum(r["size"] for r in mchunk.merge(rows, 400).collect()) == 5000
