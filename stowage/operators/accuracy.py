@@ -16,7 +16,10 @@ def truth(files: DataFrame, units: list[int], group: str | None = None) -> DataF
 
 
 def _by_unit(recipe: DataFrame) -> DataFrame:
-    r = dedup.net_measured(recipe, by=("dataset", "target_bytes"))
+    return _rounded(dedup.net_measured(recipe, by=("dataset", "target_bytes")))
+
+
+def _rounded(r: DataFrame) -> DataFrame:
     return r.select("dataset", "target_bytes", F.round(F.col("logical_bytes") / F.col("refs"), 3).alias("avg_size"), F.col("ratio").alias("raw"), "net")
 
 
@@ -33,6 +36,11 @@ def unit_sweep(native: DataFrame, subs: DataFrame, units: list[int], sub: int, n
     return dedup.halving_gain(reduce(DataFrame.unionByName, parts))
 
 
+def native_sweep(native: DataFrame, units: list[int], native_size: int, order: tuple[str, ...] = ("pos",)) -> DataFrame:
+    """``unit_sweep`` of recipes without sub-chunks, in one pass for all units: one shuffle of the chunks by file, one of the units."""
+    return dedup.halving_gain(_rounded(dedup.net_of_sizes(mchunk.merge_sizes(native, units, native_size, order), units)))
+
+
 def reconstruction(files: DataFrame, native: DataFrame, subs: DataFrame, units: list[int], sub: int, native_size: int, group: str | None = None) -> DataFrame:
     """Merged against rechunked: dedup (net, as overhead counts) and mean size, with relative errors."""
     merged = unit_sweep(native, subs, units, sub, native_size)

@@ -96,3 +96,43 @@ def test_merging_scans_no_file_per_row(spark):
     plan = mchunk.next_pointer(rows, 400)._jdf.queryExecution().optimizedPlan().toString().lower()
     assert "window" in plan and "unboundedfollowing" not in plan
     assert sum(r["size"] for r in mchunk.merge(rows, 400).collect()) == 5000
+
+
+def test_sizes_from_one_pass_equal_one_after_the_other(spark):
+    """Empty chunks, chunks without fingerprint, equal fingerprints and files of many batches; several datasets in a task."""
+    import random
+
+    from stowage.operators import accuracy, dedup, mchunk
+
+    draw, size = random.Random(3), {"w": 0, "z": 0, "a": 1, "b": 2, "c": 3, "d": 5, "e": 40, None: 2}
+    texts = {(d, f): draw.choices([*"abcde"] if f % 3 else [*size], k=draw.choice([1, 4, 7, 90])) for d in "xy" for f in range(12)}
+    texts |= {("x", 90): "zw", ("x", 91): "zcw", ("y", 92): "b" * 300, ("y", 93): ["e", None, "e"], ("y", 94): "azw", ("y", 95): "awz", ("y", 96): [None]}
+    rows = spark.createDataFrame([(d, f, p, size[fp], fp) for (d, f), text in texts.items() for p, fp in enumerate(text)], "dataset string, file_id long, pos long, size int, fp string")
+    targets = [2, 4, 8, 16, 32, 64, 128]
+    own = ("refs", "uniques", "logical_bytes", "unique_bytes", "ratio", "overhead_bytes", "net")
+    want = {(r["dataset"], t): tuple(r[c] for c in own) for t in targets for r in dedup.net_measured(mchunk.merge(rows, t), by=("dataset",)).collect()}
+    for batch in ("10000", "7", "1"):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+        try:
+            found = dedup.net_of_sizes(mchunk.merge_sizes(rows, targets), targets).collect()
+        finally:
+            spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+        assert {(r["dataset"], r["target_bytes"]): tuple(r[c] for c in own) for r in found} == want
+    whole = rows.where("fp is not null")
+    assert sorted(accuracy.native_sweep(whole, targets, 8).collect()) == sorted(accuracy.unit_sweep(whole, whole, targets, 8, 8).collect())
+
+
+def test_all_units_shuffle_the_order_lines_once(spark, tmp_path):
+    """A sweep over the order lines neither repeats its shuffles per size nor writes a copy; lines that tie in number are in their SQL's order."""
+    from stowage.plans import durable
+
+    before = len(durable._WRITTEN)
+    plan = registry.queries()["m39_all_units"](spark, LARGER)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("lineitem.parquet") == 1 and plan.count("Exchange hashpartitioning") <= 6 and len(durable._WRITTEN) == before
+    c = views(DIR)
+    for t in TABLES:
+        rows = "select * replace (1 as l_linenumber, l_orderkey // 50 as l_orderkey) from lineitem" if t == "lineitem" else f"from {t}"
+        c.execute(f"copy ({rows}) to '{tmp_path}/{t}.parquet'")
+    same(spark, "m39_unit_sweep", tmp_path)
+    one = registry.queries()["m39_unit_sweep"](spark, str(tmp_path)).first()
+    assert [(r["raw"], r["net"]) for r in registry.queries()["m39_all_units"](spark, str(tmp_path)).collect() if r["target_bytes"] == 32768] == [(one["ratio"], one["net"])]
