@@ -12,7 +12,8 @@ from stowage.operators import chunking, dedup, mchunk, overhead
 
 def truth(files: DataFrame, units: list[int], group: str | None = None) -> DataFrame:
     """Dedup and mean size after chunking the full content at each unit, all in one pass over it."""
-    return _by_unit(chunking.content_defined(files, "content", units, group=group).drop("subs"))
+    # Fingerprints as bytes take half the room in a shuffle.
+    return _by_unit(chunking.content_defined(files, "content", units, group=group).drop("subs").withColumn("fp", F.unhex("fp")))
 
 
 def _by_unit(recipe: DataFrame) -> DataFrame:
@@ -41,9 +42,14 @@ def native_sweep(native: DataFrame, units: list[int], native_size: int, order: t
     return dedup.halving_gain(_rounded(dedup.net_of_sizes(mchunk.merge_sizes(native, units, native_size, order), units)))
 
 
-def reconstruction(files: DataFrame, native: DataFrame, subs: DataFrame, units: list[int], sub: int, native_size: int, group: str | None = None) -> DataFrame:
+def series_sweep(recipe: DataFrame, units: list[int], sub: int, native_size: int) -> DataFrame:
+    """``unit_sweep`` of a recipe of files in parts with its sub-chunks, in one pass for all units: one shuffle, of the different units."""
+    return dedup.halving_gain(_rounded(dedup.net_of_sizes(mchunk.merge_parts(recipe, units, sub, native_size), units, copies=True)))
+
+
+def reconstruction(files: DataFrame, recipe: DataFrame, units: list[int], sub: int, native_size: int, group: str | None = None) -> DataFrame:
     """Merged against rechunked: dedup (net, as overhead counts) and mean size, with relative errors."""
-    merged = unit_sweep(native, subs, units, sub, native_size)
+    merged = series_sweep(recipe, units, sub, native_size)
     t = truth(files, units, group).select("dataset", "target_bytes", F.col("net").alias("truth_dedup"), F.col("avg_size").alias("truth_avg"))
     j = merged.select("dataset", "target_bytes", F.col("net").alias("merged_dedup"), F.col("avg_size").alias("merged_avg")).join(t, ["dataset", "target_bytes"])
     return j.withColumn("d_dedup", F.round(F.col("merged_dedup") / F.col("truth_dedup") - 1, 6)).withColumn("d_avg", F.round(F.col("merged_avg") / F.col("truth_avg") - 1, 6))
