@@ -52,7 +52,7 @@ def test_parts_are_merged_as_wholes(spark):
     assert sorted(map(str, accuracy.series_sweep(clean, targets, 4, 24).collect())) == sorted(map(str, old.collect()))
 
 
-@pytest.mark.parametrize("key", ["m40_reconstruction", "w14_reconstruction"])
+@pytest.mark.parametrize("key", ["m40_reconstruction", "w14_reconstruction", "w15_unit_sweep"])
 def test_units_of_series_are_cut_in_one_pass(spark, key):
     """Neither chunks nor sub-chunks of the series are written or shuffled before they are merged."""
     before = len(durable._WRITTEN)
