@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -60,3 +61,26 @@ def sampling(exact: DataFrame, sampled: DataFrame) -> DataFrame:
     j = exact.select("stream", "cache_units", F.col("hit_ratio").alias("x")).join(sampled.select("stream", "cache_units", F.col("hit_ratio").alias("y")), ["stream", "cache_units"])
     gap = F.abs(F.col("x") - F.col("y"))
     return j.groupBy("stream").agg(F.count("*").alias("sizes"), F.max(gap).alias("max_error"), F.round(F.avg(gap), 6).alias("mean_error"))
+
+
+#: An integer that takes hash() from its own seed to 0, where count-min sketches begin to hash.
+SEED_ZERO = -1693959553
+
+
+def sketched(counts: DataFrame, sketch: DataFrame, key: str, eps: float, confidence: float) -> DataFrame:
+    """Adds to each row of ``counts`` what the count-min sketch of ``key`` (a string), cell s of the one row of ``sketch``, estimates; the row's other cells come too.
+
+    A key has one cell in each row of the sketch, and the least of them is its count. The cells
+    are a broadcast of fixed size, 2 / eps for each halving of what confidence leaves.
+    """
+    depth, width = math.ceil(-math.log(1 - confidence) / math.log(2)), math.ceil(2 / eps)
+    header = 20 + 8 * depth  # version, total, depth, width, and a number for each row
+    number = F.conv(F.hex(F.substring("s", F.lit(header + 1) + F.col("_cell") * 8, F.lit(8))), 16, 10).cast("long")
+    others = [c for c in sketch.columns if c != "s"]
+    cells = sketch.withColumn("_cell", F.explode(F.sequence(F.lit(0), F.lit(depth * width - 1)))).select("_cell", number.alias("_held"), *others)
+    seed = F.lit(SEED_ZERO)
+    first, second = F.hash(seed, key).cast("long"), F.hash(seed, key, key).cast("long")
+    # Sums wrap around as 32-bit integers.
+    at = lambda i: F.pmod(first + i * second + (1 << 31), F.lit(1 << 32)) - (1 << 31)
+    dealt = counts.withColumn("_cell", F.explode(F.array(*[(i * width + F.abs(at(i) % width)).cast("int") for i in range(depth)])))
+    return dealt.join(F.broadcast(cells), "_cell").groupBy(*counts.columns).agg(F.min("_held").alias("estimate"), *[F.first(c).alias(c) for c in others])

@@ -61,3 +61,27 @@ def test_units_of_series_are_cut_in_one_pass(spark, key):
     shuffled = [x for x in plan.splitlines() if "Exchange hashpartitioning" in x]
     assert shuffled and not any("seg#" in x or "unit#" in x for x in shuffled) and "Window [max(" not in plan
     assert plan.count("MapInArrow") <= 5
+
+
+def test_counts_are_compared_with_the_truth(spark, monkeypatch):
+    """Estimates are those of the sketch itself, and a sketch that misses chunks or has too much is found out."""
+    from pyspark.sql import functions as F
+    from stowage.operators import accuracy
+
+    names = ["", "a", "abc", "abcd", "abcde", "\u00e9\u4e2d"] + [f"{i * 7919:x}" for i in range(300)]
+    rows = spark.createDataFrame([(x,) for i, x in enumerate(names) for _ in range(1 + i % 5)], "fp string")
+    sketch = rows.agg(F.count_min_sketch("fp", F.lit(0.05), F.lit(0.9), F.lit(7)).alias("s"), F.count("*").alias("refs"))
+    jvm = spark.sparkContext._jvm
+    own = jvm.org.apache.spark.util.sketch.CountMinSketch.readFrom(jvm.java.io.ByteArrayInputStream(sketch.first()["s"]))
+    found = accuracy.sketched(rows.groupBy("fp").agg(F.count("*").alias("n")), sketch, "fp", 0.05, 0.9).collect()
+    assert {r["fp"]: r["estimate"] for r in found} == {x: own.estimateCount(x) for x in names} and any(r["estimate"] > r["n"] for r in found)
+    assert all(r["refs"] == rows.count() for r in found)
+
+    run = lambda: registry.queries()["o_a04_approximate"](spark, DIR).first()
+    assert tuple(run()) == (True, True, True)
+    make = F.count_min_sketch
+    few = lambda c, *how: make(F.when(F.substring(c, 1, 1) != "0", F.col(c)), *how)
+    alike = lambda c, *how: make(F.concat(F.substring(c, 1, 0), F.lit("x")), *how)
+    for wrong in (few, alike):
+        monkeypatch.setattr(F, "count_min_sketch", wrong)
+        assert run()["counts_near"] is False
