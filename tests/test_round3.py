@@ -85,3 +85,20 @@ def test_counts_are_compared_with_the_truth(spark, monkeypatch):
     for wrong in (few, alike):
         monkeypatch.setattr(F, "count_min_sketch", wrong)
         assert run()["counts_near"] is False
+
+
+def test_weeks_hold_the_lines_of_all_suppliers(spark, tmp_path):
+    """No supplier's lines are left out, neither by the query nor by its SQL; both sides read one shuffle of the chunks."""
+    from tests.test_oracles import TABLES
+    from tests.test_round2 import plain, same, views
+
+    c = views(LARGER)
+    for t in TABLES:
+        c.execute(f"copy (from {t} {'where l_suppkey % 10 <> 0' if t == 'lineitem' else ''}) to '{tmp_path}/{t}.parquet'")
+    pairs = "select distinct l_partkey as p, date_diff('day', date '1995-01-02', o_orderdate::date) // 7 as w from lineitem join orders on l_orderkey = o_orderkey join part on p_partkey = l_partkey"
+    for at in (str(tmp_path), LARGER):
+        want = views(at).execute(f"with x as ({pairs}) select count(*) as again, a.w as week from x a join x b on a.p = b.p and b.w = a.w + 1 group by 2").fetchall()
+        assert len(want) > 100 and same(spark, "o_j08_self_join", at) == plain(want)
+    df = registry.queries()["o_j08_self_join"](spark, LARGER)
+    df.collect()
+    assert "ReusedExchange" in df._jdf.queryExecution().executedPlan().toString()
