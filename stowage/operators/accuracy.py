@@ -43,14 +43,19 @@ def native_sweep(native: DataFrame, units: list[int], native_size: int, order: t
     return dedup.halving_gain(_rounded(dedup.net_of_sizes(mchunk.merge_sizes(native, units, native_size, order), units)))
 
 
-def series_sweep(recipe: DataFrame, units: list[int], sub: int, native_size: int) -> DataFrame:
-    """``unit_sweep`` of a recipe of files in parts with its sub-chunks, in one pass for all units: one shuffle, of the different units."""
-    return dedup.halving_gain(_rounded(dedup.net_of_sizes(mchunk.merge_parts(recipe, units, sub, native_size), units, copies=True)))
+def series_sweep(files: DataFrame, units: list[int], sub: int, native_size: int, group: str) -> DataFrame:
+    """``unit_sweep`` of files in parts, in one pass for all units over their chunks and sub-chunks: one shuffle, of the different units."""
+    merger = mchunk.parts_merger(units, sub, native_size, files.schema["dataset"].dataType.simpleString())
+    return sweep_of(chunking.content_defined(files, "content", native_size, sub_avg=sub, group=group, onward=merger), units)
 
 
-def reconstruction(files: DataFrame, recipe: DataFrame, units: list[int], sub: int, native_size: int, group: str | None = None) -> DataFrame:
+def sweep_of(merged: DataFrame, units: list[int]) -> DataFrame:
+    return dedup.halving_gain(_rounded(dedup.net_of_sizes(merged, units, copies=True)))
+
+
+def reconstruction(files: DataFrame, units: list[int], sub: int, native_size: int, group: str) -> DataFrame:
     """Merged against rechunked: dedup (net, as overhead counts) and mean size, with relative errors."""
-    merged = series_sweep(recipe, units, sub, native_size)
+    merged = series_sweep(files, units, sub, native_size, group)
     t = truth(files, units, group).select("dataset", "target_bytes", F.col("net").alias("truth_dedup"), F.col("avg_size").alias("truth_avg"))
     j = merged.select("dataset", "target_bytes", F.col("net").alias("merged_dedup"), F.col("avg_size").alias("merged_avg")).join(t, ["dataset", "target_bytes"])
     return j.withColumn("d_dedup", F.round(F.col("merged_dedup") / F.col("truth_dedup") - 1, 6)).withColumn("d_avg", F.round(F.col("merged_avg") / F.col("truth_avg") - 1, 6))

@@ -31,6 +31,7 @@ def test_parts_are_merged_as_wholes(spark):
     recipe = spark.createDataFrame(rows, "dataset string, file_id long, pos long, offset long, size int, fp string, subs array<struct<fp:string,size:int>>").coalesce(1)
     subs = recipe.selectExpr("dataset", "file_id", "pos as up", "posexplode(subs) as (sub, s)").selectExpr("dataset", "file_id", "up * 100 + sub as pos", "s.size as size", "s.fp as fp")
     targets = [4, 8, 16, 24, 32, 64, 200]
+    merger = mchunk.parts_merger(targets, 4, 24)
     own = ("refs", "uniques", "logical_bytes", "unique_bytes", "ratio", "net")
     want = {}
     for t in targets:
@@ -41,7 +42,7 @@ def test_parts_are_merged_as_wholes(spark):
     for batch in ("10000", "7", "1"):
         spark.conf.set(BATCH, batch)
         try:
-            found = {(r["dataset"], r["target_bytes"]): tuple(r[c] for c in own) for r in dedup.net_of_sizes(mchunk.merge_parts(recipe, targets, 4, 24), targets, copies=True).collect()}
+            found = {(r["dataset"], r["target_bytes"]): tuple(r[c] for c in own) for r in dedup.net_of_sizes(recipe.mapInArrow(*merger), targets, copies=True).collect()}
         finally:
             spark.conf.unset(BATCH)
         # Native chunks count the bytes of sub-chunks without fingerprint too, so logical bytes differ by level here.
@@ -49,7 +50,7 @@ def test_parts_are_merged_as_wholes(spark):
         assert pick(found, ("refs", "uniques", "unique_bytes")) == pick(want, ("refs", "uniques", "unique_bytes"))
     clean = recipe.where("file_id > 0 and dataset is not null")
     old = accuracy.unit_sweep(clean.drop("subs"), subs.where("file_id > 0 and dataset is not null"), targets, 4, 24)
-    assert sorted(map(str, accuracy.series_sweep(clean, targets, 4, 24).collect())) == sorted(map(str, old.collect()))
+    assert sorted(map(str, accuracy.sweep_of(clean.mapInArrow(*merger), targets).collect())) == sorted(map(str, old.collect()))
 
 
 @pytest.mark.parametrize("key", ["m40_reconstruction", "w14_reconstruction", "w15_unit_sweep"])
@@ -60,7 +61,7 @@ def test_units_of_series_are_cut_in_one_pass(spark, key):
     assert len(durable._WRITTEN) == before
     shuffled = [x for x in plan.splitlines() if "Exchange hashpartitioning" in x]
     assert shuffled and not any("seg#" in x or "unit#" in x for x in shuffled) and "Window [max(" not in plan
-    assert plan.count("MapInArrow") <= 5
+    assert plan.count("MapInArrow") <= 3
 
 
 def test_counts_are_compared_with_the_truth(spark, monkeypatch):
